@@ -9,6 +9,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import LongType, StructField, StructType
 
 from .common import Scratch, block_bits, hash_block, running_sums
 from .hashing import slices
@@ -23,6 +24,7 @@ ROWS_PER_BLOCK = 2048
 
 
 def _count_words(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Appends the number of words of the column "text"."""
     blank = np.zeros(256, bool)
     blank[[9, 10, 11, 12, 13, 32]] = True
     for batch in batches:
@@ -115,12 +117,13 @@ def _position(turn: Column, schedules: tuple) -> Column:
 
 def mix(docs: DataFrame, budget: float = BUDGET, weights: tuple = WEIGHTS, schedules: tuple = SCHEDULES) -> DataFrame:
     """The documents of the mix, a row for each time one is taken, sorted over training time."""
-    names = docs.columns
-    kept = docs.select(F.struct(*names).alias("row"), "doc_id", "source", "text")
-    schema = f"row {docs.select(F.struct(*names).alias('r')).schema['r'].dataType.simpleString()}, doc_id long, source string, text string, size long"
-    rows = kept.mapInArrow(_count_words, schema).drop("text").withColumn("order", F.xxhash64(F.lit(17), "doc_id"))
-    sizes = docs.select("source", "text").mapInArrow(_count_words, "source string, text string, size long")
+    names, sizes = docs.columns, docs.select("source", "text").mapInArrow(_count_words, "source string, text string, size long")
     totals = sizes.groupBy("source").agg(F.sum("size"), F.count(F.lit(1)))
+    plain = docs.select([F.col(f"`{c}`").alias("text" if c == "text" else f"c{i}") for i, c in enumerate(names)])
+    counted = plain.mapInArrow(_count_words, StructType([*plain.schema.fields, StructField("size", LongType())]))
+    own = {c: "text" if c == "text" else f"c{i}" for i, c in enumerate(names)}
+    rows = counted.select(F.struct(*[F.col(own[c]).alias(c) for c in names]).alias("row"), F.col(own["doc_id"]).alias("doc_id"), F.col(own["source"]).alias("source"), "size")
+    rows = rows.withColumn("order", F.xxhash64(F.lit(17), "doc_id"))
     line = _planned(rows, totals, budget, weights, schedules)
     turns = line.where("copies > 0").withColumn("turn", F.explode(F.sequence(F.lit(0), F.col("copies") - 1)))
     placed = turns.select("row.*", _position(F.col("turn"), schedules).alias("_position"))

@@ -4,12 +4,16 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
+from .audio import audio_digests
 from .common import table
 from .fingerprints import edited_fingerprints
 from .mixing import mixed_sizes
 from .near_dedup import near_duplicates
+from .packing import pack
+from .quality import quality_scores
 from .sharding import shard_documents
 from .substring_dedup import drop_repeated_windows
+from .token_counts import context_totals
 from .url_filter import judge_urls
 
 
@@ -29,16 +33,32 @@ def op4_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixed_sizes(table(spark, sf_dir, "documents"))
 
 
+def op5_audio(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return audio_digests(table(spark, sf_dir, "documents"))
+
+
+def op6_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return context_totals(table(spark, sf_dir, "documents"))
+
+
 def op7_fingerprint(spark: SparkSession, sf_dir: str) -> DataFrame:
     return edited_fingerprints(table(spark, sf_dir, "documents"))
 
 
+def op8_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality_scores(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
+def op9_pack(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pack(table(spark, sf_dir, "documents"))
+
+
 def op10_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return judge_urls(table(spark, sf_dir, "pages"), table(spark, sf_dir, "labels"))
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_shard, op2_near_dedup, op3_substring_dedup, op4_mix, op7_fingerprint, op10_url_filter)}
+    return {f.__name__: f for f in (op1_shard, op2_near_dedup, op3_substring_dedup, op4_mix, op5_audio, op6_token_counts, op7_fingerprint, op8_quality, op9_pack, op10_url_filter)}
 
 
 def oracle_sql() -> dict[str, str]:
