@@ -17,7 +17,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import Scratch, bounded
-from .components import components
+from .components import components, joined
 from .hashing import Words, mix, slices
 
 ROWS, BANDS = 7, 73
@@ -47,15 +47,34 @@ def registers(sets: np.ndarray, owner: np.ndarray, rows: int) -> np.ndarray:
     return out.reshape(rows, REGISTERS)
 
 
+def filled(table: np.ndarray) -> np.ndarray:
+    """Registers whose empty ones borrow from others, so that all agree with the chance of the Jaccard.
+
+    An empty register takes the first filled one in an order of its own, the same for every
+    document; without that, bands of short documents would hold one shingle and agree often.
+    """
+    order = np.random.default_rng(977).random((REGISTERS, REGISTERS)).argsort(axis=1)
+    out = table.copy()
+    row, column = np.nonzero((table == 0) & table.any(axis=1)[:, None])
+    for t in range(REGISTERS):
+        if not len(row):
+            break
+        found = table[row, order[column, t]]
+        hit = found > 0
+        out[row[hit], column[hit]] = found[hit]
+        row, column = row[~hit], column[~hit]
+    return out
+
+
 def band_keys(table: np.ndarray) -> np.ndarray:
-    """int64 keys (rows, BANDS); 0 where all registers of the band are empty."""
+    """int64 keys (rows, BANDS); 0 for documents without shingles."""
     keys = np.zeros((len(table), BANDS), np.uint64)
-    parts = table.reshape(len(table), BANDS, ROWS).astype(np.uint64)
+    parts = filled(table).reshape(len(table), BANDS, ROWS).astype(np.uint64)
     for j in range(ROWS):
         keys = mix(keys * np.uint64(0x9E3779B97F4A7C15) + parts[:, :, j] + np.uint64(1))
     keys = mix(keys + np.arange(1, BANDS + 1, dtype=np.uint64))
     keys[keys == 0] = 1
-    keys[~parts.any(axis=2)] = 0
+    keys[~table.any(axis=1)] = 0
     return keys.view(np.int64)
 
 
@@ -110,8 +129,8 @@ def _sketch(words: int):
 
 def _explode_bands(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
-        for start in range(0, batch.num_rows, 2048):
-            part = batch.slice(start, 2048)
+        for start in range(0, batch.num_rows, 1024):
+            part = batch.slice(start, 1024)
             table = np.frombuffer(b"".join(part.column(1).to_pylist()), np.uint16).reshape(part.num_rows, REGISTERS)
             keys = band_keys(table)
             used = keys != 0
@@ -208,6 +227,7 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataF
     buckets = scratch.save(full.groupBy("members", "least", "most", "mark").agg(F.min("band").alias("band")).select("band", "members", "least"), "buckets")
     members = scratch.save(bands.join(bounded(buckets, 24), "band").select("band", "members", "least", "node"), "members")
     nodes = scratch.save(members.select("node").distinct(), "nodes")
+    scratch.release()
 
     texts = docs.select(F.col("doc_id").alias("node"), "text").join(bounded(nodes, 8), "node", "left_semi")
     sets = scratch.save(texts.mapInArrow(_set_rows(words), "node long, shingles array<bigint>"), "sets")
@@ -218,6 +238,8 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataF
     t = percent / 100
     likely = scratch.save(likely.where(F.col("estimate") >= t - ERRORS * F.sqrt(t * (1 - t) / F.col("filled"))).select("a", "b"), "likely")
     links = scratch.save(_confirmed(likely, sets, percent), "links")
+    scratch.drop("likely", "pairs", "some", "later")
+    scratch.release()
     roots = components(links, scratch, "star")
 
     inside = members.where("members > 2").select("band", "node").join(bounded(roots, 16), "node", "left").select("band", "node", F.coalesce("root", "node").alias("comp"))
@@ -233,7 +255,9 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataF
     dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).select("band", "node", "comp", "block", F.least("block", "other").alias("left"), F.greatest("block", "other").alias("right"), "shingles")
     more = dealt.groupBy("band", "left", "right").applyInArrow(_compare_block(percent), "a long, b long")
     more = scratch.save(more, "more")
-    everything = components(links.select("a", "b").unionByName(more), scratch, "all")
+    scratch.drop("sets", "members", "rest")
+    scratch.release()
+    everything = joined(roots, more, scratch, "all")
     classed = classes.select("high", "low", "n_shingles", "node")
     named = classed.join(bounded(everything, 16), "node", "left").select("high", "low", "n_shingles", F.coalesce("root", "node").alias("root"))
     named = scratch.save(named, "named")
@@ -242,7 +266,7 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataF
     out = found.select("doc_id", "n_shingles", component.alias("component_id"))
     result = out.withColumn("kept", F.coalesce(F.col("component_id") == F.col("doc_id"), F.lit(True)))
     result = scratch.save(result, "result")
-    scratch.drop("sketches", "classes", "later", "buckets", "members", "nodes", "sets", "some", "pairs", "likely", "links", "several", "rest", "weights", "more", "named")
+    scratch.drop("sketches", "classes", "buckets", "nodes", "links", "several", "weights", "more", "named")
     return result
 
 
