@@ -6,6 +6,7 @@ import atexit
 import gc
 import sys
 import tempfile
+import time
 import types
 import uuid
 
@@ -13,7 +14,7 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 #: A side of a join is broadcast only if it was counted and holds at most so many bytes.
-BROADCAST_BYTES = 48 << 20
+BROADCAST_BYTES = 8 << 20
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -59,8 +60,10 @@ class Scratch:
 
     def release(self) -> None:
         """Lets Spark remove the shuffle files of finished steps."""
-        gc.collect()
-        self.spark.sparkContext._jvm.System.gc()
+        for _ in range(2):
+            gc.collect()
+            self.spark.sparkContext._jvm.System.gc()
+            time.sleep(0.2)
 
     def _delete(self, path: str) -> None:
         jvm = self.spark.sparkContext._jvm

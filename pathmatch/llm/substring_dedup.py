@@ -9,16 +9,23 @@ half on either side that lies within the window, and what still repeats to whole
 from __future__ import annotations
 
 import hashlib
+import re
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql.types import BooleanType, StructField, StructType
 
 from .common import Scratch, bounded
 from .hashing import Words, mix, slices
 
+#: Windows that a task gathers before it sets aside those that it holds already.
+HELD = 500_000
+#: Stands for a null id, before all others.
+NO_ID = -(1 << 63)
+
 
 def _pair(a: np.ndarray, gap: int, salt: int) -> np.ndarray:
     """The hash of a window made of two equal halves, from those of the halves."""
@@ -90,10 +97,10 @@ def _third_level(length: int):
     quarter = length // 4
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list = []
         for part, w in _slices(batches):
             base = w.windows(quarter) | np.uint64(1)
-            half = _pair(base, quarter, 1)
-            whole, wide = _pair(half, 2 * quarter, 2), _pair(half, 2 * quarter, 3)
+            whole = _pair(_pair(base, quarter, 1), 2 * quarter, 2)
             marks = np.zeros(len(base) + 1, np.int64)
             lists = part.column(2)
             at = lists.flatten().to_numpy(zero_copy_only=False).astype(np.int64)
@@ -109,34 +116,73 @@ def _third_level(length: int):
             np.add.at(marks, high[ok] + 1, -1)
             start = np.flatnonzero((np.cumsum(marks)[:-1] > 0) & (w.left >= length)) if len(base) else np.zeros(0, np.int64)
             rows = w.row[start]
-            yield pa.RecordBatch.from_arrays([pa.array(whole[start].view(np.int64)), pa.array(wide[start].view(np.int64)), part.column(0).take(pa.array(rows)), pa.array((start - w.first[rows]).astype(np.int32))], names=["h", "g", "doc_id", "start"])
+            held.append((whole[start], part.column(0).to_numpy()[rows], start - w.first[rows]))
+            if sum(len(x[0]) for x in held) >= HELD:
+                yield _firsts(held)
+                held = []
+        if held:
+            yield _firsts(held)
 
     return run
 
 
-def _cover(length: int, with_text: bool):
+def _firsts(held: list) -> pa.RecordBatch:
+    """Of equal windows in a task only the first is still in doubt; the others are repeats already."""
+    key, doc, start = (np.concatenate(x) for x in zip(*held, strict=True))
+    order = np.lexsort((start, doc, key))
+    key, doc, start = key[order], doc[order], start[order]
+    again = np.zeros(len(key), bool)
+    again[1:] = key[1:] == key[:-1]
+    key = np.where(again, mix(doc.view(np.uint64) * np.uint64(31) + start.astype(np.uint64)), key)
+    return pa.RecordBatch.from_arrays([pa.array(key.view(np.int64)), pa.array(again), pa.array(doc), pa.array(start.astype(np.int32))], names=["h", "again", "doc_id", "start"])
+
+
+def _kept(n: int, starts: pa.ListScalar, copied: bool, length: int) -> np.ndarray | None:
+    """Which of n words stay; None: all."""
+    if copied and n >= length:
+        return np.zeros(n, bool)
+    if not starts.is_valid:
+        return None
+    marks = np.zeros(n + 1, np.int64)
+    at = np.asarray(starts.values)
+    np.add.at(marks, at, 1)
+    np.add.at(marks, at + length, -1)
+    return np.cumsum(marks[:n]) == 0
+
+
+def _digests(length: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        names = ["doc_id", "n_words", "n_removed", "kept_sha256", *(["kept"] if with_text else [])]
         for batch in batches:
-            out: list[list] = [[], [], [], []]
+            out: list[list] = [[], [], []]
             for text, starts, copied in zip(batch.column(1), batch.column(2), batch.column(3), strict=True):
                 words = (text.as_py() or "").encode().split()
-                n = len(words)
-                if copied.as_py() and n >= length:
-                    kept: list[bytes] = []
-                elif starts.is_valid:
-                    marks = np.zeros(n + 1, np.int64)
-                    at = np.asarray(starts.values)
-                    np.add.at(marks, at, 1)
-                    np.add.at(marks, at + length, -1)
-                    kept = [words[i] for i in np.flatnonzero(np.cumsum(marks[:n]) == 0).tolist()]
-                else:
-                    kept = words
-                body = b" ".join(kept)
-                for column, value in zip(out, (n, n - len(kept), hashlib.sha256(body).hexdigest(), body.decode() if with_text else None), strict=True):
+                stay = _kept(len(words), starts, copied.as_py(), length)
+                kept = words if stay is None else [words[i] for i in np.flatnonzero(stay).tolist()]
+                for column, value in zip(out, (len(words), len(words) - len(kept), hashlib.sha256(b" ".join(kept)).hexdigest()), strict=True):
                     column.append(value)
-            arrays = [batch.column(0), pa.array(out[0], pa.int64()), pa.array(out[1], pa.int64()), pa.array(out[2], pa.string()), *([pa.array(out[3], pa.string())] if with_text else [])]
-            yield pa.RecordBatch.from_arrays(arrays, names=names)
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(out[0], pa.int64()), pa.array(out[1], pa.int64()), pa.array(out[2], pa.string())], names=["doc_id", "n_words", "n_removed", "kept_sha256"])
+
+    return run
+
+
+def _cut(length: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        word = re.compile(rb"[^\x20\x09-\x0D]+")
+        for batch in batches:
+            at = {n: batch.schema.get_field_index(n) for n in ("text", "_starts", "_copied")}
+            texts, whole = [], []
+            for text, starts, copied in zip(*[batch.column(i) for i in at.values()], strict=True):
+                data = (text.as_py() or "").encode()
+                spans = [m.span() for m in word.finditer(data)] if starts.is_valid or copied.as_py() else []
+                stay = _kept(len(spans), starts, copied.as_py(), length)
+                whole.append(stay is None or bool(stay.any()))
+                if stay is None:
+                    texts.append(text.as_py())
+                    continue
+                edge = np.flatnonzero(np.diff(stay.astype(np.int8), prepend=0, append=0)).reshape(-1, 2)
+                texts.append(b"\n".join(data[spans[i][0] : spans[j - 1][1]] for i, j in edge.tolist()).decode())
+            columns = [pa.array(texts, pa.string()) if i == at["text"] else c for i, c in enumerate(batch.columns)]
+            yield pa.RecordBatch.from_arrays([*columns, pa.array(whole)], names=[*batch.schema.names, "_whole"])
 
     return run
 
@@ -145,12 +191,12 @@ def _repeated(df: DataFrame, column: str) -> DataFrame:
     return df.groupBy(column).agg(F.count(F.lit(1)).alias("n")).where("n > 1").select(column)
 
 
-def drop_repeated_windows(docs: DataFrame, length: int = 20, with_text: bool = False) -> DataFrame:
-    """Removes each word covered by a window of `length` words that also starts earlier.
+def repeated_starts(docs: DataFrame, length: int = 20) -> DataFrame:
+    """The documents (columns c0, c1, ... in their order, but doc_id and text) with _starts and _copied.
 
-    Earlier: a smaller doc_id, or an earlier start in the same document; all windows are
-    judged on the input.  Returns doc_id, n_words, n_removed, kept_sha256 and, if asked,
-    kept (the words that stay, joined by one blank) for every document.
+    _starts: where windows of `length` words begin that also start earlier: in a smaller
+    doc_id, or before in the same document; all windows are judged on the input.  _copied:
+    the whole text is that of a smaller doc_id.
 
     A text that is equal to that of a smaller doc_id is covered from end to end, so only
     the first of equal texts goes through the levels.  Null and empty texts have no words.
@@ -159,49 +205,60 @@ def drop_repeated_windows(docs: DataFrame, length: int = 20, with_text: bool = F
     """
     if length % 4:
         raise ValueError("length must be a multiple of 4")
-    spark, scratch = docs.sparkSession, Scratch(docs.sparkSession)
+    scratch = Scratch(docs.sparkSession)
     digest = [F.xxhash64(F.lit(salt), "text") for salt in (1, 2)]
-    base = docs.select("doc_id", "text").where(F.col("text").isNotNull())
-    keys = base.select("doc_id", digest[0].alias("x"), digest[1].alias("y"))
-    order = F.struct(F.col("doc_id").isNotNull().alias("known"), "doc_id")
-    firsts = keys.groupBy("x", "y").agg(F.min(order).alias("first"), F.count(F.lit(1)).alias("n")).where("n > 1").select("x", "y", F.col("first.doc_id").alias("head"))
+    texts = docs.select(F.coalesce("doc_id", F.lit(NO_ID)).alias("doc_id"), "text").where(F.col("text").isNotNull())
+    keys = texts.select("doc_id", digest[0].alias("x"), digest[1].alias("y"))
+    firsts = keys.groupBy("x", "y").agg(F.min("doc_id").alias("head"), F.count(F.lit(1)).alias("n")).where("n > 1").select("x", "y", "head")
     firsts = bounded(scratch.save(firsts, "firsts"), 32)
-    copies = keys.join(firsts, ["x", "y"]).where(~F.col("doc_id").eqNullSafe(F.col("head"))).select("doc_id", "x", "y").distinct()
-    copies = scratch.save(copies, "copies")
-    some = bounded(copies, 24)
-    same = base["doc_id"].eqNullSafe(some["doc_id"]) & (digest[0] == some["x"]) & (digest[1] == some["y"])
-    heads = base.join(some, same, "left_anti")
+    copies = keys.join(firsts, ["x", "y"]).where("doc_id <> head").select("doc_id", "x", "y").distinct()
+    some = bounded(scratch.save(copies, "copies"), 32)
+    heads = texts.withColumns({"x": digest[0], "y": digest[1]}).join(some, ["doc_id", "x", "y"], "left_anti").select("doc_id", "text")
 
     level = scratch.save(_repeated(heads.mapInArrow(_first_level(length), "h long"), "h"), "level-1")
     scratch.release()
-    spots = heads.mapInArrow(_second_level(length), "h long, doc_id long, at int, right long, left long").join(bounded(level, 8), "h")
+    spots = heads.mapInArrow(_second_level(length), "h long, doc_id long, at int, right long, left long").join(level, "h")
     spots = scratch.save(spots.select("doc_id", "at", "right", "left"), "spots")
     halves = spots.select("doc_id", F.explode(F.array(F.struct(F.col("right").alias("half"), F.col("at").alias("at")), F.struct(F.col("left").alias("half"), (-F.col("at") - 1).alias("at")))).alias("s")).select("doc_id", "s.half", "s.at").where("half is not null")
     level = scratch.save(_repeated(halves, "half"), "level-2")
-    spots = halves.join(bounded(level, 8), "half").groupBy("doc_id").agg(F.collect_list("at").alias("at"))
+    spots = halves.join(level, "half").groupBy("doc_id").agg(F.collect_list("at").alias("at"))
     spots = scratch.save(spots, "doubled")
-    scratch.drop("level-1", "spots")
+    scratch.drop("level-1", "spots", "level-2")
     scratch.release()
-    weight = _weight(spots, "at")
-    whole = heads.join(F.broadcast(spots) if weight else spots, heads["doc_id"].eqNullSafe(spots["doc_id"])).select(heads["doc_id"], "text", "at")
-    windows = scratch.save(whole.mapInArrow(_third_level(length), "h long, g long, doc_id long, start int"), "windows")
-    place = F.struct(F.col("doc_id").isNotNull().alias("known"), "doc_id", "start")
-    level = scratch.save(windows.groupBy("h", "g").agg(F.min(place).alias("first"), F.count(F.lit(1)).alias("n")).where("n > 1").select("h", "g", "first"), "level-3")
-    again = windows.join(bounded(level, 40), ["h", "g"]).where(~place.eqNullSafe(F.col("first"))).groupBy("doc_id").agg(F.collect_list("start").alias("starts"))
+    whole = heads.join(spots, "doc_id").select("doc_id", "text", "at")
+    windows = whole.mapInArrow(_third_level(length), "h long, again boolean, doc_id long, start int")
+    # a task has sent one row at most for HELD windows of a kind, so groups stay far below the number of rows
+    nth = F.row_number().over(Window.partitionBy("h", "again").orderBy("doc_id", "start"))
+    again = windows.withColumn("nth", nth).where("again or nth > 1").groupBy("doc_id").agg(F.collect_list("start").alias("starts"))
     again = scratch.save(again, "again")
-    scratch.drop("level-2", "level-3", "windows", "doubled")
+    scratch.drop("doubled")
     scratch.release()
-    again = again.withColumnRenamed("doc_id", "again_id")
-    again = F.broadcast(again) if _weight(again, "starts") else again
-    some = some.select(F.col("doc_id").alias("copy_id"), "x", "y", F.lit(True).alias("copied"))
-    rows = docs.select("doc_id", "text")
-    rows = rows.join(some, rows["doc_id"].eqNullSafe(some["copy_id"]) & (digest[0] == some["x"]) & (digest[1] == some["y"]), "left")
-    rows = rows.join(again, F.col("doc_id").eqNullSafe(F.col("again_id")), "left").select("doc_id", "text", F.col("starts"), F.coalesce("copied", F.lit(False)).alias("copied"))
-    schema = "doc_id long, n_words long, n_removed long, kept_sha256 string" + ", kept string" * with_text
-    return rows.mapInArrow(_cover(length, with_text), schema)
-
-
-def _weight(lists: DataFrame, column: str) -> bool:
-    """Whether lists, counted, are small enough for a broadcast."""
-    rows, cells = lists.agg(F.count(F.lit(1)), F.coalesce(F.sum(F.size(column)), F.lit(0))).first()
-    return 48 * rows + 4 * cells <= 24 << 20
+    again = again.withColumnRenamed("doc_id", "key")
+    some = some.select(F.col("doc_id").alias("key"), "x", "y", F.lit(True).alias("copied"))
+    names = [c if c in ("doc_id", "text") else f"c{i}" for i, c in enumerate(docs.columns)]
+    rows = docs.toDF(*names).withColumns({"key": F.coalesce("doc_id", F.lit(NO_ID)), "x": digest[0], "y": digest[1]})
+    rows = rows.join(some, ["key", "x", "y"], "left")
+    rows = rows.join(again, "key", "left")
+    return rows.select(*names, F.col("starts").alias("_starts"), F.coalesce("copied", F.lit(False)).alias("_copied"))
+
+
+def drop_repeated_windows(docs: DataFrame, length: int = 20) -> DataFrame:
+    """doc_id, n_words, n_removed, kept_sha256 of every document without its repeated windows.
+
+    Each word that a repeated window covers goes (see repeated_starts); the digest is of the
+    words that stay, joined by one blank.
+    """
+    rows = repeated_starts(docs.select("doc_id", "text"), length).select("doc_id", "text", "_starts", "_copied")
+    return rows.mapInArrow(_digests(length), "doc_id long, n_words long, n_removed long, kept_sha256 string")
+
+
+def without_repeats(docs: DataFrame, length: int = 20) -> DataFrame:
+    """The documents without their repeated windows; what stays keeps its own blanks, cuts become line ends.
+
+    A document all of whose words are repeats goes.  n_chars, if there, is counted again.
+    """
+    rows = repeated_starts(docs, length)
+    fields = [*rows.schema.fields, StructField("_whole", BooleanType())]
+    cut = rows.mapInArrow(_cut(length), StructType(fields)).where("_whole")
+    out = cut.select([F.col(old).alias(new) for old, new in zip(rows.columns, docs.columns, strict=False)])
+    return out.withColumn("n_chars", F.char_length("text").cast("long")) if "n_chars" in docs.columns else out
