@@ -27,7 +27,7 @@ CHANCE = 2.0 ** -(MANTISSA + 1)
 #: Standard errors below the threshold from which a pair is still confirmed exactly.
 ERRORS = 5.0
 #: Most members, and bytes of shingle sets, of one block of a bucket that is compared in a task.
-BLOCK_ROWS, BLOCK_BYTES = 256, 8 << 20
+BLOCK_ROWS, BLOCK_BYTES = 1024, 16 << 20
 
 
 def registers(sets: np.ndarray, owner: np.ndarray, rows: int) -> np.ndarray:
