@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import heapq
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -27,6 +29,16 @@ def level(loads: list[float], total: float) -> float:
     return height
 
 
+def least_loaded(sizes: list[int], shards: int) -> list[int]:
+    """A shard for each size, largest first: the one with the least so far."""
+    heap, out = [(0, s) for s in range(shards)], []
+    for size in sizes:
+        load, shard = heap[0]
+        heapq.heapreplace(heap, (load + size, shard))
+        out.append(shard)
+    return out
+
+
 def shard_documents(docs: DataFrame, shards: int = 40, key: str = "doc_id") -> DataFrame:
     """Puts every record into one of `shards` shards whose bytes are near equal.
 
@@ -34,8 +46,8 @@ def shard_documents(docs: DataFrame, shards: int = 40, key: str = "doc_id") -> D
     between them, and a range that came out overfull (a key that repeats, a cluster of long
     texts) is subdivided by a hash of the record.  Exact sums of the ranges then place each
     record on one line of bytes, which is cut into shards.  Records above LARGE_SHARE of a
-    shard are dealt out first, largest first and back and forth, and the line fills what
-    they leave, so shards differ by about that share, or by one record that is larger than
+    shard go first, largest first, to the shard with least, and the line fills what they
+    leave, so shards differ by about that share, or by one record that is larger than
     a whole shard.
 
     Returns key, size, text_crc32, law, shard, slot, grown_shard.  A null text has only the
@@ -73,8 +85,9 @@ def shard_documents(docs: DataFrame, shards: int = 40, key: str = "doc_id") -> D
     line = line.join(F.broadcast(scratch.save(bases, "bases")), ["range", "part"])  # at most 3 * MOST_RANGES rows
 
     nth = F.row_number().over(Window.orderBy(F.desc("size"), "key", "tie")) - 1  # at most shards / LARGE_SHARE rows
-    turn = F.pmod(nth, F.lit(2 * shards))
-    dealt = scratch.save(large.withColumn("shard", F.when(turn < shards, turn).otherwise(2 * shards - 1 - turn).cast("int")), "large")
+    sizes = [r[0] for r in large.select("size").orderBy(F.desc("size")).collect()]
+    turns = F.from_json(F.lit(str(least_loaded(sizes, shards))), "array<int>")
+    dealt = scratch.save(large.withColumn("shard", F.get(turns, nth)), "large")
     loads = {r[0]: float(r[1]) for r in dealt.groupBy("shard").agg(F.sum("size")).collect()}
     loads = [loads.get(s, 0.0) for s in range(shards)]
     light = total - sum(loads)
