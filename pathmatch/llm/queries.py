@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
+from . import oracles
 from .audio import audio_digests
 from .common import table
 from .fingerprints import edited_fingerprints
@@ -62,4 +63,4 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op2_near_dedup": oracles.near_duplicates(), "op3_substring_dedup": oracles.repeated_windows(), "op10_url_filter": oracles.url_filter()}
