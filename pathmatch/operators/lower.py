@@ -54,12 +54,13 @@ def explain(rows: DataFrame, pattern: Pattern, graph: DataGraph) -> DataFrame:
 
 def lower_filter(rows: DataFrame, pattern: Pattern, graph: DataGraph) -> DataFrame:
     """Matches all of whose edges have a path of allowed length; edges with lower = 1 are not looked at."""
+    columns = rows.columns
     for x in pattern.edges:
         if x.lower > 1:
             ends = rows.select(F.col(f"q{x.qi}").alias("vi"), F.col(f"q{x.qj}").alias("vj"))
             good = find_paths(ends, graph, x.lower, x.upper).select(F.col("vi").alias(f"q{x.qi}"), F.col("vj").alias(f"q{x.qj}"))
             rows = rows.join(good, [f"q{x.qi}", f"q{x.qj}"], "left_semi")
-    return rows
+    return rows.select(columns)
 
 
 def first_rows(rows: DataFrame, n: int, skip: int = 0) -> DataFrame:

@@ -72,11 +72,11 @@ def test_policies_and_orders_agree(example, store, policy, order):
 
 
 def test_deferral_follows_the_estimate(example, store):
-    # 4 A x 1 C candidates at 1 s each are over 2 s; after the other edges 2 x 1 just fit
-    late = EXAMPLE.ordered((3, 2, 1))
-    idle = Session(example, store, "park_idle", CostParams(t_avg=1.0)).draw(late)
+    # 4 A x 1 C candidates at 0.9 s each are over 2 s; after the other edges 2 x 1 fit
+    late, params = EXAMPLE.ordered((3, 2, 1)), CostParams(t_avg=0.9)
+    idle = Session(example, store, "park_idle", params).draw(late)
     assert [t[:2] for t in idle.trace] == [("park", 3), ("process", 2), ("process", 1), ("process", 3)] and not idle.parked
-    run = Session(example, store, "park_run", CostParams(t_avg=1.0)).draw(late)
+    run = Session(example, store, "park_run", params).draw(late)
     run.run()
     assert [t[:2] for t in run.trace] == [("park", 3), ("process", 2), ("process", 1), ("drain", 3)]
     assert not Session(example, store, "park_run", CostParams(t_avg=0.5)).draw(late).parked  # equal is not expensive
