@@ -8,7 +8,7 @@ import numpy as np
 import pyarrow as pa
 
 #: Texts are hashed in slices of about so many bytes, which bounds a worker's memory.
-SLICE_BYTES = 2 << 20
+SLICE_BYTES = 512 << 10
 
 
 def mix(x: np.ndarray) -> np.ndarray:
@@ -33,6 +33,7 @@ def slices(column: pa.Array, limit: int = SLICE_BYTES) -> Iterator[tuple[int, in
         total += n
     if start < len(sizes):
         yield start, len(sizes)
+    pa.default_memory_pool().release_unused()
 
 
 class Words:

@@ -180,8 +180,8 @@ def train(docs: DataFrame, labels: DataFrame) -> CoTrained:
 def _scored(model: CoTrained, keep: float):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
-            for start in range(0, whole.num_rows, 1000):
-                batch = whole.slice(start, 1000)
+            for start in range(0, whole.num_rows, 500):
+                batch = whole.slice(start, 500)
                 found = [np.round(x, 6) for x in model.score(*_features(batch))]
                 yield pa.RecordBatch.from_arrays([*batch.columns, *[pa.array(x) for x in found], pa.array(found[2] >= keep)], names=[*batch.schema.names, "text_score", "meta_score", "score", "kept"])
 
