@@ -43,14 +43,14 @@ def one_round(pairs: DataFrame, edges: tuple[PatternEdge, ...]) -> DataFrame:
 
 
 def fixpoint(pairs: DataFrame, edges: tuple[PatternEdge, ...], store: Store, max_rounds: int = 64) -> tuple[DataFrame, int]:
-    """The greatest set of pairs in which nobody is isolated, and how many rounds that took.
+    """The greatest set of pairs in which nobody is isolated, and how many jobs that took.
 
-    Every round is one job over the flat pair table; only its row count goes to the driver.
+    Every job runs two rounds over the flat pair table; only a row count goes to the driver.
     Stopping early would leave a larger index and the same matches.
     """
     size, rounds = pairs.count(), 0
     while size and rounds < max_rounds:
-        nxt = store.save(one_round(pairs, edges), "pairs")
+        nxt = store.save(one_round(one_round(pairs, edges), edges), "pairs")
         now, rounds = nxt.count(), rounds + 1
         if now == size:
             store.drop(nxt)

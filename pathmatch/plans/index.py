@@ -50,15 +50,16 @@ class PairIndex:
 
     def process_edge(self, edge: PatternEdge) -> None:
         """Populates an edge's pairs and prunes what they isolate."""
+        before = sum(self.level_sizes().values())
         found = populate(self.level(edge.qi), self.level(edge.qj), edge.upper, self.graph, self.provider, self.strategies, self.scan)
         self.tables[edge.e] = self.store.save(found.select(F.lit(edge.e).alias("e"), "vi", "vj", "d"), f"edge-{edge.e}")
         self.counters["populated"] += self.tables[edge.e].count()
         self.edges[edge.e], self._sizes = edge, None
+        self.counters["peak"] = max(self.counters["peak"], before + self.pairs().count())
         self.settle(edge)
 
     def settle(self, edge: PatternEdge) -> None:
         """Prunes the component of an edge to its fixpoint."""
-        self.counters["peak"] = max(self.counters["peak"], self.size()["total"])
         if not self.prunes:
             return
         group = next(c for c in self.components() if edge.qi in c)

@@ -155,7 +155,7 @@ for _g in w.GRAPHS:
     add(_join("single_strategy", _g), lambda spark, d, g=_g, p=_p: w.match(spark, d, g, p, strategies=1), sql.match_sql(_g, _p))
 for _t in w.TEMPLATES:
     _p = w.template(_t)
-    add(_join("noindex", _t, "agree"), lambda spark, d, p=_p: w.no_index(spark, d, "copurchase", p, FrontierBFS(graph(spark, d, "copurchase"))), sql.match_sql("copurchase", _p))
+    add(_join("noindex", _t, "agree"), lambda spark, d, p=_p: w.no_index(spark, d, "copurchase", p, FrontierBFS(graph(spark, d, "copurchase")) if len(p.edges) < 5 else None), sql.match_sql("copurchase", _p))
 
 # the index
 
