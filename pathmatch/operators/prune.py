@@ -4,21 +4,24 @@ from __future__ import annotations
 
 from collections.abc import Iterable
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..model import PatternEdge
 from ..store import Store
 
 
+def _by_edge(edges: Iterable[PatternEdge]) -> tuple[Column, Column]:
+    """The pattern vertices at both ends, looked up by the column e."""
+    edges = list(edges)
+    return tuple(F.element_at(F.create_map(*[F.lit(y) for x in edges for y in (x.e, getattr(x, end))]), F.col("e")) for end in ("qi", "qj"))
+
+
 def ends(pairs: DataFrame, edges: Iterable[PatternEdge]) -> DataFrame:
-    """(q, v, e): which candidates have a partner on which processed edge."""
-    found = None
-    for x in edges:
-        own = pairs.where(F.col("e") == x.e)
-        both = own.select(F.lit(x.qi).alias("q"), F.col("vi").alias("v"), "e").unionByName(own.select(F.lit(x.qj).alias("q"), F.col("vj").alias("v"), "e"))
-        found = both if found is None else found.unionByName(both)
-    return found.distinct()
+    """(q, v, e): which candidates have a partner on which processed edge; one pass over the pairs."""
+    qi, qj = _by_edge(edges)
+    both = F.array(F.struct(qi.alias("q"), F.col("vi").alias("v")), F.struct(qj.alias("q"), F.col("vj").alias("v")))
+    return pairs.select("e", F.explode(both).alias("end")).select("end.q", "end.v", "e").distinct()
 
 
 def survivors(pairs: DataFrame, edges: tuple[PatternEdge, ...]) -> DataFrame:
@@ -35,9 +38,8 @@ def survivors(pairs: DataFrame, edges: tuple[PatternEdge, ...]) -> DataFrame:
 def one_round(pairs: DataFrame, edges: tuple[PatternEdge, ...]) -> DataFrame:
     """Pairs both of whose ends survive."""
     alive = survivors(pairs, edges)
-    qi = F.create_map(*[F.lit(y) for x in edges for y in (x.e, x.qi)])
-    qj = F.create_map(*[F.lit(y) for x in edges for y in (x.e, x.qj)])
-    keyed = pairs.withColumns({"qi": F.element_at(qi, F.col("e")), "qj": F.element_at(qj, F.col("e"))})
+    qi, qj = _by_edge(edges)
+    keyed = pairs.withColumns({"qi": qi, "qj": qj})
     left, right = alive.select(F.col("q").alias("qi"), F.col("v").alias("vi")), alive.select(F.col("q").alias("qj"), F.col("v").alias("vj"))
     return keyed.join(left, ["qi", "vi"], "left_semi").join(right, ["qj", "vj"], "left_semi").select("e", "vi", "vj", "d")
 
