@@ -26,6 +26,13 @@ def worker_cache() -> dict:
     return sys.modules.setdefault("_pathmatch_worker_cache", types.ModuleType("cache")).__dict__
 
 
+def forget() -> None:
+    """Gives back what an earlier operator keeps in this worker process."""
+    kept = worker_cache()
+    for name in [k for k in kept if not k.startswith("__")]:
+        del kept[name]
+
+
 def shared_dir(spark: SparkSession) -> str:
     """The folder that driver and executors share; a temporary one only where none is set (tests)."""
     found = spark.conf.get("spark.checkpoint.dir", None)
@@ -59,11 +66,17 @@ class Scratch:
             self._delete(self.root)
 
     def release(self) -> None:
-        """Lets Spark remove the shuffle files of finished steps."""
+        """Lets Spark remove the shuffle files of finished steps, and executors give back heap that is not in use.
+
+        Without that, an executor's heap stays as large as its busiest step made it, beside
+        the memory that the Python workers of the next step need.
+        """
         for _ in range(2):
             gc.collect()
             self.spark.sparkContext._jvm.System.gc()
             time.sleep(0.2)
+        n = self.spark.sparkContext.defaultParallelism
+        self.spark.range(0, n, 1, n).select(F.call_function("reflect", F.lit("java.lang.System"), F.lit("gc"))).collect()
 
     def _delete(self, path: str) -> None:
         jvm = self.spark.sparkContext._jvm

@@ -7,6 +7,8 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 
+from .common import forget
+
 #: Texts are hashed in slices of about so many bytes, which bounds a worker's memory.
 SLICE_BYTES = 512 << 10
 
@@ -24,6 +26,7 @@ def slices(column: pa.Array, limit: int = SLICE_BYTES) -> Iterator[tuple[int, in
     """(start, stop) of runs of rows with about limit bytes each; a longer text is a run of its own."""
     from pyarrow import compute as pc
 
+    forget()
     sizes = pc.fill_null(pc.binary_length(column), 0).to_numpy(zero_copy_only=False).astype(np.int64)
     start, total = 0, 0
     for i, n in enumerate(sizes):

@@ -185,7 +185,7 @@ def _pieces(path: str, capacity: int, end_id: int):
         encode, task = tokenizer(path).ids, TaskContext.get().partitionId()
         seen: dict[int, int] = {}
         end = int(end_id).to_bytes(4, "little")
-        for batch in batches:
+        for batch in (whole.slice(i, 500) for whole in batches for i in range(0, whole.num_rows, 500)):
             out: list[list] = [[] for _ in range(6)]
             source = []
             for i, text in enumerate(batch.column(1).to_pylist()):
@@ -249,6 +249,7 @@ def pack(docs: DataFrame, capacity: int = CAPACITY, path: str | None = None, end
     may be null or repeat, each row is packed; no rows give no rows.
     """
     spark, scratch = docs.sparkSession, Scratch(docs.sparkSession)
+    scratch.release()
     schema = "doc_id long, piece int, start long, length long, ids_crc32 long, task int, nth long"
     pieces = scratch.save(docs.select("doc_id", "text").mapInArrow(_pieces(path or default_path(), capacity, end_id), schema), "pieces")
     counts = pieces.groupBy("length", "task").agg(F.count(F.lit(1)).alias("n"))

@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import BooleanType, DoubleType, StructField, StructType
 
-from .common import Scratch
+from .common import Scratch, forget
 
 #: Bounds of the sample that fits the models: labelled documents, and unlabelled ones to exchange.
 LABELLED, UNLABELLED = 6000, 4000
@@ -162,6 +162,7 @@ def _sample(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def train(docs: DataFrame, labels: DataFrame) -> CoTrained:
     """Fits both views on a sample of at most LABELLED and UNLABELLED documents, drawn by a hash of their ids."""
     scratch = Scratch(docs.sparkSession)
+    scratch.release()
     order = F.xxhash64(F.lit(23), "doc_id")
     clean = labels.where("quality is not null and doc_id is not null").groupBy("doc_id").agg(F.min("quality").alias("label"))
     clean = scratch.save(clean, "labels")
@@ -179,6 +180,7 @@ def train(docs: DataFrame, labels: DataFrame) -> CoTrained:
 
 def _scored(model: CoTrained, keep: float):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        forget()
         for whole in batches:
             for start in range(0, whole.num_rows, 500):
                 batch = whole.slice(start, 500)

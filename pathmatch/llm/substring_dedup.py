@@ -168,7 +168,7 @@ def _digests(length: int):
 def _cut(length: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         word = re.compile(rb"[^\x20\x09-\x0D]+")
-        for batch in batches:
+        for batch in (whole.slice(i, 500) for whole in batches for i in range(0, whole.num_rows, 500)):
             at = {n: batch.schema.get_field_index(n) for n in ("text", "_starts", "_copied")}
             texts, whole = [], []
             for text, starts, copied in zip(*[batch.column(i) for i in at.values()], strict=True):
@@ -206,6 +206,7 @@ def repeated_starts(docs: DataFrame, length: int = 20) -> DataFrame:
     if length % 4:
         raise ValueError("length must be a multiple of 4")
     scratch = Scratch(docs.sparkSession)
+    scratch.release()
     digest = [F.xxhash64(F.lit(salt), "text") for salt in (1, 2)]
     texts = docs.select(F.coalesce("doc_id", F.lit(NO_ID)).alias("doc_id"), "text").where(F.col("text").isNotNull())
     keys = texts.select("doc_id", digest[0].alias("x"), digest[1].alias("y"))
