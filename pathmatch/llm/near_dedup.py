@@ -28,6 +28,8 @@ CHANCE = 2.0 ** -(MANTISSA + 1)
 ERRORS = 5.0
 #: Most members, and bytes of shingle sets, of one block of a bucket that is compared in a task.
 BLOCK_ROWS, BLOCK_BYTES = 1024, 16 << 20
+#: The same where only registers are compared, some 1 KB each.
+SKETCH_ROWS = 4096
 
 
 def registers(sets: np.ndarray, owner: np.ndarray, rows: int) -> np.ndarray:
@@ -129,8 +131,8 @@ def _sketch(words: int):
 
 def _explode_bands(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
-        for start in range(0, batch.num_rows, 1024):
-            part = batch.slice(start, 1024)
+        for start in range(0, batch.num_rows, 512):
+            part = batch.slice(start, 512)
             table = np.frombuffer(b"".join(part.column(1).to_pylist()), np.uint16).reshape(part.num_rows, REGISTERS)
             keys = band_keys(table)
             used = keys != 0
@@ -157,6 +159,32 @@ def _estimate(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(jaccard_estimate(a, b)), pa.array(filled.astype(np.int32))], names=["a", "b", "estimate", "filled"])
 
 
+def _near_rows(sizes: np.ndarray, comp: np.ndarray, sketch: np.ndarray, i: int, rest: np.ndarray, percent: int) -> np.ndarray:
+    """Of the rows `rest` those in another component than row i whose estimate comes near the threshold."""
+    least = percent / 100
+    rest = rest[(comp[rest] != comp[i]) & (100 * np.minimum(sizes[rest], sizes[i]) >= percent * np.maximum(sizes[rest], sizes[i]))]
+    if not len(rest):
+        return rest
+    filled = np.maximum(1, ((sketch[rest] > 0) | (sketch[i] > 0)).sum(axis=1))
+    return rest[jaccard_estimate(sketch[rest], sketch[i]) >= least - ERRORS * np.sqrt(least * (1 - least) / filled)]
+
+
+def _hopeful(percent: int):
+    def run(table: pa.Table) -> pa.Table:
+        """Members of a block pair with any near member of another component, by registers alone."""
+        band, node, comp, block, sizes = (table.column(c).to_numpy() for c in ("band", "node", "comp", "block", "n"))
+        sketch = np.frombuffer(b"".join(table.column("registers").to_pylist()), np.uint16).reshape(len(node), REGISTERS)
+        left, right = table.column("left")[0].as_py(), table.column("right")[0].as_py()
+        found, others = np.zeros(len(node), bool), np.flatnonzero(block == right)
+        for i in np.flatnonzero(block == left).tolist():
+            near = _near_rows(sizes, comp, sketch, i, others[others > i] if left == right else others, percent)
+            found[near] = True
+            found[i] |= len(near) > 0
+        return pa.table({"band": band[found], "node": node[found], "n": sizes[found]})
+
+    return run
+
+
 def _compare_block(percent: int):
     def run(table: pa.Table) -> pa.Table:
         """Links between different components of one block pair: a forest of them, not all."""
@@ -176,16 +204,10 @@ def _compare_block(percent: int):
                 c = up[c]
             return c
 
-        links, least = [], percent / 100
-        others = np.flatnonzero(block == right)
+        links, others = [], np.flatnonzero(block == right)
         for i in np.flatnonzero(block == left).tolist():
-            rest = others[others > i] if left == right else others
-            rest = rest[(comp[rest] != comp[i]) & (100 * np.minimum(sizes[rest], sizes[i]) >= percent * np.maximum(sizes[rest], sizes[i]))]
-            if not len(rest):
-                continue
-            filled = np.maximum(1, ((sketch[rest] > 0) | (sketch[i] > 0)).sum(axis=1))
-            near = jaccard_estimate(sketch[rest], sketch[i]) >= least - ERRORS * np.sqrt(least * (1 - least) / filled)
-            for j in rest[near].tolist():
+            near = _near_rows(sizes, comp, sketch, i, others[others > i] if left == right else others, percent)
+            for j in near.tolist():
                 a, b = root(int(comp[i])), root(int(comp[j]))
                 if a == b:
                     continue
@@ -202,8 +224,8 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataF
     """doc_id, n_shingles, component_id, kept of every document, none lost to skew.
 
     1. Documents with equal shingle sets form a class; only its smallest id goes on.
-    2. Band buckets with equal members are one bucket.  In each, the smallest member is
-       paired with the rest; pairs whose estimate comes near the threshold are confirmed
+    2. Band buckets with equal members are one bucket.  In each, the smallest and the largest
+       member are paired with the rest; pairs whose estimate comes near the threshold are confirmed
        on full sets, and what holds is joined to components.
     3. Buckets that still hold several components are compared in blocks: estimates first,
        full sets where they come near, only between components.  A block pair yields a
@@ -214,48 +236,49 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataF
     (null) and is kept.  Equal rows give equal results.
     """
     scratch = Scratch(docs.sparkSession)
+    scratch.release()
     sketches = docs.select("doc_id", "text").mapInArrow(_sketch(words), "doc_id long, n_shingles long, high long, low long, registers binary")
     sketches = scratch.save(sketches, "sketches")
+    scratch.release()
     known = sketches.where("n_shingles > 0 and doc_id is not null")
-    classes = scratch.save(known.groupBy("high", "low", "n_shingles").agg(F.min("doc_id").alias("node"), F.count(F.lit(1)).alias("copies")), "classes")
-    copied = bounded(classes.where("copies > 1").select("high", "low", F.col("node").alias("head")), 24)
+    classes = known.groupBy("high", "low", "n_shingles").agg(F.min("doc_id").alias("node"), F.count(F.lit(1)).alias("copies"))
+    copied = bounded(scratch.save(classes.where("copies > 1").select("high", "low", F.col("node").alias("head")), "copied"), 24)
     later = known.select("high", "low", F.col("doc_id").alias("node")).join(copied, ["high", "low"]).where("node <> head").select("high", "low", "node").distinct()
     later = bounded(scratch.save(later, "later"), 24)
-    heads = known.select("high", "low", F.col("doc_id").alias("node"), "registers").join(later, ["high", "low", "node"], "left_anti")
+    heads = known.select("high", "low", F.col("doc_id").alias("node"), F.col("n_shingles").alias("n"), "registers").join(later, ["high", "low", "node"], "left_anti")
     bands = heads.select("node", "registers").mapInArrow(_explode_bands, "band long, node long")
     full = bands.groupBy("band").agg(F.count(F.lit(1)).alias("members"), F.min("node").alias("least"), F.max("node").alias("most"), F.sum(F.xxhash64("node").cast("decimal(20,0)")).alias("mark")).where("members > 1")
-    buckets = scratch.save(full.groupBy("members", "least", "most", "mark").agg(F.min("band").alias("band")).select("band", "members", "least"), "buckets")
-    members = scratch.save(bands.join(bounded(buckets, 24), "band").select("band", "members", "least", "node"), "members")
+    buckets = scratch.save(full.groupBy("members", "least", "most", "mark").agg(F.min("band").alias("band")).select("band", "members", "least", "most"), "buckets")
+    members = scratch.save(bands.join(bounded(buckets, 32), "band").select("band", "members", "least", "most", "node"), "members")
     nodes = scratch.save(members.select("node").distinct(), "nodes")
     scratch.release()
 
     texts = docs.select(F.col("doc_id").alias("node"), "text").join(bounded(nodes, 8), "node", "left_semi")
     sets = scratch.save(texts.mapInArrow(_set_rows(words), "node long, shingles array<bigint>"), "sets")
-    some = scratch.save(heads.join(bounded(nodes, 8), "node", "left_semi").select("node", "registers"), "some")
-    pairs = scratch.save(members.where("node <> least").select(F.col("least").alias("a"), F.col("node").alias("b")).distinct(), "pairs")
+    some = scratch.save(heads.join(bounded(nodes, 8), "node", "left_semi").select("node", "n", "registers"), "some")
+    both_ends = F.explode(F.array(F.struct(F.col("least").alias("a"), F.col("node").alias("b")), F.struct(F.col("node").alias("a"), F.col("most").alias("b"))))
+    pairs = scratch.save(members.select(both_ends.alias("p")).select("p.a", "p.b").where("a <> b").distinct(), "pairs")
     left, right = some.select(F.col("node").alias("a"), F.col("registers").alias("x")), some.select(F.col("node").alias("b"), F.col("registers").alias("y"))
     likely = pairs.join(left, "a").join(right, "b").select("a", "b", "x", "y").mapInArrow(_estimate, "a long, b long, estimate double, filled int")
     t = percent / 100
     likely = scratch.save(likely.where(F.col("estimate") >= t - ERRORS * F.sqrt(t * (1 - t) / F.col("filled"))).select("a", "b"), "likely")
     links = scratch.save(_confirmed(likely, sets, percent), "links")
-    scratch.drop("likely", "pairs", "some", "later")
+    scratch.drop("likely", "pairs", "copied", "later")
     scratch.release()
     roots = components(links, scratch, "star")
 
     inside = members.where("members > 2").select("band", "node").join(bounded(roots, 16), "node", "left").select("band", "node", F.coalesce("root", "node").alias("comp"))
     several = inside.groupBy("band").agg(F.count(F.lit(1)).alias("members"), F.min("comp").alias("low"), F.max("comp").alias("high"), F.sum(F.xxhash64("node").cast("decimal(20,0)")).alias("mark")).where("low < high")
     several = several.groupBy("members", "low", "high", "mark").agg(F.min("band").alias("band")).select("band", "members")
-    rest = scratch.save(inside.join(bounded(scratch.save(several, "several"), 16), "band"), "rest")
-    sized = sets.select("node", "shingles", F.size("shingles").alias("n"))
-    rows = rest.join(sized, "node")
-    weights = rest.join(sets.select("node", F.size("shingles").alias("n")), "node").groupBy("band").agg(F.greatest(F.ceil(F.count(F.lit(1)) / BLOCK_ROWS), F.ceil(F.sum("n") * 8 / BLOCK_BYTES)).cast("int").alias("blocks"))
-    weights = bounded(scratch.save(weights, "weights"), 16)
-    block = F.pmod(F.xxhash64(F.lit(11), "node"), F.col("blocks")).cast("int")
-    dealt = rows.join(weights, "band").withColumn("block", block)
-    dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).select("band", "node", "comp", "block", F.least("block", "other").alias("left"), F.greatest("block", "other").alias("right"), "shingles")
-    more = dealt.groupBy("band", "left", "right").applyInArrow(_compare_block(percent), "a long, b long")
+    rest = scratch.save(inside.join(bounded(scratch.save(several, "several"), 16), "band").select("band", "node", "comp"), "rest")
+    crowds = rest.groupBy("band").agg(F.ceil(F.count(F.lit(1)) / SKETCH_ROWS).cast("int").alias("blocks"))
+    near = _block_pairs(rest, crowds).join(some, "node").groupBy("band", "left", "right").applyInArrow(_hopeful(percent), "band long, node long, n long")
+    near = scratch.save(near.distinct(), "near")
+    rest = rest.join(near, ["band", "node"])
+    crowds = rest.groupBy("band").agg(F.greatest(F.ceil(F.count(F.lit(1)) / BLOCK_ROWS), F.ceil(F.sum("n") * 8 / BLOCK_BYTES)).cast("int").alias("blocks"))
+    more = _block_pairs(rest, crowds).join(sets, "node").groupBy("band", "left", "right").applyInArrow(_compare_block(percent), "a long, b long")
     more = scratch.save(more, "more")
-    scratch.drop("sets", "members", "rest")
+    scratch.drop("sets", "some", "members", "rest", "near")
     scratch.release()
     everything = joined(roots, more, scratch, "all")
     classed = classes.select("high", "low", "n_shingles", "node")
@@ -266,10 +289,18 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataF
     out = found.select("doc_id", "n_shingles", component.alias("component_id"))
     result = out.withColumn("kept", F.coalesce(F.col("component_id") == F.col("doc_id"), F.lit(True)))
     result = scratch.save(result, "result")
-    scratch.drop("sketches", "classes", "buckets", "nodes", "links", "several", "weights", "more", "named")
+    scratch.drop("sketches", "buckets", "nodes", "links", "several", "more", "named")
     return result
 
 
+def _block_pairs(rows: DataFrame, crowds: DataFrame) -> DataFrame:
+    """Members of each bucket dealt to blocks, a copy for each pair of blocks (left <= right) that holds theirs."""
+    block = F.pmod(F.xxhash64(F.lit(11), "node"), F.col("blocks")).cast("int")
+    dealt = rows.join(crowds, "band").withColumn("block", block)
+    dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    return dealt.select("band", "block", F.least("block", "other").alias("left"), F.greatest("block", "other").alias("right"), "node", "comp")
+
+
 def _confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     left = sets.select(F.col("node").alias("a"), F.col("shingles").alias("x"))
     right = sets.select(F.col("node").alias("b"), F.col("shingles").alias("y"))
