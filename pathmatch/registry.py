@@ -252,16 +252,27 @@ def _path(column: str) -> F.Column:
 
 
 _N01 = "SELECT p.vi, p.vj FROM p WHERE vi % 5 = 0"
+_ALL_N01 = "SELECT p.vi, p.vj FROM p"
 
 
-def _some_pairs(spark: SparkSession, sf_dir: str, upper: int = 2) -> DataFrame:
+def _near_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All pairs of N0 and N1 within two hops."""
     g = graph(spark, sf_dir, "copurchase")
-    return two_hop_pairs(g.candidates("N0"), g.candidates("N1"), g).where("vi % 5 = 0").select("vi", "vj")
+    return two_hop_pairs(g.candidates("N0"), g.candidates("N1"), g).select("vi", "vj")
 
 
+def _some_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The sample of them that _N01 takes."""
+    return _near_pairs(spark, sf_dir).where("vi % 5 = 0")
+
+
+# the names without all search a sample, as their SQL does
 for _l, _u in ((1, 2), (2, 2), (3, 3)):
     add(f"detour_paths_{_l}_{_u}", lambda spark, d, lo=_l, up=_u: find_paths(_some_pairs(spark, d), graph(spark, d, "copurchase"), lo, up).select("vi", "vj", _path("path").alias("path"), "len"), f"WITH RECURSIVE {sql.graph_ctes('copurchase')}, {sql.pair_cte('p', sql.label_class('N0'), sql.label_class('N1'), 2)}, {sql.path_ctes('b', _N01, _l, _u)} SELECT vi, vj, {sql.ends_of('path')} AS path, len FROM b")
 add("shortest_paths_copurchase", lambda spark, d: find_paths(_some_pairs(spark, d), graph(spark, d, "copurchase"), 1, 2).select("vi", "vj", "len"), f"WITH {sql.graph_ctes('copurchase')}, {sql.pair_cte('p', sql.label_class('N0'), sql.label_class('N1'), 2)} SELECT vi, vj, d AS len FROM p WHERE vi % 5 = 0")
+for _l, _u in ((1, 2), (2, 2), (3, 3)):
+    add(f"detour_paths_all_{_l}_{_u}", lambda spark, d, lo=_l, up=_u: find_paths(_near_pairs(spark, d), graph(spark, d, "copurchase"), lo, up).select("vi", "vj", _path("path").alias("path"), "len"), f"WITH RECURSIVE {sql.graph_ctes('copurchase')}, {sql.pair_cte('p', sql.label_class('N0'), sql.label_class('N1'), 2)}, {sql.path_ctes('b', _ALL_N01, _l, _u)} SELECT vi, vj, {sql.ends_of('path')} AS path, len FROM b")
+add("shortest_paths_all_copurchase", lambda spark, d: find_paths(_near_pairs(spark, d), graph(spark, d, "copurchase"), 1, 2).select("vi", "vj", "len"), f"WITH {sql.graph_ctes('copurchase')}, {sql.pair_cte('p', sql.label_class('N0'), sql.label_class('N1'), 2)} SELECT vi, vj, d AS len FROM p")
 
 
 def _bounded(name: str, graph_name: str, lower: int) -> Pattern:
