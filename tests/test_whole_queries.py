@@ -47,3 +47,16 @@ def test_every_near_pair_is_searched(spark, duck, shop, name, lower, upper):
                 want.append((a, b, *(["-".join(map(str, best))] if "detour" in name else []), len(best) - 1))
     assert any(a % 5 for a, *_ in want)
     assert rows(spark, duck, name) == sorted(want)
+
+
+def test_every_path_of_two_hops(spark, duck, shop):
+    labels, adj = shop
+    want = [f"{a}-{b}-{c}" for a in adj if labels[a] == "N0" for b in adj[a] for c in adj[b] if c != a]
+    assert any(int(p.split("-")[2]) % 50 for p in want)
+    assert rows(spark, duck, "arr_path_expand_all") == sorted((p,) for p in want)
+
+
+def test_every_place_of_every_list(spark, duck, shop):
+    want = [(a, i, b) for a, near in shop[1].items() for i, b in enumerate(sorted(near))]
+    assert any(i >= 3 for _, i, _ in want)
+    assert rows(spark, duck, "arr_posexplode_all") == sorted(want)
