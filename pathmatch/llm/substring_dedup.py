@@ -84,10 +84,10 @@ def _second_level(length: int):
             half = _pair(base, quarter, 1)
             row = w.row[at]
             word = at - w.first[row]
-            ids = part.column(0).take(pa.array(row))
+            ids, texts = (part.column(i).take(pa.array(row)) for i in (0, 2))
             right = pa.array(half[at].view(np.int64), mask=w.left[at] < 2 * quarter)
             left = pa.array(half[np.maximum(at - quarter, 0)].view(np.int64), mask=word < quarter)
-            yield pa.RecordBatch.from_arrays([pa.array(base[at].view(np.int64)), ids, pa.array(word.astype(np.int32)), right, left], names=["h", "doc_id", "at", "right", "left"])
+            yield pa.RecordBatch.from_arrays([pa.array(base[at].view(np.int64)), ids, texts, pa.array(word.astype(np.int32)), right, left], names=["h", "doc_id", "text_id", "at", "right", "left"])
 
     return run
 
@@ -102,7 +102,7 @@ def _third_level(length: int):
             base = w.windows(quarter) | np.uint64(1)
             whole = _pair(_pair(base, quarter, 1), 2 * quarter, 2)
             marks = np.zeros(len(base) + 1, np.int64)
-            lists = part.column(2)
+            lists = part.column(3)
             at = lists.flatten().to_numpy(zero_copy_only=False).astype(np.int64)
             sizes = np.diff(lists.offsets.to_numpy())
             row = np.repeat(np.arange(len(sizes)), sizes)
@@ -116,7 +116,7 @@ def _third_level(length: int):
             np.add.at(marks, high[ok] + 1, -1)
             start = np.flatnonzero((np.cumsum(marks)[:-1] > 0) & (w.left >= length)) if len(base) else np.zeros(0, np.int64)
             rows = w.row[start]
-            held.append((whole[start], part.column(0).to_numpy()[rows], start - w.first[rows]))
+            held.append((whole[start], part.column(0).to_numpy()[rows], part.column(2).to_numpy()[rows], start - w.first[rows]))
             if sum(len(x[0]) for x in held) >= HELD:
                 yield _firsts(held)
                 held = []
@@ -128,13 +128,13 @@ def _third_level(length: int):
 
 def _firsts(held: list) -> pa.RecordBatch:
     """Of equal windows in a task only the first is still in doubt; the others are repeats already."""
-    key, doc, start = (np.concatenate(x) for x in zip(*held, strict=True))
-    order = np.lexsort((start, doc, key))
-    key, doc, start = key[order], doc[order], start[order]
+    key, doc, text, start = (np.concatenate(x) for x in zip(*held, strict=True))
+    order = np.lexsort((start, text, doc, key) if text.any() else (start, doc, key))
+    key, doc, text, start = key[order], doc[order], text[order], start[order]
     again = np.zeros(len(key), bool)
     again[1:] = key[1:] == key[:-1]
-    key = np.where(again, mix(doc.view(np.uint64) * np.uint64(31) + start.astype(np.uint64)), key)
-    return pa.RecordBatch.from_arrays([pa.array(key.view(np.int64)), pa.array(again), pa.array(doc), pa.array(start.astype(np.int32))], names=["h", "again", "doc_id", "start"])
+    key = np.where(again, mix((doc ^ text).view(np.uint64) * np.uint64(31) + start.astype(np.uint64)), key)
+    return pa.RecordBatch.from_arrays([pa.array(key.view(np.int64)), pa.array(again), pa.array(doc), pa.array(text), pa.array(start.astype(np.int32))], names=["h", "again", "doc_id", "text_id", "start"])
 
 
 def _kept(n: int, starts: pa.ListScalar, copied: bool, length: int) -> np.ndarray | None:
@@ -191,6 +191,14 @@ def _repeated(df: DataFrame, column: str) -> DataFrame:
     return df.groupBy(column).agg(F.count(F.lit(1)).alias("n")).where("n > 1").select(column)
 
 
+def _named(rows: DataFrame, key: str, shared: DataFrame | None) -> DataFrame:
+    """Rows with text_id: the first digest of texts whose id other texts share, else 0."""
+    if shared is None:
+        return rows.withColumn("text_id", F.lit(0).cast("long"))
+    shared = shared.select(F.col("doc_id").alias(key), F.lit(True).alias("shared"))
+    return rows.join(shared, key, "left").withColumn("text_id", F.when(F.col("shared"), F.col("x")).otherwise(F.lit(0).cast("long"))).drop("shared")
+
+
 def repeated_starts(docs: DataFrame, length: int = 20) -> DataFrame:
     """The documents (columns c0, c1, ... in their order, but doc_id and text) with _starts and _copied.
 
@@ -200,8 +208,9 @@ def repeated_starts(docs: DataFrame, length: int = 20) -> DataFrame:
 
     A text that is equal to that of a smaller doc_id is covered from end to end, so only
     the first of equal texts goes through the levels.  Null and empty texts have no words.
-    A null doc_id comes before all others; rows that share a doc_id are ordered by a hash of
-    their texts, and repeated rows count as one document.  length: a multiple of 4.
+    A null doc_id comes before all others; different texts that share a doc_id are documents
+    of their own, ordered by a hash of their texts, and repeated rows count as one document.
+    length: a multiple of 4.
     """
     if length % 4:
         raise ValueError("length must be a multiple of 4")
@@ -209,37 +218,49 @@ def repeated_starts(docs: DataFrame, length: int = 20) -> DataFrame:
     scratch.release()
     digest = [F.xxhash64(F.lit(salt), "text") for salt in (1, 2)]
     texts = docs.select(F.coalesce("doc_id", F.lit(NO_ID)).alias("doc_id"), "text").where(F.col("text").isNotNull())
-    keys = texts.select("doc_id", digest[0].alias("x"), digest[1].alias("y"))
+    keys = scratch.save(texts.select("doc_id", digest[0].alias("x"), digest[1].alias("y")), "keys")
     firsts = keys.groupBy("x", "y").agg(F.min("doc_id").alias("head"), F.count(F.lit(1)).alias("n")).where("n > 1").select("x", "y", "head")
     firsts = bounded(scratch.save(firsts, "firsts"), 32)
     copies = keys.join(firsts, ["x", "y"]).where("doc_id <> head").select("doc_id", "x", "y").distinct()
     some = bounded(scratch.save(copies, "copies"), 32)
-    heads = texts.withColumns({"x": digest[0], "y": digest[1]}).join(some, ["doc_id", "x", "y"], "left_anti").select("doc_id", "text")
-
-    level = scratch.save(_repeated(heads.mapInArrow(_first_level(length), "h long"), "h"), "level-1")
+    twice = keys.join(firsts, ["x", "y"]).where("doc_id = head").groupBy("doc_id", "x", "y").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("doc_id", "x", "y")
+    twice = scratch.save(twice, "twice")
+    shared = keys.groupBy("doc_id").agg(F.min("x").alias("low"), F.max("x").alias("high")).where("low <> high").select("doc_id")
+    shared = scratch.save(shared, "shared")
+    shared = None if shared.isEmpty() else bounded(shared, 8)
+    scratch.drop("keys")
+    heads = texts.withColumns({"x": digest[0], "y": digest[1]}).join(some, ["doc_id", "x", "y"], "left_anti")
+    if not twice.isEmpty():
+        twice = bounded(twice, 24)
+        once = heads.join(twice, ["doc_id", "x", "y"], "left_semi").dropDuplicates(["doc_id", "x", "y"])
+        heads = heads.join(twice, ["doc_id", "x", "y"], "left_anti").unionByName(scratch.save(once, "once"))
+    heads = _named(heads, "doc_id", shared).select("doc_id", "text", "text_id")
+    row = ["doc_id", "text_id"]
+
+    level = scratch.save(_repeated(heads.select("doc_id", "text").mapInArrow(_first_level(length), "h long"), "h"), "level-1")
     scratch.release()
-    spots = heads.mapInArrow(_second_level(length), "h long, doc_id long, at int, right long, left long").join(level, "h")
-    spots = scratch.save(spots.select("doc_id", "at", "right", "left"), "spots")
-    halves = spots.select("doc_id", F.explode(F.array(F.struct(F.col("right").alias("half"), F.col("at").alias("at")), F.struct(F.col("left").alias("half"), (-F.col("at") - 1).alias("at")))).alias("s")).select("doc_id", "s.half", "s.at").where("half is not null")
+    spots = heads.mapInArrow(_second_level(length), "h long, doc_id long, text_id long, at int, right long, left long").join(level, "h")
+    spots = scratch.save(spots.select(*row, "at", "right", "left"), "spots")
+    halves = spots.select(*row, F.explode(F.array(F.struct(F.col("right").alias("half"), F.col("at").alias("at")), F.struct(F.col("left").alias("half"), (-F.col("at") - 1).alias("at")))).alias("s")).select(*row, "s.half", "s.at").where("half is not null")
     level = scratch.save(_repeated(halves, "half"), "level-2")
-    spots = halves.join(level, "half").groupBy("doc_id").agg(F.collect_list("at").alias("at"))
+    spots = halves.join(level, "half").groupBy(*row).agg(F.collect_list("at").alias("at"))
     spots = scratch.save(spots, "doubled")
     scratch.drop("level-1", "spots", "level-2")
     scratch.release()
-    whole = heads.join(spots, "doc_id").select("doc_id", "text", "at")
-    windows = whole.mapInArrow(_third_level(length), "h long, again boolean, doc_id long, start int")
+    whole = heads.join(spots, row).select("doc_id", "text", "text_id", "at")
+    windows = whole.mapInArrow(_third_level(length), "h long, again boolean, doc_id long, text_id long, start int")
     # a task has sent one row at most for HELD windows of a kind, so groups stay far below the number of rows
-    nth = F.row_number().over(Window.partitionBy("h", "again").orderBy("doc_id", "start"))
-    again = windows.withColumn("nth", nth).where("again or nth > 1").groupBy("doc_id").agg(F.collect_list("start").alias("starts"))
+    nth = F.row_number().over(Window.partitionBy("h", "again").orderBy(*row, "start"))
+    again = windows.withColumn("nth", nth).where("again or nth > 1").groupBy(*row).agg(F.collect_list("start").alias("starts"))
     again = scratch.save(again, "again")
-    scratch.drop("doubled")
+    scratch.drop("doubled", "once")
     scratch.release()
     again = again.withColumnRenamed("doc_id", "key")
     some = some.select(F.col("doc_id").alias("key"), "x", "y", F.lit(True).alias("copied"))
     names = [c if c in ("doc_id", "text") else f"c{i}" for i, c in enumerate(docs.columns)]
     rows = docs.toDF(*names).withColumns({"key": F.coalesce("doc_id", F.lit(NO_ID)), "x": digest[0], "y": digest[1]})
     rows = rows.join(some, ["key", "x", "y"], "left")
-    rows = rows.join(again, "key", "left")
+    rows = _named(rows, "key", shared).join(again, ["key", "text_id"], "left")
     return rows.select(*names, F.col("starts").alias("_starts"), F.coalesce("copied", F.lit(False)).alias("_copied"))
 
 
