@@ -44,14 +44,14 @@ def one_round(pairs: DataFrame, edges: tuple[PatternEdge, ...]) -> DataFrame:
     return keyed.join(left, ["qi", "vi"], "left_semi").join(right, ["qj", "vj"], "left_semi").select("e", "vi", "vj", "d")
 
 
-def fixpoint(pairs: DataFrame, edges: tuple[PatternEdge, ...], store: Store, max_rounds: int = 64) -> tuple[DataFrame, int]:
+def fixpoint(pairs: DataFrame, edges: tuple[PatternEdge, ...], store: Store) -> tuple[DataFrame, int]:
     """The greatest set of pairs in which nobody is isolated, and how many jobs that took.
 
     Every job runs two rounds over the flat pair table; only a row count goes to the driver.
-    Stopping early would leave a larger index and the same matches.
+    A job that is not the last removes a pair at least, so the loop ends.
     """
     size, rounds = pairs.count(), 0
-    while size and rounds < max_rounds:
+    while size:
         nxt = store.save(one_round(one_round(pairs, edges), edges), "pairs")
         now, rounds = nxt.count(), rounds + 1
         if now == size:
