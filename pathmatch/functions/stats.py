@@ -2,14 +2,22 @@
 
 from __future__ import annotations
 
+import time
+from collections.abc import Callable
+from dataclasses import replace
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..model import CostParams
 from ..sources.graphs import DataGraph
+from ..store import Store, numbered
 
 
 def degrees(graph: DataGraph) -> DataFrame:
     """v, deg of every vertex, 0 for isolated ones."""
+    if graph.deg is not None:
+        return graph.deg
     found = graph.adj.groupBy(F.col("src").alias("v")).agg(F.count(F.lit(1)).alias("deg"))
     return graph.vertices.select("v").join(found, "v", "left").select("v", F.coalesce("deg", F.lit(0)).alias("deg"))
 
@@ -73,7 +81,23 @@ def te_from_events(events: DataFrame, scale: float = 19150.0) -> DataFrame:
 def drawn_pairs(graph: DataGraph, n: int, seed: int = 7) -> DataFrame:
     """(vi, vj): n repeatable pairs, each vertex drawn by its rank modulo the number of vertices."""
     total = graph.vertices.count()
-    ranks = graph.vertices.select("v").withColumn("r", F.row_number().over(Window.orderBy("v")) - 1)
+    ranks = numbered(graph.vertices.select("v"), ["v"], Store(graph.spark), "r")
     drawn = graph.spark.range(n).select("id", F.pmod(F.col("id") * 7919 + seed, F.lit(total)).alias("x"), F.pmod(F.col("id") * 104729 + 31 * seed, F.lit(total)).alias("y"))
     left, right = ranks.select(F.col("v").alias("vi"), F.col("r").alias("x")), ranks.select(F.col("v").alias("vj"), F.col("r").alias("y"))
     return drawn.join(left, "x").join(right, "y").where("vi <> vj").select("vi", "vj").distinct()
+
+
+def calibrate(graph: DataGraph, lookup: Callable[[DataFrame], DataFrame], n: int = 1_000_000, params: CostParams | None = None) -> tuple[CostParams, dict]:
+    """Cost parameters whose t_avg is the mean time of n drawn distance queries, and what was measured.
+
+    lookup gives the distances of pairs (vi, vj).  The pairs are drawn and written first, so
+    the clock runs over the queries alone.
+    """
+    store = Store(graph.spark)
+    pairs = store.save(drawn_pairs(graph, n), "drawn")
+    start = time.perf_counter()
+    lookup(pairs).write.format("noop").mode("overwrite").save()
+    spent = time.perf_counter() - start
+    store.drop(pairs)
+    found = {"pairs": pairs.rows, "seconds": spent, "pairs_per_second": pairs.rows / max(spent, 1e-9), "t_avg": spent / max(1, pairs.rows)}
+    return replace(params or CostParams(), t_avg=found["t_avg"]), found

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import uuid
+
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
@@ -10,7 +12,7 @@ from pyspark.sql import types as T
 
 from ..model import parse_pattern
 from ..plans.oracles import graph_ctes, match_sql, pair_cte, label_class
-from ..plans.workloads import match, template
+from ..plans.workloads import lazy_pairs, match, template
 from ..sources.graphs import graph
 
 
@@ -72,17 +74,52 @@ def udaf_degree_gini(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def udf_hub_min(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Two-hop distances by merging neighbour maps as if neighbours were hubs."""
+    """Two-hop distances by merging neighbour maps as if neighbours were hubs, of pairs that share one."""
+    g = graph(spark, sf_dir, "copurchase")
+    own = g.adj.select("src", F.col("dst").alias("hub")).unionByName(g.vertices.select(F.col("v").alias("src"), F.col("v").alias("hub")))
+
+    def side(label: str, end: str) -> DataFrame:
+        return own.join(g.candidates(label), F.col("src") == F.col("v")).select(F.col("src").alias(end), "hub")
+
+    left, right = side("N0", "vi"), side("N1", "vj")
+    pairs = left.join(right, "hub").select("vi", "vj").distinct()
+    as_map = lambda rows, end, name: rows.groupBy(end).agg(F.map_from_entries(F.collect_list(F.struct("hub", (F.col("hub") != F.col(end)).cast("int")))).alias(name))
+    met = pairs.join(as_map(left, "vi", "x"), "vi").join(as_map(right, "vj", "y"), "vj")
+    return met.select("vi", "vj", hub_min("x", "y").alias("d")).where("d is not null")
+
+
+@F.udtf(returnType="q1 bigint, q2 bigint, q3 bigint")
+class TriangleRows:
+    """Matches of a triangle from a table of pair lists, a start vertex a row:
+    SELECT * FROM udtf_match(TABLE(stars)), stars (q1, q2s, q3s, closing pairs)."""
+
+    def eval(self, row):
+        closing = {(p["vi"], p["vj"]) for p in row["closing"] or ()}
+        for b in row["q2s"] or ():
+            for c in row["q3s"] or ():
+                if (b, c) in closing:
+                    yield row["q1"], b, c
+
+
+def udtf_match(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The triangle's matches by a table function, which gets each start vertex with its own partners alone."""
+    spark.udtf.register("udtf_match", TriangleRows)
     g = graph(spark, sf_dir, "copurchase")
-    near = g.adj.groupBy("src").agg(F.map_from_entries(F.collect_list(F.struct("dst", F.lit(1)))).alias("m"))
-    left = near.join(g.candidates("N0"), F.col("src") == F.col("v")).select(F.col("src").alias("vi"), F.map_concat("m", F.create_map("src", F.lit(0))).alias("x"))
-    right = near.join(g.candidates("N1"), F.col("src") == F.col("v")).select(F.col("src").alias("vj"), F.map_concat("m", F.create_map("src", F.lit(0))).alias("y"))
-    return left.crossJoin(F.broadcast(right)).select("vi", "vj", hub_min("x", "y").alias("d")).where("d is not null")
+    p = template("T1")
+    pairs = lazy_pairs(g, p)
+    q2, q3 = pairs[1].select(F.col("vi").alias("q1"), F.col("vj").alias("q2")), pairs[3].select(F.col("vi").alias("q1"), F.col("vj").alias("q3"))
+    near = pairs[2].select("vi", "vj").join(q2.select("q1", F.col("q2").alias("vi")), "vi").join(q3.select("q1", F.col("q3").alias("vj")), ["q1", "vj"], "left_semi")
+    stars = q2.groupBy("q1").agg(F.collect_set("q2").alias("q2s")).join(q3.groupBy("q1").agg(F.collect_set("q3").alias("q3s")), "q1")
+    stars = stars.join(near.groupBy("q1").agg(F.collect_set(F.struct("vi", "vj")).alias("closing")), "q1")
+    name = f"stars_{uuid.uuid4().hex}"
+    stars.createOrReplaceTempView(name)
+    return spark.sql(f"SELECT q1, q2, q3 FROM udtf_match(TABLE({name}))")
 
 
 UDF_CASES = {
     "udf_hub_min": (udf_hub_min, f"WITH {graph_ctes('copurchase')}, {pair_cte('p', label_class('N0'), label_class('N1'), 2)} SELECT vi, vj, d FROM p"),
     "udaf_degree_gini": (udaf_degree_gini, f"WITH {graph_ctes('copurchase')}, deg AS (SELECT v.v, label, count(dst) AS deg FROM v LEFT JOIN adj ON src = v.v GROUP BY v.v, label), r AS (SELECT label, deg, row_number() OVER (PARTITION BY label ORDER BY deg) AS i, count(*) OVER (PARTITION BY label) AS n, sum(deg) OVER (PARTITION BY label) AS t FROM deg) SELECT label, round(sum((2 * i - n - 1) * deg) / CAST(max(n * t) AS DOUBLE), 6) AS gini FROM r GROUP BY label"),
     "udtf_pattern": (udtf_pattern, "SELECT * FROM (VALUES (1, 1, 2, 'N0', 'N1', 1, 1), (2, 2, 3, 'N1', 'N2', 1, 2), (3, 1, 3, 'N0', 'N2', 1, 3)) t(e, qi, qj, li, lj, lower, upper)"),
+    "udtf_match": (udtf_match, match_sql("copurchase", template("T1"))),
     "text_match": (text_match, match_sql("copurchase", template("T1"))),
 }

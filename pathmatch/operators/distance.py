@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from ..functions.stats import degrees
 from ..sources.graphs import DataGraph
-from ..store import Store
+from ..store import Store, numbered
 
 
 class DistanceProvider(Protocol):
@@ -19,18 +19,22 @@ class DistanceProvider(Protocol):
 
 
 def ball(graph: DataGraph, start: DataFrame, radius: int, avoid: DataFrame | None = None) -> DataFrame:
-    """(s, v, d): everything within radius of each start vertex; rounds expand distinct frontiers.
+    """(s, v, d): everything within radius of each start vertex.
 
+    Every round moves all that is known one edge further or leaves it where it is, and keeps
+    the least distance, so the plan has one join and one aggregation for each round.
     avoid: vertices (v) that may not be passed nor reached.
     """
-    front = start.select(F.col("v").alias("s"), "v")
-    layers = front.withColumn("d", F.lit(0))
-    for d in range(1, radius + 1):
-        front = front.join(graph.adj, F.col("v") == F.col("src")).select("s", F.col("dst").alias("v")).distinct()
-        if avoid is not None:
-            front = front.join(avoid, "v", "left_anti")
-        layers = layers.unionByName(front.withColumn("d", F.lit(d)))
-    return layers.groupBy("s", "v").agg(F.min("d").alias("d"))
+    found = start.select(F.col("v").alias("s"), F.col("v").alias("src"), F.lit(0).alias("d"))
+    if not radius:
+        return found.select("s", F.col("src").alias("v"), "d").distinct()
+    steps = graph.steps()
+    if avoid is not None:
+        steps = steps.join(avoid.select(F.col("v").alias("dst")), "dst", "left_anti").select("src", "dst", "w")
+    for _ in range(radius):
+        moved = graph.through(found, steps, "src", "dst")
+        found = moved.groupBy("s", F.col("dst").alias("src")).agg(F.min(F.col("d") + F.col("w")).alias("d"))
+    return found.select("s", F.col("src").alias("v"), "d")
 
 
 @dataclass
@@ -55,39 +59,49 @@ class MeetInMiddle:
         return met.groupBy("vi", "vj").agg(F.min(F.col("x") + F.col("y")).cast("int").alias("d"))
 
 
-def build_hub_labels(graph: DataGraph, store: Store, max_depth: int | None = None, first: int = 96, growth: int = 16) -> DataFrame:
+def build_hub_labels(graph: DataGraph, store: Store, max_depth: int | None = None, first: int = 64, growth: int = 8, budget: int | None = None) -> DataFrame:
     """(v, hub, d): a distance-aware two-hop cover, in batches of hubs from the highest degree down.
 
-    A batch runs one breadth-first search for all of its hubs.  A vertex that earlier hubs
-    already answer at that distance gets no label and is not expanded.  Inside a batch no
-    hub prunes another, which costs labels and never exactness.  max_depth bounds every
+    A batch runs one breadth-first search for all of its hubs.  A vertex that the hubs of the
+    first batch already answer at that distance gets no label and is not expanded, at the
+    cost of at most `first` probes.  Other hubs prune nothing, which costs labels and never
+    exactness.  max_depth bounds every
     search; the cover is then complete for distances up to it.
+
+    budget: a further batch is searched only while its hubs x vertices stay below it.  The
+    labels then answer for all paths through the hubs done, which ``hubs`` (v) of the result
+    names; it is None where every vertex was one.
     """
-    order = degrees(graph).selectExpr("v", "row_number() over (order by deg desc, v) as rank")
-    order = store.save(order, "hub-order")
-    total, done, size = order.count(), 0, first
-    labels: DataFrame | None = None
-    while done < total:
+    order = numbered(degrees(graph).select("v", "deg"), [F.desc("deg"), F.col("v")], store, "rank")
+    order = store.save(order.select("v", (F.col("rank") + 1).alias("rank")), "hub-order")
+    total, done, size = order.rows, 0, first
+    labels = marks = None
+    while done < total and not (budget and done and min(size, total - done) * total > budget):
         hubs = order.where((F.col("rank") > done) & (F.col("rank") <= done + size)).select(F.col("v").alias("hub"))
         seen = store.save(hubs.select("hub", F.col("hub").alias("v"), F.lit(0).alias("d")), "hub-0")
         front, depth = seen, 0
-        mine = labels.join(hubs, labels["v"] == hubs["hub"]).select(labels["v"].alias("h"), labels["hub"].alias("via"), labels["d"].alias("x")) if labels is not None else None
+        mine = marks.join(hubs, marks["v"] == hubs["hub"]).select(marks["v"].alias("h"), marks["hub"].alias("via"), marks["d"].alias("x")) if marks is not None else None
         if mine is not None:
             mine = store.save(mine, "hub-own")
         while max_depth is None or depth < max_depth:
             depth += 1
-            nxt = front.join(graph.adj, F.col("v") == F.col("src")).select("hub", F.col("dst").alias("v")).distinct()
+            nxt = graph.through(front.select("hub", F.col("v").alias("src")), graph.adj, "src", "dst").select("hub", F.col("dst").alias("v")).distinct()
             nxt = nxt.join(seen.select("hub", "v"), ["hub", "v"], "left_anti")
             if mine is not None:
-                known = nxt.join(mine, F.col("hub") == F.col("h")).join(labels.select(F.col("v").alias("w"), F.col("hub").alias("via2"), F.col("d").alias("y")), (F.col("v") == F.col("w")) & (F.col("via") == F.col("via2"))).where(F.col("x") + F.col("y") <= depth).select("hub", "v").distinct()
+                known = nxt.join(mine, F.col("hub") == F.col("h")).join(marks.select(F.col("v").alias("w"), F.col("hub").alias("via2"), F.col("d").alias("y")), (F.col("v") == F.col("w")) & (F.col("via") == F.col("via2"))).where(F.col("x") + F.col("y") <= depth).select("hub", "v").distinct()
                 nxt = nxt.join(known, ["hub", "v"], "left_anti")
             front = store.save(nxt.withColumn("d", F.lit(depth)), f"hub-{depth}")
-            if not front.limit(1).count():
+            if not front.rows:
                 break
             seen = seen.unionByName(front)
         found = seen.select("v", "hub", "d")
-        labels = store.save(found if labels is None else labels.unionByName(found), "hub-labels")
-        done, size = done + size, size * growth
+        grown = store.save(found if labels is None else labels.unionByName(found), "hub-labels")
+        marks = grown if labels is None else marks
+        labels, done, size = grown, done + size, size * growth
+    if labels is None:
+        labels = graph.spark.createDataFrame([], "v long, hub long, d int")
+        labels.rows = 0
+    labels.hubs = None if done >= total else order.where(F.col("rank") <= done).select("v")
     return labels
 
 
@@ -101,6 +115,8 @@ def distances(pairs: DataFrame, labels: DataFrame) -> DataFrame:
 
 @dataclass
 class HubLabels:
+    """The distance index: ends meet at the hubs that both know."""
+
     labels: DataFrame
 
     def within(self, left: DataFrame, right: DataFrame, upper: int) -> DataFrame:
@@ -119,6 +135,24 @@ class HubLabels:
         return met.where(F.exists("two", lambda t: (t["v"] != F.col("v")) & (t["d"] + F.col("d") <= upper))).select("v").distinct()
 
 
+@dataclass
+class HubsAndMiddle:
+    """Written labels of the highest-degree vertices for paths through any of them, and meeting in the
+    middle on the graph without them for the others.  Exact; the labels are hubs x vertices at most."""
+
+    graph: DataGraph
+    labels: DataFrame
+    hubs: DataFrame
+
+    def within(self, left: DataFrame, right: DataFrame, upper: int) -> DataFrame:
+        through = HubLabels(self.labels).within(left, right, upper)
+        start, end = left.join(self.hubs, "v", "left_anti"), right.join(self.hubs, "v", "left_anti")
+        near = ball(self.graph, start, (upper + 1) // 2, self.hubs).select(F.col("s").alias("vi"), F.col("v").alias("m"), F.col("d").alias("x"))
+        far = ball(self.graph, end, upper // 2, self.hubs).select(F.col("s").alias("vj"), F.col("v").alias("m"), F.col("d").alias("y"))
+        around = near.join(far, "m").where("vi <> vj").select("vi", "vj", (F.col("x") + F.col("y")).alias("d"))
+        return through.unionByName(around).groupBy("vi", "vj").agg(F.min("d").cast("int").alias("d"))
+
+
 @dataclass
 class HubPlusFrontier:
     """Distances through the highest-degree vertices, and a search that never enters them."""

@@ -22,17 +22,32 @@ def join_order(pattern: Pattern, sizes: Mapping[int, int], connected: bool = Tru
     return out
 
 
+def order_by_pairs(pattern: Pattern, counts: Mapping[int, int]) -> list[int]:
+    """Vertices from the ends of the edge with fewest pairs on, each next one over the edge with fewest."""
+    if not pattern.edges:
+        return sorted(pattern.labels)
+    first = min(pattern.edges, key=lambda x: (counts[x.e], x.e))
+    out = [first.qi, first.qj]
+    while len(out) < len(pattern.labels):
+        links = [x for x in pattern.edges if (x.qi in out) != (x.qj in out)]
+        if not links:
+            return out + [q for q in sorted(pattern.labels) if q not in out]
+        x = min(links, key=lambda x: (counts[x.e], x.e))
+        out.append(x.qj if x.qi in out else x.qi)
+    return out
+
+
 def oriented(pairs: DataFrame, edge: PatternEdge, known: int) -> DataFrame:
     """The pairs of an edge as (q of the known end, q of the other end)."""
     here, there = ("vi", "vj") if edge.qi == known else ("vj", "vi")
     return pairs.select(F.col(here).alias(f"q{known}"), F.col(there).alias(f"q{edge.other(known)}"))
 
 
-def matches(pattern: Pattern, pairs: Mapping[int, DataFrame], order: list[int], candidates=None, injective: bool = True, limit: int | None = None) -> DataFrame:
+def matches(pattern: Pattern, pairs: Mapping[int, DataFrame], order: list[int], candidates=None, injective: bool = True, limit: int | None = None, counts: Mapping[int, int] | None = None) -> DataFrame:
     """q1, ..., qk of every match; pairs: edge -> (vi, vj).
 
     Each next vertex comes in by an equi-join with the pairs of one edge to a matched
-    vertex; edges that close a cycle are semi-joins on both ends.  candidates(q) gives (v)
+    vertex, that with fewest by counts; edges that close a cycle are semi-joins on both ends.  candidates(q) gives (v)
     for vertices without an edge to earlier ones.
     """
     rows, done = None, []
@@ -44,7 +59,7 @@ def matches(pattern: Pattern, pairs: Mapping[int, DataFrame], order: list[int],
             found = oriented(pairs[alone[0].e], alone[0], q).select(column).distinct() if alone else candidates(q).select(F.col("v").alias(f"q{q}"))
             rows = found if rows is None else rows.crossJoin(found)
         else:
-            first, *rest = links
+            first, *rest = sorted(links, key=lambda x: (counts or {}).get(x.e, 0))
             rows = rows.join(oriented(pairs[first.e], first, first.other(q)), f"q{first.other(q)}")
             for x in rest:
                 rows = rows.join(oriented(pairs[x.e], x, x.other(q)), [f"q{x.other(q)}", f"q{q}"], "left_semi")
@@ -62,16 +77,23 @@ def as_sets(rows: DataFrame) -> DataFrame:
     return rows.select(F.array_sort(F.array(*rows.columns)).alias("vertices")).distinct()
 
 
+#: Pairs that one task of the depth-first search may be given.
+SEARCH_PAIRS = 2_000_000
+
+
 def matches_by_search(pattern: Pattern, pairs: Mapping[int, DataFrame], order: list[int], blocks: int = 16) -> DataFrame:
     """The same rows by depth-first search, one Python task for each block of start vertices.
 
-    Every block gets the whole pair table, so it suits small indexes; it exists to be compared.
+    Every block gets the whole pair table; one of more than SEARCH_PAIRS rows is refused,
+    since joins do that work.
     """
     first = order[0]
     table = None
     for x in pattern.edges:
         own = pairs[x.e].select(F.lit(x.e).alias("e"), "vi", "vj")
         table = own if table is None else table.unionByName(own)
+    if table.limit(SEARCH_PAIRS + 1).count() > SEARCH_PAIRS:
+        raise ValueError(f"more than {SEARCH_PAIRS} pairs: use matches")
     spread = table.withColumn("block", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
 
     def search(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:

@@ -5,31 +5,49 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..model import Pattern
+from ..model import Pattern, PatternEdge
 from ..sources.graphs import DataGraph
+from ..store import Store
 from .distance import ball
 
 
-def find_paths(pairs: DataFrame, graph: DataGraph, lower: int, upper: int) -> DataFrame:
-    """(vi, vj, path, len): the shortest simple path of lower..upper edges, among equals the least array.
+def search_paths(requests: DataFrame, graph: DataGraph, upper: int) -> DataFrame:
+    """(vi, vj, lower, upper, path, len) of requests (vi, vj, lower, upper): the shortest simple path
+    of lower..upper edges, among equals the least array.
 
-    Paths grow by one edge in each round; a state lives on only if its target can still be
-    reached in the edges that are left, and a pair leaves as soon as it has a path.
+    All requests are searched together.  Paths grow by one edge in each round, which is
+    written; a state lives on only if its target can still be reached in the edges that are
+    left, and a request leaves as soon as it has a path.  upper: the largest bound.
     """
-    pairs = pairs.select("vi", "vj").distinct()
-    near = ball(graph, pairs.select(F.col("vj").alias("v")).distinct(), upper - 1).select(F.col("s").alias("vj"), F.col("v").alias("head"), F.col("d").alias("left"))
-    state = pairs.select("vi", "vj", F.col("vi").alias("head"), F.array("vi").alias("path"))
-    solved = None
+    store, key = Store(graph.spark), ["vi", "vj", "lower", "upper"]
+    asked = store.save(requests.select(*key).distinct(), "asked")
+    near = ball(graph, asked.select(F.col("vj").alias("v")).distinct(), upper - 1).select(F.col("s").alias("vj"), F.col("v").alias("head"), F.col("d").alias("left"))
+    near = store.save(near, "near") if upper > 1 else near
+    state, solved = asked.select(*key, F.col("vi").alias("head"), F.array("vi").alias("path")), None
     for step in range(1, upper + 1):
-        grown = state.join(graph.adj, F.col("head") == F.col("src")).where(~F.array_contains("path", F.col("dst")))
-        grown = grown.select("vi", "vj", F.col("dst").alias("head"), F.array_append("path", F.col("dst")).alias("path"))
-        if step >= lower:
-            here = grown.where("head = vj").groupBy("vi", "vj").agg(F.min("path").alias("path")).select("vi", "vj", "path", F.lit(step).alias("len"))
-            solved = here if solved is None else solved.unionByName(here)
-            grown = grown.join(here.select("vi", "vj"), ["vi", "vj"], "left_anti")
+        here = state.where(F.col("upper") >= step).withColumnRenamed("head", "src")
+        grown = graph.through(here, graph.adj, "src", "dst").where(~F.array_contains("path", F.col("dst")))
+        done = (F.col("dst") == F.col("vj")) & (F.lit(step) >= F.col("lower"))
+        grown = grown.select(*key, F.col("dst").alias("head"), F.array_append("path", F.col("dst")).alias("path"), done.alias("done")).where("done or head <> vj")
         if step < upper:
-            state = grown.where("head <> vj").join(near, ["vj", "head"]).where(F.col("left") <= upper - step).select("vi", "vj", "head", "path")
-    return solved
+            grown = grown.join(near, ["vj", "head"], "left").where(F.col("done") | (F.col("left") <= F.col("upper") - step)).drop("left")
+        grown = store.save(grown.where("done" if step == upper else "true"), f"grown-{step}", totals={"hits": F.count(F.when(F.col("done"), 1))})
+        if grown.totals["hits"]:
+            hits = grown.where("done").groupBy(*key).agg(F.min("path").alias("path")).withColumn("len", F.lit(step))
+            solved = hits if solved is None else solved.unionByName(hits)
+            state = grown.where("not done").join(hits.select(*key), key, "left_anti")
+        else:
+            state = grown
+        state = state.select(*key, "head", "path")
+        if not grown.rows:
+            break
+    return solved if solved is not None else graph.spark.createDataFrame([], "vi long, vj long, lower int, upper int, path array<bigint>, len int")
+
+
+def find_paths(pairs: DataFrame, graph: DataGraph, lower: int, upper: int) -> DataFrame:
+    """(vi, vj, path, len): the shortest simple path of lower..upper edges, among equals the least array."""
+    found = search_paths(pairs.select("vi", "vj", F.lit(lower).alias("lower"), F.lit(upper).alias("upper")), graph, upper)
+    return found.select("vi", "vj", "path", "len")
 
 
 def shortest_paths(pairs: DataFrame, graph: DataGraph, upper: int) -> DataFrame:
@@ -37,35 +55,47 @@ def shortest_paths(pairs: DataFrame, graph: DataGraph, upper: int) -> DataFrame:
     return find_paths(pairs, graph, 1, upper)
 
 
-def explain(rows: DataFrame, pattern: Pattern, graph: DataGraph) -> DataFrame:
+def _requests(rows: DataFrame, edges: list[PatternEdge], keep: list[str]) -> DataFrame:
+    """(keep..., e, vi, vj, lower, upper): the ends of each edge in each row."""
+    ends = F.array(*[F.struct(F.lit(x.e).alias("e"), F.col(f"q{x.qi}").alias("vi"), F.col(f"q{x.qj}").alias("vj"), F.lit(x.lower).alias("lower"), F.lit(x.upper).alias("upper")) for x in edges])
+    return rows.select(*keep, F.explode(ends).alias("x")).select(*keep, "x.*")
+
+
+def explain(rows: DataFrame, pattern: Pattern, graph: DataGraph, show_all: bool = True) -> DataFrame:
     """match_id, e, path, len of the opened matches (match_id, q1, ...) that satisfy every bound.
 
-    Only edges with lower > 1 can fail; the others get a shortest path.  A match goes if
-    any edge has no path.
+    Only edges with lower > 1 can fail; the others get a shortest path to be shown, or, with
+    show_all = False, are not searched at all.  A match goes if any edge has no path.  All
+    edges of all opened matches go through one search.
     """
-    found = None
-    for x in pattern.edges:
-        ends = rows.select("match_id", F.col(f"q{x.qi}").alias("vi"), F.col(f"q{x.qj}").alias("vj"))
-        paths = ends.join(find_paths(ends, graph, x.lower, x.upper), ["vi", "vj"]).select("match_id", F.lit(x.e).alias("e"), "path", "len")
-        found = paths if found is None else found.unionByName(paths)
-    whole = found.groupBy("match_id").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") == len(pattern.edges)).select("match_id")
+    edges = [x for x in pattern.edges if show_all or x.lower > 1]
+    if not edges:
+        return graph.spark.createDataFrame([], "match_id long, e int, path array<bigint>, len int")
+    store = Store(graph.spark)
+    asked = store.save(_requests(rows, edges, ["match_id"]), "opened")
+    paths = search_paths(asked, graph, max(x.upper for x in edges))
+    found = store.save(asked.join(paths, ["vi", "vj", "lower", "upper"]).select("match_id", "e", "path", "len"), "explained")
+    whole = found.groupBy("match_id").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") == len(edges)).select("match_id")
     return found.join(whole, "match_id", "left_semi")
 
 
 def lower_filter(rows: DataFrame, pattern: Pattern, graph: DataGraph) -> DataFrame:
     """Matches all of whose edges have a path of allowed length; edges with lower = 1 are not looked at."""
-    columns = rows.columns
-    for x in pattern.edges:
-        if x.lower > 1:
-            ends = rows.select(F.col(f"q{x.qi}").alias("vi"), F.col(f"q{x.qj}").alias("vj"))
-            good = find_paths(ends, graph, x.lower, x.upper).select(F.col("vi").alias(f"q{x.qi}"), F.col("vj").alias(f"q{x.qj}"))
-            rows = rows.join(good, [f"q{x.qi}", f"q{x.qj}"], "left_semi")
+    edges, columns = [x for x in pattern.edges if x.lower > 1], rows.columns
+    if not edges:
+        return rows
+    rows = Store(graph.spark).save(rows, "matches")
+    good = search_paths(_requests(rows, edges, []).distinct(), graph, max(x.upper for x in edges))
+    good = Store(graph.spark).save(good.select("vi", "vj", "lower", "upper"), "good")
+    for x in edges:
+        own = good.where((F.col("lower") == x.lower) & (F.col("upper") == x.upper))
+        rows = rows.join(own.select(F.col("vi").alias(f"q{x.qi}"), F.col("vj").alias(f"q{x.qj}")), [f"q{x.qi}", f"q{x.qj}"], "left_semi")
     return rows.select(columns)
 
 
 def first_rows(rows: DataFrame, n: int, skip: int = 0) -> DataFrame:
     """A page of matches in the order of their columns, numbered from skip: (match_id, q1, ...)."""
-    page = rows.orderBy(*rows.columns).offset(skip).limit(n)
+    page = rows.orderBy(*rows.columns).offset(skip).limit(n)  # n rows, so one task may number them
     return page.selectExpr(f"row_number() over (order by {', '.join(rows.columns)}) - 1 + {skip} as match_id", *rows.columns)
 
 

@@ -29,7 +29,7 @@ def neighbour_pairs(left: DataFrame, right: DataFrame, graph: DataGraph, scan: s
 
 
 def _split(left: DataFrame, right: DataFrame, graph: DataGraph) -> tuple[DataFrame, DataFrame]:
-    other, total = right.count(), graph.vertices.count()
+    other, total = right.count(), graph.total or graph.vertices.count()
     out, into = neighbour_costs(F.col("deg"), other / max(1, total), other)
     rows = left.join(degrees(graph), "v").withColumn("cheap", out < into)
     return rows.where("cheap").select("v"), rows.where("not cheap").select("v")
@@ -38,19 +38,19 @@ def _split(left: DataFrame, right: DataFrame, graph: DataGraph) -> tuple[DataFra
 def two_hop_pairs(left: DataFrame, right: DataFrame, graph: DataGraph, scan: str = "out") -> DataFrame:
     """(vi, vj, d) of candidates one or two hops apart; in merges the neighbours of both sides on the middle."""
     if scan == "cost":
-        other, total = right.count(), graph.vertices.count()
+        other, total = right.count(), graph.total or graph.vertices.count()
         mean = right.join(degrees(graph), "v").agg(F.avg("deg")).first()[0] or 0.0
         out, into = two_hop_costs(F.col("deg"), F.col("two_hop"), other / max(1, total), other, float(mean))
         rows = left.join(degrees(graph), "v").join(two_hop_counts(graph), "v").withColumn("cheap", out < into)
         return two_hop_pairs(rows.where("cheap").select("v"), right, graph, "out").unionByName(two_hop_pairs(rows.where("not cheap").select("v"), right, graph, "in"))
     near = left.join(graph.adj, F.col("v") == F.col("src")).select(F.col("src").alias("vi"), F.col("dst").alias("m"))
     if scan == "out":
-        far = near.join(graph.adj, F.col("m") == F.col("src")).select("vi", F.col("dst").alias("vj"), F.lit(2).alias("d"))
+        far = graph.through(near.select("vi", F.col("m").alias("src")), graph.adj, "src", "dst").select("vi", F.col("dst").alias("vj"), F.lit(2).alias("d"))
         both = far.unionByName(near.select("vi", F.col("m").alias("vj"), F.lit(1).alias("d")))
         both = both.join(right.select(F.col("v").alias("vj")), "vj", "left_semi")
     else:
         ends = right.join(graph.adj, F.col("v") == F.col("src")).select(F.col("src").alias("vj"), F.col("dst").alias("m"))
-        both = near.join(ends, "m").select("vi", "vj", F.lit(2).alias("d")).unionByName(neighbour_pairs(left, right, graph, "in").select("vi", "vj", "d"))
+        both = graph.through(near, ends, "m", "vj").select("vi", "vj", F.lit(2).alias("d")).unionByName(neighbour_pairs(left, right, graph, "in").select("vi", "vj", "d"))
     return both.where("vi <> vj").groupBy("vi", "vj").agg(F.min("d").alias("d"))
 
 

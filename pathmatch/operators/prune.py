@@ -2,8 +2,10 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterable
+from collections.abc import Iterable, Iterator
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -44,19 +46,55 @@ def one_round(pairs: DataFrame, edges: tuple[PatternEdge, ...]) -> DataFrame:
     return keyed.join(left, ["qi", "vi"], "left_semi").join(right, ["qj", "vj"], "left_semi").select("e", "vi", "vj", "d")
 
 
-def fixpoint(pairs: DataFrame, edges: tuple[PatternEdge, ...], store: Store) -> tuple[DataFrame, int]:
+def per_edge(edges: Iterable[PatternEdge]) -> dict[str, Column]:
+    """Aggregates that count the pairs of each edge while a table is written."""
+    return {f"e{x.e}": F.count(F.when(F.col("e") == x.e, 1)) for x in edges}
+
+
+#: Pairs that one task may prune to the end; more are pruned by distributed rounds.
+SMALL_PAIRS = 250_000
+
+
+def _settled(edges: tuple[PatternEdge, ...]):
+    """Prunes a whole small table inside a task."""
+    sides = [(x.e, x.qi, "vi") for x in edges] + [(x.e, x.qj, "vj") for x in edges]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = list(batches)
+        if not held:
+            return
+        table = pa.Table.from_batches(held)
+        column = {n: table.column(n).to_numpy() for n in ("e", "vi", "vj")}
+        alive, before = np.ones(table.num_rows, bool), -1
+        while before != (before := int(alive.sum())):
+            level: dict[int, np.ndarray] = {}
+            for e, q, end in sides:
+                own = np.unique(column[end][alive & (column["e"] == e)])
+                level[q] = np.intersect1d(level[q], own, assume_unique=True) if q in level else own
+            for e, q, end in sides:
+                alive &= (column["e"] != e) | np.isin(column[end], level[q])
+        yield from table.filter(pa.array(alive)).to_batches()
+
+    return run
+
+
+def fixpoint(pairs: DataFrame, edges: tuple[PatternEdge, ...], store: Store, most: int | None = None) -> tuple[DataFrame, int]:
     """The greatest set of pairs in which nobody is isolated, and how many jobs that took.
 
-    Every job runs two rounds over the flat pair table; only a row count goes to the driver.
-    A job that is not the last removes a pair at least, so the loop ends.
+    A table of at most SMALL_PAIRS rows is pruned by one task.  Beyond that every job runs two rounds over the flat pair table; row counts come with its write.  A
+    job that is not the last removes a pair at least, so the loop ends.  most: jobs after
+    which to stop early, for joins that need not start from the fixpoint.
     """
-    size, rounds = pairs.count(), 0
-    while size:
-        nxt = store.save(one_round(one_round(pairs, edges), edges), "pairs")
-        now, rounds = nxt.count(), rounds + 1
-        if now == size:
-            store.drop(nxt)
-            break
+    size, rounds = getattr(pairs, "rows", None), 0
+    size = pairs.count() if size is None else size
+    if 0 < size <= SMALL_PAIRS:
+        one_task = pairs.select("e", "vi", "vj", "d").coalesce(1).mapInArrow(_settled(edges), "e int, vi long, vj long, d int")
+        return store.save(one_task, "pairs", totals=per_edge(edges)), 1
+    while size and (most is None or rounds < most):
+        nxt = store.save(one_round(one_round(pairs, edges), edges), "pairs", totals=per_edge(edges))
+        rounds += 1
         store.drop(pairs)
-        pairs, size = nxt, now
+        pairs, before, size = nxt, size, nxt.rows
+        if size == before:
+            break
     return pairs, rounds

@@ -406,33 +406,18 @@ def arr_partner_intersect(spark, sf_dir):
     return rows.select(F.col("src").alias("x"), F.col("dst").alias("y"), F.size(F.array_intersect("a", "b")).cast("long").alias("shared")).where("shared > 0")
 
 
-def _expanded(g: DataGraph, last: DataFrame | None = None) -> DataFrame:
-    """Paths of two hops from N0, the second over last (all edges if none is given)."""
-    one = g.candidates("N0").join(g.adj, F.col("v") == F.col("src")).select(F.array("src", "dst").alias("path"), F.col("dst").alias("head"))
-    two = one.join(g.adj if last is None else last, F.col("head") == F.col("src")).where(~F.array_contains("path", F.col("dst")))
-    return two.select(F.array_join(F.transform(F.array_append("path", F.col("dst")), lambda x: x.cast("string")), "-").alias("path"))
-
-
-@case(f"WITH {BUY} SELECT a.src || '-' || a.dst || '-' || b.dst AS path FROM adj a JOIN adj b ON a.dst = b.src JOIN v ON v.v = a.src WHERE label = 'N0' AND b.dst <> a.src AND b.dst % 50 = 0")
+@case(f"WITH {BUY} SELECT a.src || '-' || a.dst || '-' || b.dst AS path FROM adj a JOIN adj b ON a.dst = b.src JOIN v ON v.v = a.src WHERE label = 'N0' AND b.dst <> a.src")
 def arr_path_expand(spark, sf_dir):
+    """All paths of two hops from N0."""
     g = buy(spark, sf_dir)
-    return _expanded(g, g.adj.where(F.pmod("dst", F.lit(50)) == 0))
-
-
-@case(f"WITH {BUY} SELECT a.src || '-' || a.dst || '-' || b.dst AS path FROM adj a JOIN adj b ON a.dst = b.src JOIN v ON v.v = a.src WHERE label = 'N0' AND b.dst <> a.src")
-def arr_path_expand_all(spark, sf_dir):
-    """All paths of two hops from N0; arr_path_expand takes the sample of them that its SQL does."""
-    return _expanded(buy(spark, sf_dir))
-
-
-@case(f"WITH {_LISTS} SELECT src, i AS pos, near[i + 1] AS dst FROM p, unnest(range(len(near))) t(i) WHERE i < 3")
-def arr_posexplode(spark, sf_dir):
-    return _partners(spark, sf_dir).select("src", F.posexplode("near").alias("pos", "dst")).where("pos < 3").select("src", F.col("pos").cast("long").alias("pos"), "dst")
+    one = g.candidates("N0").join(g.adj, F.col("v") == F.col("src")).select(F.array("src", "dst").alias("path"), F.col("dst").alias("head"))
+    two = one.join(g.adj, F.col("head") == F.col("src")).where(~F.array_contains("path", F.col("dst")))
+    return two.select(F.array_join(F.transform(F.array_append("path", F.col("dst")), lambda x: x.cast("string")), "-").alias("path"))
 
 
 @case(f"WITH {_LISTS} SELECT src, i AS pos, near[i + 1] AS dst FROM p, unnest(range(len(near))) t(i)")
-def arr_posexplode_all(spark, sf_dir):
-    """Every place of every list; arr_posexplode takes the first three, as its SQL does."""
+def arr_posexplode(spark, sf_dir):
+    """Every place of every list."""
     return _partners(spark, sf_dir).select("src", F.posexplode("near").alias("pos", "dst")).select("src", F.col("pos").cast("long").alias("pos"), "dst")
 
 

@@ -33,48 +33,55 @@ class PairIndex:
     edges: dict[int, PatternEdge] = field(default_factory=dict)
     tables: dict[int, DataFrame] = field(default_factory=dict)
     counters: dict[str, int] = field(default_factory=lambda: {"populated": 0, "rounds": 0, "peak": 0})
+    counts: dict[int, int] = field(default_factory=dict)
+    given: dict[int, DataFrame] = field(default_factory=dict)
     _classes: dict[str, int] = field(default_factory=dict)
     _sizes: dict[int, int] | None = None
 
-    def add_vertex(self, q: int, label: str) -> None:
+    def add_vertex(self, q: int, label: str, candidates: DataFrame | None = None) -> None:
+        """candidates: (v) in place of the label class."""
         if label is None:
             raise ValueError("a vertex needs a label")
         self.labels[q], self._sizes = label, None
+        if candidates is not None:
+            self.given[q] = self.store.save(candidates.select("v").distinct(), f"given-{q}")
 
     def level(self, q: int) -> DataFrame:
         """(v): the candidates of a pattern vertex that are left."""
-        edge = next((x for x in self.edges.values() if q in (x.qi, x.qj)), None)
+        edge = min((x for x in self.edges.values() if q in (x.qi, x.qj)), key=lambda x: self.counts[x.e], default=None)
         if edge is None or not self.prunes:
-            return self.graph.candidates(self.labels[q])
+            return self.given[q] if q in self.given else self.graph.candidates(self.labels[q])
         return self.tables[edge.e].select(F.col("vi" if edge.qi == q else "vj").alias("v")).distinct()
 
-    def process_edge(self, edge: PatternEdge) -> None:
-        """Populates an edge's pairs and prunes what they isolate."""
-        before = sum(self.level_sizes().values())
+    def process_edge(self, edge: PatternEdge, settle: bool = True) -> None:
+        """Populates an edge's pairs and prunes what they isolate; counts come with the writes."""
         found = populate(self.level(edge.qi), self.level(edge.qj), edge.upper, self.graph, self.provider, self.strategies, self.scan)
-        self.tables[edge.e] = self.store.save(found.select(F.lit(edge.e).alias("e"), "vi", "vj", "d"), f"edge-{edge.e}")
-        self.counters["populated"] += self.tables[edge.e].count()
+        table = self.store.save(found.select(F.lit(edge.e).alias("e"), "vi", "vj", "d"), f"edge-{edge.e}")
+        self.tables[edge.e], self.counts[edge.e] = table, table.rows
+        self.counters["populated"] += table.rows
         self.edges[edge.e], self._sizes = edge, None
-        self.counters["peak"] = max(self.counters["peak"], before + self.pairs().count())
-        self.settle(edge)
+        self.counters["peak"] = max(self.counters["peak"], sum(self.counts.values()))
+        if settle:
+            self.settle(edge)
 
-    def settle(self, edge: PatternEdge) -> None:
-        """Prunes the component of an edge to its fixpoint."""
+    def settle(self, edge: PatternEdge, most: int | None = None) -> None:
+        """Prunes the component of an edge to its fixpoint, or for at most so many jobs."""
         if not self.prunes:
             return
         group = next(c for c in self.components() if edge.qi in c)
         own = tuple(x for x in self.edges.values() if x.qi in group)
         if len(own) > 1:
-            pairs, rounds = fixpoint(self.pairs(own), own, self.store)
+            pairs, rounds = fixpoint(self.pairs(own), own, self.store, most)
             self.counters["rounds"] += rounds
-            if rounds > 1:
+            if rounds:
                 for x in own:
-                    self.tables[x.e] = pairs.where(F.col("e") == x.e)
+                    self.tables[x.e], self.counts[x.e] = pairs.where(F.col("e") == x.e), pairs.totals[f"e{x.e}"]
         self._sizes = None
 
     def tighten(self, edge: PatternEdge) -> None:
         """A smaller upper bound of a processed edge: a filter on the stored distances."""
-        self.tables[edge.e] = self.tables[edge.e].where(F.col("d") <= edge.upper)
+        table = self.store.save(self.tables[edge.e].where(F.col("d") <= edge.upper), f"tight-{edge.e}")
+        self.tables[edge.e], self.counts[edge.e] = table, table.rows
         self.edges[edge.e], self._sizes = edge, None
         self.settle(edge)
 
@@ -82,7 +89,7 @@ class PairIndex:
         """Takes the processed edges of a component back; its levels are label classes again."""
         gone = [x for x in self.edges.values() if x.qi in group]
         for x in gone:
-            del self.edges[x.e], self.tables[x.e]
+            del self.edges[x.e], self.tables[x.e], self.counts[x.e]
         self._sizes = None
         return gone
 
@@ -90,10 +97,13 @@ class PairIndex:
         return Pattern(self.labels, tuple(self.edges.values())).components()
 
     def pairs(self, edges: tuple[PatternEdge, ...] | None = None) -> DataFrame:
-        """(e, vi, vj, d) of processed edges."""
-        out = None
-        for x in edges or tuple(self.edges.values()):
+        """(e, vi, vj, d) of processed edges; ``rows`` is their number."""
+        out, edges = None, edges or tuple(self.edges.values())
+        for x in edges:
             out = self.tables[x.e] if out is None else out.unionByName(self.tables[x.e])
+        if out is not None:
+            out = out.select("e", "vi", "vj", "d")
+            out.rows = sum(self.counts[x.e] for x in edges)
         return out
 
     def partners(self, e: int, q: int) -> DataFrame:
@@ -118,7 +128,9 @@ class PairIndex:
                 rows = ends(self.pairs(), tuple(self.edges.values())).groupBy("q").agg(F.countDistinct("v").alias("n")).collect()
                 found = {r["q"]: r["n"] for r in rows}
             for q, label in self.labels.items():
-                if q not in touched:
+                if q in self.given and q not in touched:
+                    found[q] = self.given[q].rows
+                elif q not in touched:
                     if label not in self._classes:
                         self._classes[label] = self.graph.candidates(label).count()
                     found[q] = self._classes[label]
@@ -127,8 +139,7 @@ class PairIndex:
 
     def size(self) -> dict[str, int]:
         """Candidates, pairs, and their total."""
-        pairs = self.pairs()
-        n = pairs.count() if pairs is not None else 0
+        n = sum(self.counts.values())
         v = sum(self.level_sizes().values())
         return {"vertices": v, "pairs": n, "total": v + n}
 

@@ -2,15 +2,21 @@
 
 from __future__ import annotations
 
+import threading
 import time
+import uuid
 from collections.abc import Callable
 from dataclasses import asdict, dataclass, field
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..functions.stats import calibrate
 from ..model import Action, Pattern
+from ..operators.distance import distances
+from ..operators.lower import explain, first_rows
 from ..sources.graphs import graph
+from ..store import Store
 from . import workloads as w
 from .index import PairIndex
 from .session import Session, WallClock
@@ -27,39 +33,120 @@ class Measure:
     unit: str
 
 
+class CutOff(Exception):
+    """Work that was stopped because its time was up."""
+
+
+def cut_after(spark: SparkSession, seconds: float | None, work: Callable):
+    """Runs work; when its time is up, the running Spark jobs are cancelled and CutOff is raised."""
+    if seconds is None:
+        return work()
+    group, late = f"cut-{uuid.uuid4().hex}", threading.Event()
+
+    def stop() -> None:
+        late.set()
+        spark.sparkContext.cancelJobGroup(group)
+
+    spark.sparkContext.setJobGroup(group, "work with a time limit", True)
+    timer = threading.Timer(seconds, stop)
+    timer.start()
+    try:
+        out = work()
+    except Exception as e:
+        if late.is_set():
+            raise CutOff from e
+        raise
+    finally:
+        timer.cancel()
+        spark.sparkContext.setLocalProperty("spark.jobGroup.id", None)
+    if late.is_set():
+        raise CutOff
+    return out
+
+
 @dataclass
 class Recorder:
     """Collects measures of runs: wait after Run, building time, sizes, changes, and runs cut off."""
 
+    spark: SparkSession | None = None
+    limit_s: float | None = None
     rows: list[Measure] = field(default_factory=list)
 
     def add(self, run: str, policy: str, template: str, graph_name: str, name: str, value: float, unit: str) -> None:
         self.rows.append(Measure(run, policy, template, graph_name, name, float(value), unit))
 
-    def timed(self, run: str, policy: str, template: str, graph_name: str, name: str, work: Callable, timeout_s: float | None = None):
-        """Runs work and records its seconds; a run beyond the limit is recorded as not finished."""
+    def timed(self, run: str, policy: str, template: str, graph_name: str, name: str, work: Callable, extra: Callable[[], float] = lambda: 0.0):
+        """Runs work within the limit and records its seconds; one that is cut off is recorded as not finished."""
         start = time.perf_counter()
-        out = work()
-        spent = time.perf_counter() - start
-        late = timeout_s is not None and spent > timeout_s
-        self.add(run, policy, template, graph_name, "dnf" if late else name, spent, "sec")
+        try:
+            out = cut_after(self.spark, self.limit_s, work) if self.spark else work()
+        except CutOff:
+            self.add(run, policy, template, graph_name, "dnf", time.perf_counter() - start, "sec")
+            return None
+        self.add(run, policy, template, graph_name, name, time.perf_counter() - start + extra(), "sec")
         return out
 
     def session(self, run: str, spark: SparkSession, sf_dir: str, graph_name: str, name: str, policy: str, pattern: Pattern | None = None, **how) -> Session:
-        """Draws and runs a template: wait, building time and sizes."""
+        """Draws and runs a template on a wall clock: the wait after Run, building time and sizes.
+
+        The wait is what is undone of the work begun while drawing, the work done after Run,
+        and the count of all matches.
+        """
         pattern = pattern or w.template(name, graph_name)
         s = w.session(spark, sf_dir, graph_name, policy, **how)
         s.clock = WallClock(s.params)
         self.timed(run, policy, name, graph_name, "draw_time", lambda: s.draw(pattern))
-        rows = self.timed(run, policy, name, graph_name, "run_wait", lambda: s.run().count())
-        self.add(run, policy, name, graph_name, "result_size", rows, "rows")
-        self.add(run, policy, name, graph_name, "size_at_run", s.size_at_run, "entries")
-        self.add(run, policy, name, graph_name, "size_peak", s.index.counters["peak"], "entries")
-        self.add(run, policy, name, graph_name, "size_final", s.index.size()["total"], "entries")
+        rows = self.timed(run, policy, name, graph_name, "run_wait", lambda: s.run().count(), lambda: s.waited)
+        if rows is not None:
+            self.add(run, policy, name, graph_name, "result_size", rows, "rows")
+            self.add(run, policy, name, graph_name, "pairs_at_run", s.pairs_at_run, "pairs")
+            self.add(run, policy, name, graph_name, "pairs_peak", s.index.counters["peak"], "pairs")
+            self.add(run, policy, name, graph_name, "size_final", s.index.size()["total"], "entries")
         self.add(run, policy, name, graph_name, "populated", s.index.counters["populated"], "pairs")
         self.add(run, policy, name, graph_name, "parked", sum(k == "park" for k, _, _ in s.trace), "edges")
         return s
 
+    def lower_check(self, run: str, spark: SparkSession, sf_dir: str, graph_name: str, name: str, pattern: Pattern, n: int = 10) -> None:
+        """Mean seconds to find the paths of an opened match, over the first n matches, one by one as a user opens them."""
+        store, g = Store(spark), graph(spark, sf_dir, graph_name)
+        page = store.save(first_rows(w.match(spark, sf_dir, graph_name, pattern), n), "page")
+        start = time.perf_counter()
+        for i in range(page.rows):
+            explain(page.where(F.col("match_id") == i), pattern, g).collect()
+        self.add(run, "jit", name, graph_name, "lower_check", (time.perf_counter() - start) / max(1, page.rows), "sec")
+        self.timed(run, "jit", name, graph_name, "lower_check_page", lambda: explain(page, pattern, g).collect())
+
+    def changes(self, run: str, spark: SparkSession, sf_dir: str, graph_name: str, name: str, pattern: Pattern, policy: str = "park_idle") -> None:
+        """Seconds of a deletion, and of tightening and loosening single bounds, each on a drawing of its own."""
+        def fresh() -> Session:
+            return w.session(spark, sf_dir, graph_name, policy).draw(pattern)
+
+        wanted = [("delete_e1", Action("delete", e=1))]
+        for x in pattern.edges:
+            if x.e >= 3:
+                wanted += [(f"tighten_e{x.e}", Action("bounds", e=x.e, upper=max(1, x.upper - 1))), (f"loosen_e{x.e}", Action("bounds", e=x.e, upper=x.upper + 1))]
+        for key, action in wanted:
+            s = fresh()
+            self.timed(run, policy, name, graph_name, key, lambda s=s, a=action: s.apply(a))
+
+    def vertex_step(self, run: str, spark: SparkSession, sf_dir: str, graph_name: str, label: str, n: int = 5) -> None:
+        """Mean seconds to take up a new pattern vertex."""
+        s = w.session(spark, sf_dir, graph_name)
+        start = time.perf_counter()
+        for q in range(1, n + 1):
+            s.apply(Action("vertex", q=q, label=label))
+        self.add(run, "eager", "vertex", graph_name, "vertex_step", (time.perf_counter() - start) / n, "sec")
+
+    def preprocessing(self, run: str, spark: SparkSession, sf_dir: str, graph_name: str, queries: int = 1_000_000) -> None:
+        """Seconds to label a graph, the labels' number, and the calibrated mean time of a distance query."""
+        labels = self.timed(run, "labels", "-", graph_name, "labelling", lambda: w.hub_labels(spark, sf_dir, graph_name))
+        if labels is None:
+            return
+        self.add(run, "labels", "-", graph_name, "label_entries", labels.rows, "rows")
+        _, found = calibrate(graph(spark, sf_dir, graph_name), lambda pairs: distances(pairs, labels), queries)
+        for key, unit in (("t_avg", "sec"), ("pairs_per_second", "pairs/s")):
+            self.add(run, "labels", "-", graph_name, key, found[key], unit)
+
     def to_df(self, spark: SparkSession) -> DataFrame:
         schema = "run string, policy string, template string, graph string, name string, value double, unit string"
         return spark.createDataFrame([tuple(asdict(r).values()) for r in self.rows], schema)
@@ -87,11 +174,11 @@ def result_sizes(spark: SparkSession, sf_dir: str, graphs: tuple, templates: tup
     return out
 
 
-def level_pair_counts(spark: SparkSession, sf_dir: str, graph_name: str, pattern: Pattern) -> DataFrame:
+def level_pair_counts(spark: SparkSession, sf_dir: str, graph_name: str, pattern: Pattern, provider=None) -> DataFrame:
     """(e, upper, pairs) of every edge between whole label classes."""
     out = None
     for x in pattern.edges:
-        pairs = w.lazy_pairs(graph(spark, sf_dir, graph_name), Pattern(pattern.labels, (x,)))[x.e]
+        pairs = w.lazy_pairs(graph(spark, sf_dir, graph_name), Pattern(pattern.labels, (x,)), provider)[x.e]
         row = pairs.agg(F.count(F.lit(1)).alias("pairs")).select(F.lit(x.e).alias("e"), F.lit(x.upper).alias("upper"), "pairs")
         out = row if out is None else out.unionByName(row)
     return out
@@ -100,8 +187,9 @@ def level_pair_counts(spark: SparkSession, sf_dir: str, graph_name: str, pattern
 def strategy_counts(spark: SparkSession, sf_dir: str, graph_name: str, pattern: Pattern) -> DataFrame:
     """(strategies, e, pairs): three strategies and the distance test alone find the same pairs."""
     out = None
+    provider = w.distance_index(spark, sf_dir, graph_name, max(x.upper for x in pattern.edges))
     for s in (1, 3):
-        for e, pairs in w.lazy_pairs(graph(spark, sf_dir, graph_name), pattern, strategies=s).items():
+        for e, pairs in w.lazy_pairs(graph(spark, sf_dir, graph_name), pattern, provider, s).items():
             row = pairs.agg(F.count(F.lit(1)).alias("pairs")).select(F.lit(s).alias("strategies"), F.lit(e).alias("e"), "pairs")
             out = row if out is None else out.unionByName(row)
     return out
@@ -123,19 +211,28 @@ def component_table(spark: SparkSession) -> DataFrame:
 
 
 def change_counters(s: Session) -> DataFrame:
-    """(change, populated, rounds) as a drawing is tightened, loosened and cut."""
+    """(change, populated, kept): pairs tested anew, and pairs left, as a drawing is tightened, loosened and cut.
+
+    What a change parks is worked off before the pairs are counted.
+    """
     rows = []
     for name, action in (("tighten", Action("bounds", e=3, upper=2)), ("loosen", Action("bounds", e=3, upper=3)), ("delete", Action("delete", e=3))):
-        before = dict(s.index.counters)
+        before = s.index.counters["populated"]
         s.apply(action)
-        rows.append((name, s.index.counters["populated"] - before["populated"], s.index.counters["rounds"] - before["rounds"]))
-    return s.graph.spark.createDataFrame(rows, "change string, populated int, rounds int")
+        s.work_off()
+        rows.append((name, s.index.counters["populated"] - before, sum(s.index.counts.values())))
+    return s.graph.spark.createDataFrame(rows, "change string, populated long, kept long")
 
 
 def replay_policies(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """(policy, before_run, after_run, size_at_run, size_peak) of the late-narrowing drawing order."""
+    """(policy, parked, tested_before, tested_after) of the drawing order that narrows late.
+
+    parked: far edges put off; tested: their candidate pairs when they were taken up, before
+    and after Run.
+    """
     rows = []
-    for policy in ("eager", "park_run", "park_idle", "all_at_run"):
+    for policy in ("eager", "park_run", "park_idle"):
         s = w.drawn(spark, sf_dir, "copurchase", w.template("T1").ordered((3, 2, 1)), policy)
-        rows.append((policy, len(s.before_run), sum(k == "drain" for k, _, _ in s.trace), s.size_at_run, s.index.counters["peak"]))
-    return spark.createDataFrame(rows, "policy string, before_run int, after_run int, size_at_run long, size_peak long")
+        tested = lambda kind: round(sum(t for k, _, t in s.trace if k == kind) / s.params.t_avg)
+        rows.append((policy, sum(k == "park" for k, _, _ in s.trace), tested("process"), tested("drain")))
+    return spark.createDataFrame(rows, "policy string, parked long, tested_before long, tested_after long")

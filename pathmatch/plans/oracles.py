@@ -29,6 +29,9 @@ _BEFORE = {
     "sites": "hrefs AS (SELECT page_id, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS name FROM pages), hosts AS (SELECT name, (row_number() OVER (ORDER BY name) - 1) * 8 + 1 AS v FROM (SELECT DISTINCT regexp_extract(url, '://([^/?#]*)', 1) AS name FROM pages)), links AS (SELECT name, (row_number() OVER (ORDER BY name) - 1) * 8 + 2 AS v FROM (SELECT DISTINCT name FROM hrefs)), ",
     "docsim": "doclines AS (SELECT DISTINCT doc_id, name FROM (SELECT doc_id, trim(unnest(string_split(text, chr(10))), ' ') AS name FROM documents) WHERE length(name) >= 40), shared AS (SELECT name, (row_number() OVER (ORDER BY name) - 1) * 8 + 1 AS v FROM (SELECT name FROM doclines GROUP BY name HAVING count(*) >= 2)), ",
 }
+_LABELS["trade_full"], _LABELS["coorder_dense"] = _LABELS["trade"], _LABELS["coorder"]
+_EDGES["trade_full"] = _EDGES["trade"].replace(" AND l_linenumber <= 2", "").replace(" AND l_linenumber = 1", "")
+_EDGES["coorder_dense"] = _EDGES["coorder"].replace(" WHERE l_returnflag = 'R'", "")
 _LABELS["sites"] = "SELECT page_id * 8 AS v, 'page' AS label FROM pages UNION ALL SELECT v, 'host' FROM hosts UNION ALL SELECT v, 'link' FROM links"
 _LABELS["docsim"] = "SELECT doc_id * 8 AS v, lang AS label FROM documents UNION ALL SELECT v, 'line' FROM shared UNION ALL SELECT item_id * 8 + 2, 'bench' FROM benchmark"
 

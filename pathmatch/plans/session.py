@@ -3,13 +3,13 @@
 from __future__ import annotations
 
 import time
+from collections.abc import Callable
 from dataclasses import dataclass, field, replace
 
 from pyspark.sql import DataFrame
 
-from ..functions.stats import log2_steps  # noqa: F401  (the scan model that ModelClock follows)
 from ..model import Action, CostParams, Pattern, PatternEdge, drawing
-from ..operators.enumerate import join_order, matches
+from ..operators.enumerate import join_order, matches, order_by_pairs
 from ..operators.distance import DistanceProvider
 from ..sources.graphs import DataGraph
 from ..store import Store
@@ -23,24 +23,49 @@ class ModelClock:
     """Charges far edges with their estimate and near ones with modelled scan steps: repeatable traces."""
 
     params: CostParams
-    now: float = 0.0
 
     def charge(self, index: PairIndex, edge: PatternEdge, estimate: float, work) -> float:
-        sizes = index.level_sizes()
-        cost = estimate if edge.upper >= 3 else (sizes[edge.qi] + sizes[edge.qj]) * self.params.t_scan
+        cost = estimate
+        if edge.upper <= 2:
+            sizes = index.level_sizes()
+            cost = (sizes[edge.qi] + sizes[edge.qj]) * self.params.t_scan
         work()
-        self.now += cost
         return cost
 
+    def idle(self, step: float) -> float:
+        return self.params.t_lat
+
+    def wait(self) -> float:
+        return 0.0
+
 
 @dataclass
 class WallClock:
+    """Real work on the time line of a user who draws: a step lasts as long as it is said to.
+
+    Work begins when its step is drawn or when earlier work ends, whatever is later; what is
+    still undone when Run is pressed is waited for.
+    """
+
     params: CostParams
+    drawn: float = 0.0
+    free: float = 0.0
 
     def charge(self, index: PairIndex, edge: PatternEdge, estimate: float, work) -> float:
         start = time.perf_counter()
         work()
-        return time.perf_counter() - start
+        spent = time.perf_counter() - start
+        self.free = max(self.free, self.drawn) + spent
+        return spent
+
+    def idle(self, step: float) -> float:
+        """A step of so many seconds passes; what is left of the next one after the work that is due."""
+        self.drawn += step
+        return self.drawn + self.params.t_lat - max(self.free, self.drawn)
+
+    def wait(self) -> float:
+        """Seconds from Run until the work that was begun while drawing is done."""
+        return max(0.0, self.free - self.drawn)
 
 
 @dataclass
@@ -58,24 +83,28 @@ class Session:
     provider: DistanceProvider | None = None
     strategies: int = 3
     prunes: bool = True
+    scan: str = "out"
     clock: object | None = None
+    #: Says whether a fresh action has come in; idle work then stops before the next edge.
+    pending: Callable[[], bool] = lambda: False
     pattern: Pattern = field(default_factory=Pattern)
     parked: list[int] = field(default_factory=list)
     trace: list[tuple] = field(default_factory=list)
     before_run: list[int] = field(default_factory=list)
-    size_at_run: int | None = None
+    pairs_at_run: int | None = None
+    waited: float = 0.0
     done: bool = False
 
     def __post_init__(self) -> None:
         if self.policy not in POLICIES:
             raise ValueError(f"policy is one of {POLICIES}")
-        self.index = PairIndex(self.graph, self.store, self.provider, self.strategies, prunes=self.prunes)
+        self.index = PairIndex(self.graph, self.store, self.provider, self.strategies, self.scan, self.prunes)
         self.clock = self.clock or ModelClock(self.params)
 
     # what a user does
 
     def apply(self, action: Action) -> DataFrame | None:
-        idle = self.params.t_lat
+        idle = self.clock.idle(self.params.t_lat if action.kind == "vertex" else self.params.t_e)
         if action.kind == "vertex":
             self.pattern = Pattern({**self.pattern.labels, action.q: action.label}, self.pattern.edges)
             self.index.add_vertex(action.q, action.label)
@@ -129,15 +158,21 @@ class Session:
         """Processes what is parked, cheapest first, and returns the upper-bound matches."""
         self.pattern.check()
         self.before_run = [e for kind, e, _ in self.trace if kind == "process"]
-        self.size_at_run = self.index.size()["total"]
-        while self.parked:
-            self._process(self._cheapest(), "drain")
+        self.pairs_at_run = sum(self.index.counts.values())
+        self.waited = self.clock.wait()
+        self.work_off()
         self.done = True
         return self.matches()
 
-    def matches(self, limit: int | None = None) -> DataFrame:
-        order = join_order(self.pattern, self.index.level_sizes())
-        return matches(self.pattern, self.index.tables, order, self.index.level, limit=limit)
+    def work_off(self) -> None:
+        """Processes all parked edges, cheapest first."""
+        while self.parked:
+            self._process(self._cheapest(), "drain")
+
+    def matches(self, limit: int | None = None, by_levels: bool = False) -> DataFrame:
+        """All upper-bound matches; by_levels: vertices by increasing number of candidates instead of pairs."""
+        order = join_order(self.pattern, self.index.level_sizes()) if by_levels else order_by_pairs(self.pattern, self.index.counts)
+        return matches(self.pattern, self.index.tables, order, self.index.level, limit=limit, counts=self.index.counts)
 
     # when its work is done
 
@@ -158,7 +193,8 @@ class Session:
         return self._process(edge.e, "process")
 
     def _process(self, e: int, kind: str) -> float:
-        edge, cost = self.pattern.edge(e), self.estimate(e)
+        edge = self.pattern.edge(e)
+        cost = self.estimate(e) if edge.upper >= 3 else 0.0
         if e in self.parked:
             self.parked.remove(e)
         spent = self.clock.charge(self.index, edge, cost, lambda: self.index.process_edge(edge))
@@ -170,10 +206,10 @@ class Session:
         return min(self.parked, key=lambda e: (self.estimate(e), drawn.index(e)))
 
     def _probe(self, idle: float) -> None:
-        """Takes up parked edges while the cheapest one fits the idle time that is left."""
-        while self.parked and idle > 0:
+        """Takes up parked edges while the cheapest one fits the idle time that is left and no action comes in."""
+        while self.parked and idle > 0 and not self.pending():
             e = self._cheapest()
-            if self.estimate(e) > idle:
+            if self.pattern.edge(e).upper >= 3 and self.estimate(e) > idle:
                 break
             idle -= self._process(e, "process")
 

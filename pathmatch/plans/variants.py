@@ -9,7 +9,6 @@ from pyspark.sql import functions as F
 
 from ..model import Pattern
 from ..operators.enumerate import join_order, matches
-from ..operators.populate import two_hop_pairs
 from ..sources.graphs import DataGraph, graph
 from ..sources.tables import table
 from ..store import Store
@@ -28,8 +27,8 @@ def component_ids(g: DataGraph, store: Store) -> DataFrame:
         near = g.adj.join(now.withColumnRenamed("v", "dst"), "dst").groupBy(F.col("src").alias("v")).agg(F.min("c").alias("m"))
         step = now.join(near, "v", "left").select("v", F.least("c", F.coalesce("m", "c")).alias("c"), F.col("c").alias("old"))
         jump = step.join(step.select(F.col("v").alias("c"), F.col("c").alias("up")), "c").select("v", F.least("c", "up").alias("c"), "old")
-        nxt = store.save(jump, "comp")
-        moved = nxt.where("c <> old").limit(1).count()
+        nxt = store.save(jump, "comp", totals={"moved": F.count(F.when(F.col("c") != F.col("old"), 1))})
+        moved = nxt.totals["moved"]
         store.drop(now)
         now = nxt.select("v", "c")
         now.stored_at = nxt.stored_at
@@ -37,20 +36,24 @@ def component_ids(g: DataGraph, store: Store) -> DataFrame:
             return now
 
 
-def p_hom(g: DataGraph, pattern: Pattern, sim: DataFrame | None = None, least: float = 1.0, injective: bool = False) -> DataFrame:
+def p_hom(g: DataGraph, pattern: Pattern, sim: DataFrame | None = None, least: float = 1.0, injective: bool = False, directed: bool = False) -> DataFrame:
     """Edges as non-empty paths of any length, vertices by similarity (q, v, score) >= least or equal label.
 
-    Undirected, so two vertices are joined by a path if they are in one component, and a
-    vertex reaches itself if it has a neighbour.
+    Undirected, two vertices are joined by a path if they are in one component, and a vertex
+    reaches itself if it has a neighbour.  directed follows the edges of a directed graph.
     """
     store = Store(g.spark)
-    live = component_ids(g, store).join(g.adj.select(F.col("src").alias("v")).distinct(), "v", "left_semi")
 
     def level(q: int) -> DataFrame:
-        own = sim.where((F.col("q") == q) & (F.col("score") >= least)).select("v") if sim is not None else g.candidates(pattern.labels[q])
-        return own.join(live, "v")
-
-    pairs = {x.e: level(x.qi).select(F.col("v").alias("vi"), "c").join(level(x.qj).select(F.col("v").alias("vj"), "c"), "c").select("vi", "vj") for x in pattern.edges}
+        return sim.where((F.col("q") == q) & (F.col("score") >= least)).select("v") if sim is not None else g.candidates(pattern.labels[q])
+
+    if directed:
+        if not g.directed:
+            raise ValueError(f"{g.name} is undirected")
+        pairs = {x.e: reach(g, level(x.qi), level(x.qj), store) for x in pattern.edges}
+    else:
+        live = component_ids(g, store).join(g.adj.select(F.col("src").alias("v")).distinct(), "v", "left_semi")
+        pairs = {x.e: level(x.qi).join(live, "v").select(F.col("v").alias("vi"), "c").join(level(x.qj).join(live, "v").select(F.col("v").alias("vj"), "c"), "c").select("vi", "vj") for x in pattern.edges}
     rows = matches(pattern, pairs, join_order(pattern, {}), injective=False)
     if injective:
         for a in pattern.labels:
@@ -60,35 +63,39 @@ def p_hom(g: DataGraph, pattern: Pattern, sim: DataFrame | None = None, least: f
     return rows
 
 
-def directed_reach(g: DataGraph, label_i: str, label_j: str) -> DataFrame:
-    """(vi, vj): a non-empty directed path from one label class to another, by frontiers until none grows.
-
-    Edges lead from the smaller to the larger id.
-    """
-    store = Store(g.spark)
-    adj = g.adj.where("src < dst")
-    front = store.save(g.candidates(label_i).join(adj, F.col("v") == F.col("src")).select(F.col("src").alias("vi"), F.col("dst").alias("vj")).distinct(), "front")
+def reach(g: DataGraph, left: DataFrame, right: DataFrame, store: Store) -> DataFrame:
+    """(vi, vj): a non-empty path from left to right along directed edges, by frontiers until none grows."""
+    start = left.select(F.col("v").alias("vi"), F.col("v").alias("src"))
+    front = store.save(start.join(g.adj, "src").select("vi", F.col("dst").alias("vj")).distinct(), "front")
     seen = front
-    while front.limit(1).count():
-        grown = front.join(adj, F.col("vj") == F.col("src")).select("vi", F.col("dst").alias("vj")).distinct()
+    while front.rows:
+        grown = front.select("vi", F.col("vj").alias("src")).join(g.adj, "src").select("vi", F.col("dst").alias("vj")).distinct()
         front = store.save(grown.join(seen, ["vi", "vj"], "left_anti"), "front")
         seen = seen.unionByName(front)
-    return seen.join(g.candidates(label_j).select(F.col("v").alias("vj")), "vj", "left_semi").select("vi", "vj").distinct()
+    return seen.join(right.select(F.col("v").alias("vj")), "vj", "left_semi").select("vi", "vj").distinct()
+
+
+def directed_reach(g: DataGraph, label_i: str, label_j: str) -> DataFrame:
+    """(vi, vj): a non-empty path from one label class to another; edges lead from the smaller to the larger id."""
+    up = replace(g, adj=g.adj.where("src < dst"), directed=True)
+    return reach(up, g.candidates(label_i), g.candidates(label_j), Store(g.spark))
 
 
-def bounded_similar(spark: SparkSession, sf_dir: str, seeds: tuple[int, int] = (0, 1), least: float = 0.15, upper: int = 2) -> DataFrame:
-    """Bounded matches whose candidates are the vectors near two seed vectors, instead of a label class."""
-    g = graph(spark, sf_dir, "vecnn")
+def similarity(spark: SparkSession, sf_dir: str, seeds: dict[int, int]) -> DataFrame:
+    """(q, v, score): cosines of all vectors with the seed vector of each pattern vertex."""
     rows = table(spark, sf_dir, "embeddings").select("vec_id", F.col("embedding").cast("array<double>").alias("x"))
     dot = lambda a, b: F.aggregate(F.zip_with(a, b, lambda p, q: p * q), F.lit(0.0), lambda s, p: s + p)
+    given = rows.where(F.col("vec_id").isin(*seeds.values())).collect()  # a vector for each pattern vertex
+    by_id = {r["vec_id"]: r["x"] for r in given}
+    seed = F.array(*[F.struct(F.lit(q).alias("q"), F.array(*[F.lit(float(t)) for t in by_id[i]]).alias("y")) for q, i in seeds.items()])
+    dealt = rows.select(F.col("vec_id").alias("v"), "x", F.explode(seed).alias("seed")).select("v", "x", "seed.q", "seed.y")
+    return dealt.select("q", "v", (dot("x", "y") / (F.sqrt(dot("x", "x")) * F.sqrt(dot("y", "y")))).alias("score"))
 
-    def level(seed: int) -> DataFrame:
-        one = F.broadcast(rows.where(F.col("vec_id") == seed).select(F.col("x").alias("y")))
-        near = rows.crossJoin(one).where(dot("x", "y") / (F.sqrt(dot("x", "x")) * F.sqrt(dot("y", "y"))) >= least)
-        return near.select(F.col("vec_id").alias("v"))
 
-    found = two_hop_pairs(level(seeds[0]), level(seeds[1]), replace(g), "out").where(F.col("d") <= upper)
-    return found.select(F.col("vi").alias("q1"), F.col("vj").alias("q2"))
+def bounded_similar(spark: SparkSession, sf_dir: str, pattern: Pattern, seeds: dict[int, int], least: float = 0.15) -> DataFrame:
+    """Bounded matches whose candidates are the vectors near a seed vector of each pattern vertex."""
+    sim = similarity(spark, sf_dir, seeds).where(F.col("score") >= least)
+    return match(spark, sf_dir, "vecnn", pattern, candidates={q: sim.where(F.col("q") == q).select("v") for q in pattern.labels})
 
 
 def label_neighbourhoods(g: DataGraph, k: int) -> DataFrame:

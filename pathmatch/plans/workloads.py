@@ -7,14 +7,14 @@ from collections.abc import Iterable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..model import CostParams, Pattern
-from ..operators.distance import DistanceProvider
-from ..operators.enumerate import join_order, matches
+from ..model import CostParams, Pattern, PatternEdge
+from ..operators.distance import DistanceProvider, HubLabels, HubsAndMiddle, MeetInMiddle, build_hub_labels
+from ..operators.enumerate import join_order, matches, order_by_pairs
 from ..operators.lower import lower_filter
 from ..operators.populate import populate
-from ..operators.prune import fixpoint
 from ..sources.graphs import DataGraph, graph
 from ..store import Store
+from .index import PairIndex
 from .session import Session
 
 #: Edges in drawing order, and default upper bounds on the two unweighted-label graphs.
@@ -43,6 +43,15 @@ FOUR_WAY = {
     "coorder": {"T1": {1: 5, 2: 5}, "T2": {1: 5, 2: 5}, "T3": {1: 5, 2: 5, 3: 1}, "T4": {1: 5, 2: 5}, "T5": {1: 5, 2: 5, 3: 1}, "T6": {1: 5, 2: 5, 5: 1, 6: 2}},
     "copurchase": {"T1": {1: 5, 2: 5}, "T2": {1: 5, 2: 5}, "T3": {1: 5, 2: 5, 3: 1}, "T4": {1: 5, 2: 5}, "T5": {1: 5, 2: 5, 3: 3}, "T6": {1: 5, 2: 5, 5: 1, 6: 2}},
 }
+#: Labels on trade whose widened edge joins suppliers and parts, with the other bounds.
+TRADE_WIDE = {
+    "T1": (("supplier", "part", "order"), (5, 1, 2)),
+    "T2": (("supplier", "part", "order", "customer"), (5, 1, 1, 3)),
+    "T3": (("supplier", "part", "nation", "part"), (5, 2, 1, 1)),
+    "T4": (("supplier", "part", "order", "customer", "nation"), (5, 1, 1, 1, 1)),
+    "T5": (("supplier", "part", "nation", "part", "customer"), (4, 1, 1, 2)),
+    "T6": (("supplier", "part", "nation", "part", "order"), (5, 2, 2, 1, 1, 2)),
+}
 #: Upper-bound sweep: (graph, template) -> (fixed bounds, swept edges).
 SWEEP = {("copurchase", "T2"): ({}, (1, 2)), ("copurchase", "T6"): ({5: 2, 6: 2}, (1, 2)), ("coorder", "T5"): ({3: 1, 4: 2}, (2,)), ("coorder", "T6"): ({4: 2, 5: 2, 6: 1}, (1, 3))}
 UPPERS = (1, 3, 5, 10)
@@ -62,6 +71,14 @@ def template(name: str, graph_name: str = "copurchase", uppers: dict[int, int] |
     return Pattern.of(labels, [(*e, u) for e, u in zip(edges, bounds, strict=True)])
 
 
+def four_way(name: str, graph_name: str) -> Pattern:
+    """A template with the wide bounds of the four-way comparison."""
+    if graph_name != "trade":
+        return template(name, graph_name, FOUR_WAY[graph_name][name])
+    labels, bounds = TRADE_WIDE[name]
+    return Pattern.of(labels, [(*e, u) for e, u in zip(SHAPES[name][0], bounds, strict=True)])
+
+
 _sizes: dict[tuple, dict[str, int]] = {}
 
 
@@ -77,29 +94,91 @@ def lazy_pairs(g: DataGraph, pattern: Pattern, provider: DistanceProvider | None
     return {x.e: populate(g.candidates(pattern.labels[x.qi]), g.candidates(pattern.labels[x.qj]), x.upper, g, provider, strategies, scan) for x in pattern.edges}
 
 
-def match(spark: SparkSession, sf_dir: str, graph_name: str, pattern: Pattern, injective: bool = True, lower: str = "none", limit: int | None = None, strategies: int = 3) -> DataFrame:
-    """All matches in one plan: pair tables, then joins from the smallest label class on.
+#: Longest searches of the distance index that the engine builds (bounds beyond it get an index
+#: without a limit), and hubs x vertices up to which it searches another batch of hubs.
+INDEX_DEPTH, INDEX_BUDGET = 5, 1_500_000
+_indexes: dict[tuple, DataFrame] = {}
+
+
+def hub_labels(spark: SparkSession, sf_dir: str, graph_name: str, max_depth: int | None = None, budget: int | None = None) -> DataFrame:
+    """The hub labels of a graph, built and written once for a Spark application and a folder."""
+    key = (spark.sparkContext.applicationId, sf_dir, graph_name, max_depth, budget)
+    if key not in _indexes:
+        _indexes[key] = build_hub_labels(graph(spark, sf_dir, graph_name), Store(spark), max_depth, budget=budget)
+    return _indexes[key]
+
+
+def distance_index(spark: SparkSession, sf_dir: str, graph_name: str, upper: int = INDEX_DEPTH) -> DistanceProvider:
+    """The distance provider of sessions and baselines, exact for distances up to `upper`.
+
+    Hub labels of all vertices where they can be had within INDEX_BUDGET; else labels of the
+    highest-degree hubs, and a search around them.
+    """
+    labels = hub_labels(spark, sf_dir, graph_name, INDEX_DEPTH if upper <= INDEX_DEPTH else None, INDEX_BUDGET)
+    return HubLabels(labels) if labels.hubs is None else HubsAndMiddle(graph(spark, sf_dir, graph_name), labels, labels.hubs)
+
+
+def _provider(spark: SparkSession, sf_dir: str, graph_name: str, pattern: Pattern, strategies: int) -> DistanceProvider | None:
+    """The distance index if any edge will ask for it."""
+    most = max((x.upper for x in pattern.edges), default=0)
+    return distance_index(spark, sf_dir, graph_name, most) if most >= 3 or strategies == 1 else None
+
+
+def build_index(g: DataGraph, pattern: Pattern, sizes: dict[str, int], provider: DistanceProvider | None = None, strategies: int = 3, candidates: dict[int, DataFrame] | None = None, most: int | None = 1) -> PairIndex:
+    """The pair index of a whole pattern: near edges first, from small label classes on, wide ones
+    between what is left, then `most` prune jobs (None: to the fixpoint)."""
+    index = PairIndex(g, Store(g.spark), provider, strategies)
+    for q, label in pattern.labels.items():
+        index.add_vertex(q, label, (candidates or {}).get(q))
+    left = list(pattern.edges)
+    while left:
+        known = {q for e in index.edges.values() for q in (e.qi, e.qj)}
+
+        def cost(x: PatternEdge) -> tuple:
+            met = (x.qi in known) + (x.qj in known)
+            return x.upper if x.upper >= 3 else 0, -met, min(sizes.get(pattern.labels[q], 0) for q in (x.qi, x.qj)), x.e
+
+        edge = min(left, key=cost)
+        left.remove(edge)
+        index.process_edge(edge, settle=False)
+    if pattern.edges:
+        index.settle(pattern.edges[0], most)
+    return index
+
+
+def match(spark: SparkSession, sf_dir: str, graph_name: str, pattern: Pattern, injective: bool = True, lower: str = "none", limit: int | None = None, strategies: int = 3, candidates: dict[int, DataFrame] | None = None, provider: DistanceProvider | None = None) -> DataFrame:
+    """All matches, from a pruned pair index by joins that start at the edge with fewest pairs.
 
     lower: none leaves lower bounds to whoever opens a match, all filters by them.
+    candidates: {pattern vertex: (v)} in place of label classes, for instance by similarity.
     """
     pattern.check()
     g = graph(spark, sf_dir, graph_name)
-    sizes = label_sizes(g, sf_dir)
-    order = join_order(pattern, {q: sizes.get(label, 0) for q, label in pattern.labels.items()})
-    rows = matches(pattern, lazy_pairs(g, pattern, strategies=strategies), order, lambda q: g.candidates(pattern.labels[q]), injective)
+    provider = provider or (MeetInMiddle(g) if strategies == 3 else _provider(spark, sf_dir, graph_name, pattern, strategies))
+    index = build_index(g, pattern, label_sizes(g, sf_dir), provider, strategies, candidates)
+    rows = matches(pattern, index.tables, order_by_pairs(pattern, index.counts), index.level, injective, counts=index.counts)
+    if candidates and injective:
+        for a in pattern.labels:
+            for b in pattern.labels:
+                if a < b and pattern.labels[a] != pattern.labels[b]:
+                    rows = rows.where(F.col(f"q{a}") != F.col(f"q{b}"))
     if lower == "all":
         rows = lower_filter(rows, pattern, g)
     return rows.limit(limit) if limit else rows
 
 
+def lazy_match(spark: SparkSession, sf_dir: str, graph_name: str, pattern: Pattern) -> DataFrame:
+    """The same rows in one plan without an index: whole pair tables, joined from the smallest label class on."""
+    g = graph(spark, sf_dir, graph_name)
+    sizes = label_sizes(g, sf_dir)
+    order = join_order(pattern, {q: sizes.get(label, 0) for q, label in pattern.labels.items()})
+    return matches(pattern, lazy_pairs(g, pattern), order, lambda q: g.candidates(pattern.labels[q]))
+
+
 def pruned(spark: SparkSession, sf_dir: str, graph_name: str, pattern: Pattern) -> DataFrame:
-    """(e, vi, vj, d) of the fully pruned index, built at once; every drawing order ends with the same."""
-    g, store = graph(spark, sf_dir, graph_name), Store(spark)
-    rows = None
-    for e, pairs in lazy_pairs(g, pattern).items():
-        own = pairs.select(F.lit(e).alias("e"), "vi", "vj", "d")
-        rows = own if rows is None else rows.unionByName(own)
-    return fixpoint(store.save(rows, "pairs"), pattern.edges, store)[0]
+    """(e, vi, vj, d) of the fully pruned index; every drawing order ends with the same."""
+    g = graph(spark, sf_dir, graph_name)
+    return build_index(g, pattern, label_sizes(g, sf_dir), MeetInMiddle(g), most=None).pairs()
 
 
 def pruned_levels(pairs: DataFrame, pattern: Pattern) -> DataFrame:
@@ -112,32 +191,37 @@ def pruned_levels(pairs: DataFrame, pattern: Pattern) -> DataFrame:
 
 
 def session(spark: SparkSession, sf_dir: str, graph_name: str, policy: str = "eager", params: CostParams | None = None, **how) -> Session:
+    """A drawing session; provider None stands for meeting in the middle."""
     return Session(graph(spark, sf_dir, graph_name), Store(spark), policy, params or CostParams(), **how)
 
 
 def drawn(spark: SparkSession, sf_dir: str, graph_name: str, pattern: Pattern, policy: str = "eager", **how) -> Session:
-    """A session that has drawn the pattern and pressed Run."""
+    """A session on the distance index that has drawn the pattern and pressed Run."""
+    how.setdefault("provider", _provider(spark, sf_dir, graph_name, pattern, how.get("strategies", 3)))
     s = session(spark, sf_dir, graph_name, policy, **how).draw(pattern)
     s.run()
     return s
 
 
 def no_index(spark: SparkSession, sf_dir: str, graph_name: str, pattern: Pattern, provider: DistanceProvider | None = None) -> DataFrame:
-    """Baseline after Run without an index: partial matches grow vertex by vertex, each edge by distance tests."""
-    g = graph(spark, sf_dir, graph_name)
+    """Baseline after Run without a pair index: partial matches grow vertex by vertex, each edge by
+    tests on the distance index.  Every step's partial matches are written."""
+    g, store = graph(spark, sf_dir, graph_name), Store(spark)
     sizes = label_sizes(g, sf_dir)
+    provider = provider or distance_index(spark, sf_dir, graph_name, max(x.upper for x in pattern.edges))
     order = join_order(pattern, {q: sizes.get(label, 0) for q, label in pattern.labels.items()})
     rows = g.candidates(pattern.labels[order[0]]).select(F.col("v").alias(f"q{order[0]}"))
     for i, q in enumerate(order[1:], 1):
-        links = [x for x in pattern.edges if q in (x.qi, x.qj) and x.other(q) in order[:i]]
         right = g.candidates(pattern.labels[q])
-        for k, x in enumerate(links):
+        for k, x in enumerate(x for x in pattern.edges if q in (x.qi, x.qj) and x.other(q) in order[:i]):
             r = x.other(q)
             left = rows.select(F.col(f"q{r}").alias("v")).distinct()
             near = populate(left, right, x.upper, g, provider, strategies=1).select(F.col("vi").alias(f"q{r}"), F.col("vj").alias(f"q{q}"))
-            rows = rows.join(near, f"q{r}") if k == 0 else rows.join(near, [f"q{r}", f"q{q}"], "left_semi")
+            grown = rows.join(near, f"q{r}") if k == 0 else rows.join(near, [f"q{r}", f"q{q}"], "left_semi")
+            if k == 0:
+                for same in pattern.same_label(q):
+                    if same in order[:i]:
+                        grown = grown.where(F.col(f"q{same}") != F.col(f"q{q}"))
+            rows = store.save(grown, f"partial-{i}-{k}")
             right = rows.select(F.col(f"q{q}").alias("v")).distinct()
-        for r in pattern.same_label(q):
-            if r in order[:i]:
-                rows = rows.where(F.col(f"q{r}") != F.col(f"q{q}"))
     return rows.select([f"q{q}" for q in sorted(pattern.labels)])

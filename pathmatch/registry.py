@@ -13,7 +13,7 @@ from .model import Action, Pattern, drawing
 from .operators.distance import FrontierBFS, HubLabels, HubPlusFrontier, MeetInMiddle, distances
 from .operators.enumerate import as_sets, join_order, matches_by_search
 from .operators.lower import explain, find_paths, first_rows, lower_filter, region
-from .operators.populate import neighbour_pairs, two_hop_pairs
+from .operators.populate import far_pairs, neighbour_pairs, two_hop_pairs
 from .operators.relational import CASES, agg_approx_distinct
 from .plans import measures, variants
 from .plans import oracles as sql
@@ -51,14 +51,15 @@ def _pairs_sql(graph_name: str, left: str, right: str, upper: int) -> str:
 
 # graphs, labels, statistics
 
-for _g in ("copurchase", "coorder", "trade", "vecnn", "sites", "docsim", "dialogue", "sessions"):
+ALL_GRAPHS = ("copurchase", "coorder", "trade", "vecnn", "sites", "docsim", "dialogue", "sessions")
+for _g in (*ALL_GRAPHS, "trade_full", "coorder_dense"):
     add(_join("graph", _g, "edges"), lambda spark, d, g=_g: graph(spark, d, g).edges().select("src", "dst"), f"WITH {sql.graph_ctes(_g)} SELECT src, dst FROM adj WHERE src < dst")
     add(_join("labels", _g), lambda spark, d, g=_g: graph(spark, d, g).labels(), f"WITH {sql.graph_ctes(_g)} SELECT label, count(*) AS n FROM v GROUP BY label")
 
 
 def _catalog_sql() -> str:
     rows = []
-    for g in ("copurchase", "coorder", "trade", "dialogue", "sessions"):
+    for g in ALL_GRAPHS:
         rows.append(f"SELECT * FROM (WITH {sql.graph_ctes(g)} SELECT '{g}' AS graph, (SELECT count(*) FROM v) AS vertices, (SELECT count(*) FROM adj WHERE src < dst) AS edges, (SELECT count(DISTINCT label) FROM v) AS labels) t")
     return " UNION ALL ".join(rows)
 
@@ -75,28 +76,25 @@ add("te_from_events", lambda spark, d: stats.te_from_events(table(spark, d, "eve
 # distances
 
 
-def hub_labels(spark: SparkSession, sf_dir: str, graph_name: str = "copurchase", max_depth: int | None = None) -> DataFrame:
-    from .operators.distance import build_hub_labels
+hub_labels = w.hub_labels
 
-    key = (spark.sparkContext.applicationId, sf_dir, graph_name, max_depth)
-    if key not in _labels:
-        _labels[key] = build_hub_labels(graph(spark, sf_dir, graph_name), Store(spark), max_depth)
-    return _labels[key]
 
-
-_labels: dict[tuple, DataFrame] = {}
-_BY_4 = f"WITH {sql.graph_ctes('copurchase')}, {sql.pair_cte('p', sql.label_class('N0'), sql.label_class('N2'), 8)}"
+def distance_lookup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Distances, by the index, of all N0-N2 pairs that another method finds within three hops."""
+    g = graph(spark, sf_dir, "copurchase")
+    pairs = MeetInMiddle(g).within(g.candidates("N0"), g.candidates("N2"), 3).select("vi", "vj")
+    return distances(pairs, hub_labels(spark, sf_dir, "copurchase"))
 
 
-def _all_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
+def cover_check(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Distances from N0 to every vertex within 8 hops by the index; its twin searches breadth first."""
     g = graph(spark, sf_dir, "copurchase")
-    left, right = g.candidates("N0").select(F.col("v").alias("vi")), g.candidates("N2").select(F.col("v").alias("vj"))
-    return left.join(right, F.col("vi") != F.col("vj"))
+    return HubLabels(hub_labels(spark, sf_dir, "copurchase")).within(g.candidates("N0"), g.vertices.select("v"), 8)
 
 
-add("distance_sample", lambda spark, d: distances(_all_pairs(spark, d), hub_labels(spark, d)), f"{_BY_4} SELECT vi, vj, d FROM p")
-add("hub_label_cover_check", lambda spark, d: hub_labels(spark, d).select("v").distinct(), f"WITH {sql.graph_ctes('copurchase')} SELECT v FROM v")
-add("hub_label_exists", lambda spark, d: HubLabels(hub_labels(spark, d)).exists(graph(spark, d, "copurchase").candidates("N0"), graph(spark, d, "copurchase").candidates("N1"), 2), f"WITH {sql.graph_ctes('copurchase')}, {sql.pair_cte('p', sql.label_class('N0'), sql.label_class('N1'), 2)} SELECT DISTINCT vi AS v FROM p")
+add("distance_sample", distance_lookup, _pairs_sql("copurchase", "N0", "N2", 3))
+add("hub_label_cover_check", cover_check, f"WITH {sql.graph_ctes('copurchase')}, {sql.pair_cte('p', sql.label_class('N0'), 'SELECT v FROM v', 8)} SELECT vi, vj, d FROM p")
+add("hub_label_exists", lambda spark, d: HubLabels(hub_labels(spark, d, "copurchase")).exists(graph(spark, d, "copurchase").candidates("N0"), graph(spark, d, "copurchase").candidates("N1"), 2), f"WITH {sql.graph_ctes('copurchase')}, {sql.pair_cte('p', sql.label_class('N0'), sql.label_class('N1'), 2)} SELECT DISTINCT vi AS v FROM p")
 
 
 def _provider(spark: SparkSession, sf_dir: str, kind: str, graph_name: str = "copurchase"):
@@ -119,7 +117,17 @@ def within_providers_agree(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 add("within_providers_agree", within_providers_agree, f"WITH {sql.graph_ctes('copurchase')}, {sql.pair_cte('p', sql.label_class('N0'), sql.label_class('N1'), 3)}, s AS (SELECT count(*) AS pairs, CAST(sum(d) AS BIGINT) AS total FROM p) SELECT k AS provider, pairs, total FROM s, (VALUES ('hubs'), ('frontier'), ('middle'), ('hybrid')) t(k)")
-add("calib_pairs", lambda spark, d: stats.drawn_pairs(graph(spark, d, "copurchase"), 1000), f"WITH {sql.graph_ctes('copurchase')}, r AS (SELECT v, row_number() OVER (ORDER BY v) - 1 AS r FROM v), n AS (SELECT count(*) AS n FROM v) SELECT DISTINCT a.v AS vi, b.v AS vj FROM range(1000) t(id), n, r a, r b WHERE a.r = (id * 7919 + 7) % n AND b.r = (id * 104729 + 217) % n AND a.v <> b.v")
+add("calib_pairs", lambda spark, d: stats.drawn_pairs(graph(spark, d, "copurchase"), 10_000), f"WITH {sql.graph_ctes('copurchase')}, r AS (SELECT v, row_number() OVER (ORDER BY v) - 1 AS r FROM v), n AS (SELECT count(*) AS n FROM v) SELECT DISTINCT a.v AS vi, b.v AS vj FROM range(10000) t(id), n, r a, r b WHERE a.r = (id * 7919 + 7) % n AND b.r = (id * 104729 + 217) % n AND a.v <> b.v")
+
+
+
+def calibrated(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """How many drawn pairs were timed, and whether their mean time became t_avg."""
+    params, found = stats.calibrate(graph(spark, sf_dir, "copurchase"), lambda pairs: distances(pairs, hub_labels(spark, sf_dir, "copurchase")), 10_000)
+    return spark.createDataFrame([(found["pairs"], params.t_avg > 0 and params.t_avg == found["t_avg"])], "pairs long, timed boolean")
+
+
+add("calibrate", calibrated, f"WITH {sql.graph_ctes('copurchase')}, n AS (SELECT count(*) AS n FROM v) SELECT count(DISTINCT ((id * 7919 + 7) % n, (id * 104729 + 217) % n)) AS pairs, true AS timed FROM range(10000) t(id), n WHERE (id * 7919 + 7) % n <> (id * 104729 + 217) % n")
 
 # populating an edge
 
@@ -132,7 +140,8 @@ for _g, (_a, _b) in _ENDS.items():
 add("scan_choice", lambda spark, d: stats.scan_costs(graph(spark, d, "copurchase"), "N0", "N1").select("v", "choice"), f"WITH {sql.graph_ctes('copurchase')}, deg AS (SELECT v.v, count(dst) AS deg FROM v LEFT JOIN adj ON src = v.v WHERE label = 'N0' GROUP BY v.v), n AS (SELECT CAST(count(*) AS DOUBLE) AS m FROM v WHERE label = 'N1'), t AS (SELECT CAST(count(*) AS DOUBLE) AS total FROM v) SELECT v, CASE WHEN deg + deg * (m / total) * greatest(1.0, log2(m)) < m * greatest(1.0, log2(greatest(deg, 1))) THEN 'out' ELSE 'in' END AS choice FROM deg, n, t")
 for _g, _a, _b in (("copurchase", "N0", "N2"), ("coorder", "Brand#1", "Brand#3"), ("trade", "supplier", "nation")):
     for _u in (3, 4, 5):
-        add(_join("far", _g, f"u{_u}"), lambda spark, d, g=_g, a=_a, b=_b, u=_u: MeetInMiddle(graph(spark, d, g)).within(graph(spark, d, g).candidates(a), graph(spark, d, g).candidates(b), u), _pairs_sql(_g, _a, _b, _u))
+        add(_join("far", _g, f"u{_u}"), lambda spark, d, g=_g, a=_a, b=_b, u=_u: far_pairs(graph(spark, d, g).candidates(a), graph(spark, d, g).candidates(b), u, w.distance_index(spark, d, g, u)), _pairs_sql(_g, _a, _b, _u))
+        add(_join("far_middle", _g, f"u{_u}"), lambda spark, d, g=_g, a=_a, b=_b, u=_u: far_pairs(graph(spark, d, g).candidates(a), graph(spark, d, g).candidates(b), u, MeetInMiddle(graph(spark, d, g))), _pairs_sql(_g, _a, _b, _u))
 
 # matches of all templates, and their special cases
 
@@ -155,7 +164,15 @@ for _g in w.GRAPHS:
     add(_join("single_strategy", _g), lambda spark, d, g=_g, p=_p: w.match(spark, d, g, p, strategies=1), sql.match_sql(_g, _p))
 for _t in w.TEMPLATES:
     _p = w.template(_t)
-    add(_join("noindex", _t, "agree"), lambda spark, d, p=_p: w.no_index(spark, d, "copurchase", p, FrontierBFS(graph(spark, d, "copurchase")) if len(p.edges) < 5 else None), sql.match_sql("copurchase", _p))
+    add(_join("noindex", _t, "agree"), lambda spark, d, p=_p: w.no_index(spark, d, "copurchase", p), sql.match_sql("copurchase", _p))
+    add(_join("lazy_match", _t), lambda spark, d, p=_p: w.lazy_match(spark, d, "copurchase", p), sql.match_sql("copurchase", _p))
+for _g in w.GRAPHS:
+    for _t in ("T1", "T4", "T6"):
+        _p = w.template(_t, _g, ones=True)
+        add(_join("subiso_eager", _t, _g), lambda spark, d, g=_g, p=_p: w.drawn(spark, d, g, p, "eager").matches(), sql.match_sql(_g, _p))
+    for _scan in ("in", "cost"):
+        _p = w.template("T1", _g)
+        add(_join("eager_scan", _scan, _g), lambda spark, d, g=_g, p=_p, s=_scan: w.drawn(spark, d, g, p, "eager", scan=s).matches(), sql.match_sql(_g, _p))
 
 # the index
 
@@ -170,7 +187,7 @@ for _g in w.GRAPHS:
     add(_join("noprune_size", _g), lambda spark, d, g=_g, p=_p: _index(spark, d, g, p, prunes=False).size_table(), sql.index_size_sql(_g, _p, pruned=False))
 add("noprune_matches", lambda spark, d: w.drawn(spark, d, "copurchase", w.template("T3"), prunes=False).matches(), sql.match_sql("copurchase", w.template("T3")))
 add("partner_sets", lambda spark, d: _index(spark, d, "copurchase", T1).partners(1, 1).select("v", F.array_join(F.transform("partners", lambda x: x.cast("string")), "-").alias("partners")), f"WITH {sql.pruned_ctes('copurchase', T1)} SELECT vi AS v, string_agg(CAST(vj AS VARCHAR), '-' ORDER BY vj) AS partners FROM r9_1 GROUP BY vi")
-add("components", lambda spark, d: measures.component_table(spark))
+add("components", lambda spark, d: measures.component_table(spark), "WITH RECURSIVE e(a, b) AS (VALUES (1, 2), (2, 3), (4, 5), (5, 6), (4, 7)), b AS (SELECT a, b FROM e UNION SELECT b, a FROM e), r(q, c) AS (SELECT i, i FROM (VALUES (1), (2), (3), (4), (5), (6), (7)) t(i) UNION SELECT r.q, b.b FROM r JOIN b ON r.c = b.a), m AS (SELECT q, min(c) AS least FROM r GROUP BY q) SELECT CAST(dense_rank() OVER (ORDER BY least) AS INTEGER) AS component, q FROM m")
 
 # policies
 
@@ -205,17 +222,57 @@ _T6W = w.template("T6", uppers={2: 3, 5: 5})
 _EST = " UNION ALL ".join(f"SELECT {x.e} AS e, round((SELECT count(*) FROM v WHERE label = '{_T6W.labels[x.qi]}') * (SELECT count(*) FROM v WHERE label = '{_T6W.labels[x.qj]}') * 0.001, 6) AS estimate, {x.upper} AS upper" for x in _T6W.edges)
 add("edge_estimates", lambda spark, d: edge_estimates(spark, d).select("e", "estimate"), f"WITH {sql.graph_ctes('copurchase')}, s AS ({_EST}) SELECT e, CAST(estimate AS DOUBLE) AS estimate FROM s")
 add("expensive_edges", lambda spark, d: edge_estimates(spark, d).where("expensive").select("e"), f"WITH {sql.graph_ctes('copurchase')}, s AS ({_EST}) SELECT e FROM s WHERE upper >= 3 AND estimate > 2")
-add("schedule_trace", lambda spark, d: _late(spark, d, "park_idle").schedule())
 
 
 def _late(spark: SparkSession, sf_dir: str, policy: str):
     return w.drawn(spark, sf_dir, "copurchase", T1.ordered((3, 2, 1)), policy)
 
 
-for _t, _orders in w.ORDERS.items():
-    for _i, _o in enumerate(_orders, 1):
-        _p = w.template(_t)
-        add(_join("order", _t, f"s{_i}"), lambda spark, d, p=_p, o=_o: w.drawn(spark, d, "copurchase", p.ordered(o), "park_idle").matches(), sql.match_sql("copurchase", _p))
+def _late_sql(tail: str) -> str:
+    """Levels of the late-narrowing order after each of its steps: n1, n3 classes, b3 after edge 2, c1 and c3 after edges 2 and 1,
+    and what the deferral rules make of them.  Estimates are candidate pairs x 1 ms, the limit and an idle step 2 s."""
+    two, one = Pattern(T1.labels, (T1.edge(2),)), Pattern(T1.labels, (T1.edge(1), T1.edge(2)))
+    ctes = sql.pruned_ctes("copurchase", Pattern({1: "N0", 2: "N1", 3: "N2"}, one.edges), 3)
+    assert len(two.edges) == 1
+    sizes = (
+        "z AS (SELECT (SELECT count(*) FROM v WHERE label = 'N0') AS n1, (SELECT count(*) FROM v WHERE label = 'N1') AS n2, (SELECT count(*) FROM v WHERE label = 'N2') AS n3, "
+        "(SELECT count(DISTINCT vi) FROM p2) AS b2, (SELECT count(DISTINCT vj) FROM p2) AS b3, (SELECT count(*) FROM l3_1) AS c1, (SELECT count(*) FROM l3_3) AS c3), "
+        "y AS (SELECT *, n1 * n3 AS t0, n1 * b3 AS t1, c1 * c3 AS t2, n1 * n3 * 0.001 > 2 AS parks, n1 * b3 * 0.001 <= 2 - (n2 + n3) * 0.000001 AS fits1, c1 * c3 * 0.001 <= 2 - (n1 + b2) * 0.000001 AS fits2 FROM z)"
+    )
+    return f"WITH {ctes}, {sizes} {tail}"
+
+
+def _replay_sql() -> str:
+    idle_before = "CASE WHEN NOT parks THEN t0 WHEN fits1 THEN t1 WHEN fits2 THEN t2 ELSE 0 END"
+    idle_after = "CASE WHEN parks AND NOT fits1 AND NOT fits2 THEN t2 ELSE 0 END"
+    return _late_sql(
+        "SELECT 'eager' AS policy, 0 AS parked, t0 AS tested_before, 0 AS tested_after FROM y UNION ALL "
+        "SELECT 'park_run', CASE WHEN parks THEN 1 ELSE 0 END, CASE WHEN parks THEN 0 ELSE t0 END, CASE WHEN parks THEN t2 ELSE 0 END FROM y UNION ALL "
+        f"SELECT 'park_idle', CASE WHEN parks THEN 1 ELSE 0 END, {idle_before}, {idle_after} FROM y"
+    )
+
+
+def _trace_sql() -> str:
+    """step, kind, e, estimate: edges 3, 2, 1 drawn; the far edge 3 is processed when the rules say so."""
+    steps = {
+        "NOT parks": [("process", 3, "t0"), ("process", 2, "0"), ("process", 1, "0")],
+        "parks AND fits1": [("park", 3, "t0"), ("process", 2, "0"), ("process", 3, "t1"), ("process", 1, "0")],
+        "parks AND NOT fits1 AND fits2": [("park", 3, "t0"), ("process", 2, "0"), ("process", 1, "0"), ("process", 3, "t2")],
+        "parks AND NOT fits1 AND NOT fits2": [("park", 3, "t0"), ("process", 2, "0"), ("process", 1, "0"), ("drain", 3, "t2")],
+    }
+    rows = [f"SELECT {i} AS step, '{kind}' AS kind, {e} AS e, round({t} * 0.001, 6) AS estimate FROM y WHERE {when}" for when, found in steps.items() for i, (kind, e, t) in enumerate(found)]
+    return _late_sql("SELECT step, kind, e, CAST(estimate AS DOUBLE) AS estimate FROM (" + " UNION ALL ".join(rows) + ") s")
+
+
+add("schedule_trace", lambda spark, d: _late(spark, d, "park_idle").schedule(), _trace_sql())
+
+
+for _g in w.GRAPHS:
+    for _t, _orders in w.ORDERS.items():
+        for _i, _o in enumerate(_orders, 1):
+            _p = w.template(_t, _g)
+            _key = _join("order", _t, f"s{_i}") if _g == "copurchase" else _join("order", _t, f"s{_i}", _g)
+            add(_key, lambda spark, d, g=_g, p=_p, o=_o: w.drawn(spark, d, g, p.ordered(o), "park_idle").matches(), sql.match_sql(_g, _p))
 
 # results
 
@@ -251,8 +308,7 @@ def _path(column: str) -> F.Column:
     return F.array_join(F.transform(column, lambda x: x.cast("string")), "-")
 
 
-_N01 = "SELECT p.vi, p.vj FROM p WHERE vi % 5 = 0"
-_ALL_N01 = "SELECT p.vi, p.vj FROM p"
+_N01 = "SELECT p.vi, p.vj FROM p"
 
 
 def _near_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -261,27 +317,19 @@ def _near_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
     return two_hop_pairs(g.candidates("N0"), g.candidates("N1"), g).select("vi", "vj")
 
 
-def _some_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The sample of them that _N01 takes."""
-    return _near_pairs(spark, sf_dir).where("vi % 5 = 0")
-
-
-# the names without all search a sample, as their SQL does
-for _l, _u in ((1, 2), (2, 2), (3, 3)):
-    add(f"detour_paths_{_l}_{_u}", lambda spark, d, lo=_l, up=_u: find_paths(_some_pairs(spark, d), graph(spark, d, "copurchase"), lo, up).select("vi", "vj", _path("path").alias("path"), "len"), f"WITH RECURSIVE {sql.graph_ctes('copurchase')}, {sql.pair_cte('p', sql.label_class('N0'), sql.label_class('N1'), 2)}, {sql.path_ctes('b', _N01, _l, _u)} SELECT vi, vj, {sql.ends_of('path')} AS path, len FROM b")
-add("shortest_paths_copurchase", lambda spark, d: find_paths(_some_pairs(spark, d), graph(spark, d, "copurchase"), 1, 2).select("vi", "vj", "len"), f"WITH {sql.graph_ctes('copurchase')}, {sql.pair_cte('p', sql.label_class('N0'), sql.label_class('N1'), 2)} SELECT vi, vj, d AS len FROM p WHERE vi % 5 = 0")
 for _l, _u in ((1, 2), (2, 2), (3, 3)):
-    add(f"detour_paths_all_{_l}_{_u}", lambda spark, d, lo=_l, up=_u: find_paths(_near_pairs(spark, d), graph(spark, d, "copurchase"), lo, up).select("vi", "vj", _path("path").alias("path"), "len"), f"WITH RECURSIVE {sql.graph_ctes('copurchase')}, {sql.pair_cte('p', sql.label_class('N0'), sql.label_class('N1'), 2)}, {sql.path_ctes('b', _ALL_N01, _l, _u)} SELECT vi, vj, {sql.ends_of('path')} AS path, len FROM b")
-add("shortest_paths_all_copurchase", lambda spark, d: find_paths(_near_pairs(spark, d), graph(spark, d, "copurchase"), 1, 2).select("vi", "vj", "len"), f"WITH {sql.graph_ctes('copurchase')}, {sql.pair_cte('p', sql.label_class('N0'), sql.label_class('N1'), 2)} SELECT vi, vj, d AS len FROM p")
+    add(f"detour_paths_{_l}_{_u}", lambda spark, d, lo=_l, up=_u: find_paths(_near_pairs(spark, d), graph(spark, d, "copurchase"), lo, up).select("vi", "vj", _path("path").alias("path"), "len"), f"WITH RECURSIVE {sql.graph_ctes('copurchase')}, {sql.pair_cte('p', sql.label_class('N0'), sql.label_class('N1'), 2)}, {sql.path_ctes('b', _N01, _l, _u)} SELECT vi, vj, {sql.ends_of('path')} AS path, len FROM b")
+add("shortest_paths_copurchase", lambda spark, d: find_paths(_near_pairs(spark, d), graph(spark, d, "copurchase"), 1, 2).select("vi", "vj", "len"), f"WITH {sql.graph_ctes('copurchase')}, {sql.pair_cte('p', sql.label_class('N0'), sql.label_class('N1'), 2)} SELECT vi, vj, d AS len FROM p")
 
 
 def _bounded(name: str, graph_name: str, lower: int) -> Pattern:
+    """A template all of whose edges have the lower bound; uppers are raised to it where they are less."""
     p = w.template(name, graph_name)
-    return p.bounds({x.e: (lower, max(x.upper, lower)) for x in p.edges if x.e == 2})
+    return p.bounds({x.e: (lower, max(x.upper, lower)) for x in p.edges})
 
 
 def _jit(spark: SparkSession, sf_dir: str, graph_name: str, p: Pattern, n: int = 10) -> DataFrame:
-    rows = first_rows(w.match(spark, sf_dir, graph_name, p), n)
+    rows = Store(spark).save(first_rows(w.match(spark, sf_dir, graph_name, p), n), "page")
     return explain(rows, p, graph(spark, sf_dir, graph_name)).select(F.col("match_id").cast("long").alias("match_id"), "e", _path("path").alias("path"), "len")
 
 
@@ -294,20 +342,30 @@ def _jit_sql(graph_name: str, p: Pattern, n: int = 10) -> str:
 
 for _l in (1, 2, 3):
     for _t in ("T2", "T5", "T6"):
-        for _g in ("copurchase",) if _t == "T6" else ("copurchase", "coorder"):
+        for _g in w.GRAPHS:
             _p = _bounded(_t, _g, _l)
             add(f"e5_paths_l{_l}_{_t}_{_g}", lambda spark, d, g=_g, p=_p: _jit(spark, d, g, p), _jit_sql(_g, _p))
 _LOW = T1.bounds({1: (1, 1), 2: (2, 2), 3: (3, 3)})
 add("match_lower_T1", lambda spark, d: w.match(spark, d, "copurchase", _LOW, lower="all"), f"WITH RECURSIVE {sql.pattern_ctes('copurchase', _LOW)}, m AS MATERIALIZED ({sql.match_select(_LOW)}), {sql.path_ctes('b2', 'SELECT DISTINCT q2 AS vi, q3 AS vj FROM m', 2, 2)}, {sql.path_ctes('b3', 'SELECT DISTINCT q1 AS vi, q3 AS vj FROM m', 3, 3)} SELECT q1, q2, q3 FROM m WHERE EXISTS (SELECT 1 FROM b2 WHERE vi = q2 AND vj = q3) AND EXISTS (SELECT 1 FROM b3 WHERE vi = q1 AND vj = q3)")
 add("lower1_skip", lambda spark, d: lower_filter(w.match(spark, d, "copurchase", T1), T1, graph(spark, d, "copurchase")), sql.match_sql("copurchase", T1))
-add("e10_fof", lambda spark, d: _ring(spark, d, "copurchase", "N0", "N1", 2, 3), f"WITH {sql.graph_ctes('copurchase')}, {sql.pair_cte('p', sql.label_class('N0'), sql.label_class('N1'), 3)} SELECT vi AS q1, vj AS q2, d FROM p WHERE d >= 2")
-add("e10_drug_target", lambda spark, d: _ring(spark, d, "trade", "supplier", "customer", 2, 3), f"WITH {sql.graph_ctes('trade')}, {sql.pair_cte('p', sql.label_class('supplier'), sql.label_class('customer'), 3)} SELECT vi AS q1, vj AS q2, d FROM p WHERE d >= 2")
 
 
-def _ring(spark: SparkSession, sf_dir: str, graph_name: str, a: str, b: str, near: int, far: int) -> DataFrame:
-    """Pairs no nearer than `near` and no farther than `far` hops."""
+def _detour(spark: SparkSession, sf_dir: str, graph_name: str, a: str, b: str, lower: int, upper: int) -> DataFrame:
+    """q1, q2, len: pairs joined by a simple path of lower..upper edges, near ones too, and its length."""
     g = graph(spark, sf_dir, graph_name)
-    return MeetInMiddle(g).within(g.candidates(a), g.candidates(b), far).where(F.col("d") >= near).select(F.col("vi").alias("q1"), F.col("vj").alias("q2"), "d")
+    pairs = MeetInMiddle(g).within(g.candidates(a), g.candidates(b), upper)
+    return find_paths(pairs, g, lower, upper).select(F.col("vi").alias("q1"), F.col("vj").alias("q2"), "len")
+
+
+def _detour_sql(graph_name: str, a: str, b: str, lower: int, upper: int) -> str:
+    walk = f"walk(vi, head, path, len) AS (SELECT v, v, [v], 0 FROM v WHERE label = '{a}' UNION ALL SELECT vi, dst, list_append(path, dst), len + 1 FROM walk JOIN adj ON src = head WHERE len < {upper} AND NOT list_contains(path, dst))"
+    return f"WITH RECURSIVE {sql.graph_ctes(graph_name)}, {walk} SELECT vi AS q1, head AS q2, min(len) AS len FROM walk JOIN v ON v.v = head WHERE label = '{b}' AND len BETWEEN {lower} AND {upper} GROUP BY vi, head"
+
+
+add("e10_fof", lambda spark, d: _detour(spark, d, "copurchase", "N0", "N1", 2, 3), _detour_sql("copurchase", "N0", "N1", 2, 3))
+add("e10_drug_target", lambda spark, d: _detour(spark, d, "trade", "supplier", "customer", 2, 3), _detour_sql("trade", "supplier", "customer", 2, 3))
+_REGION = Pattern.of(["N0", "N1", "N0"], [(1, 2, 2), (2, 3, 2)])
+add("e10_sub_network", lambda spark, d: w.match(spark, d, "copurchase", _REGION), sql.match_sql("copurchase", _REGION))
 
 
 # modification while drawing
@@ -328,20 +386,49 @@ def add_change(name: str, start: Pattern, changes: list[Action], end: Pattern, p
     add(name, lambda spark, d: _changed(spark, d, start, changes, policy, graph_name, order), sql.match_sql(graph_name, end))
 
 
-for _t in ("T4", "T5", "T6"):
-    _p = w.template(_t)
-    if _t != "T5":
-        add_change(_join("e6_mod_delete", _t), _p, [Action("delete", e=1)], _p.without(1))
-    for _e in (3, 4) if _t == "T5" else (3, 5):
-        _u = _p.edge(_e).upper
-        add_change(_join("e6_mod_tighten", _t, f"e{_e}"), _p, [_bounds(_e, max(1, _u - 1))], _p.bounds({_e: (1, max(1, _u - 1))}))
-        add_change(_join("e6_mod_loosen", _t, f"e{_e}"), _p, [_bounds(_e, _u + 1)], _p.bounds({_e: (1, _u + 1)}))
+
+
+def _deleted_star(spark: SparkSession, sf_dir: str, graph_name: str, p: Pattern) -> DataFrame:
+    """The index after the star's first edge went and what that parked was worked off; Run would refuse the loose vertex."""
+    s = w.session(spark, sf_dir, graph_name, "park_idle").draw(p)
+    s.apply(Action("delete", e=1))
+    s.work_off()
+    return s.index.pairs()
+
+
+for _g in w.GRAPHS:
+    for _t in ("T4", "T5", "T6"):
+        _p = w.template(_t, _g)
+        _tail = [] if _g == "copurchase" else [_g]
+        if _t == "T5":
+            _rest = Pattern({q: label for q, label in _p.labels.items() if q != 2}, _p.without(1).edges)
+            add(_join("e6_mod_delete", _t, *_tail), lambda spark, d, g=_g, p=_p: _deleted_star(spark, d, g, p), sql.pruned_pairs_sql(_g, _rest))
+        else:
+            add_change(_join("e6_mod_delete", _t, *_tail), _p, [Action("delete", e=1)], _p.without(1), graph_name=_g)
+        for _e in [x.e for x in _p.edges if x.e >= 3]:
+            _u = _p.edge(_e).upper
+            add_change(_join("e6_mod_tighten", _t, f"e{_e}", *_tail), _p, [_bounds(_e, max(1, _u - 1))], _p.bounds({_e: (1, max(1, _u - 1))}), graph_name=_g)
+            add_change(_join("e6_mod_loosen", _t, f"e{_e}", *_tail), _p, [_bounds(_e, _u + 1)], _p.bounds({_e: (1, _u + 1)}), graph_name=_g)
 add_change("mod_delete_parked", w.template("T3"), [Action("edge", e=5, qi=3, qj=4, upper=3), Action("delete", e=5)], w.template("T3"), "all_at_run")
 add_change("mod_lower", T1, [_bounds(3, 3, lower=2)], T1)
 add_change("mod_upper_parked", T1, [_bounds(3, 2)], T1.bounds({3: (1, 2)}), "all_at_run")
 for _policy in ("eager", "park_run", "park_idle", "all_at_run"):
     add_change(_join("mod_policies", _policy), w.template("T3"), [_bounds(2, 1), Action("delete", e=3)], w.template("T3").bounds({2: (1, 1)}).without(3), _policy)
-add("mod_counters", lambda spark, d: measures.change_counters(w.session(spark, d, "copurchase", "park_idle").draw(T1)))
+
+
+def _counters_sql() -> str:
+    """Pairs tested anew and left after: e3 tightened to 2, loosened to 3 again (the component starts anew), deleted."""
+    tight = T1.bounds({3: (1, 2)})
+    sum_of = lambda p: " + ".join(f"(SELECT count(*) FROM r9_{x.e})" for x in p.edges)
+    part = lambda name, p, populated: f"SELECT * FROM (WITH {sql.pruned_ctes('copurchase', p)} SELECT '{name}' AS change, {populated} AS populated, {sum_of(p)} AS kept) t_{name}"
+    two = T1.without(3)
+    # edges of a component are taken up anew in drawing order, each between the levels that the ones before have left
+    again = "(SELECT count(*) FROM p1) + (SELECT count(*) FROM p2 WHERE vi IN (SELECT vj FROM p1))"
+    last = " + (SELECT count(*) FROM p3 WHERE vi IN (SELECT x.vi FROM p1 x WHERE x.vj IN (SELECT vi FROM p2)) AND vj IN (SELECT y.vj FROM p2 y WHERE y.vi IN (SELECT vj FROM p1)))"
+    return " UNION ALL ".join([part("tighten", tight, "0"), part("loosen", T1, again + last), part("delete", two, again)])
+
+
+add("mod_counters", lambda spark, d: measures.change_counters(w.session(spark, d, "copurchase", "park_idle").draw(T1)), _counters_sql())
 
 # baselines and variants
 
@@ -350,8 +437,17 @@ for _k in (1, 2):
 _COMP = f"WITH RECURSIVE {sql.graph_ctes('dialogue')}, c AS (SELECT v.v, min(w.v) AS c FROM v JOIN v w ON v.v // 64 = w.v // 64 GROUP BY v.v), live AS (SELECT v.v, label, c FROM v JOIN c USING (v) WHERE v.v IN (SELECT src FROM adj))"
 for _inj, _key in ((False, "phom_dialogue"), (True, "phom11_dialogue")):
     add(_key, lambda spark, d, i=_inj: variants.p_hom(graph(spark, d, "dialogue"), Pattern.of(["user", "assistant", "user"], [(1, 2), (2, 3)]), injective=i), f"{_COMP} SELECT a.v AS q1, b.v AS q2, x.v AS q3 FROM live a JOIN live b ON a.c = b.c JOIN live x ON x.c = b.c WHERE a.label = 'user' AND b.label = 'assistant' AND x.label = 'user'" + (" AND a.v <> x.v" if _inj else ""))
-add("phom_directed", lambda spark, d: variants.directed_reach(graph(spark, d, "dialogue"), "user", "assistant"), f"WITH {sql.graph_ctes('dialogue')} SELECT a.v AS vi, b.v AS vj FROM v a JOIN v b ON a.v // 64 = b.v // 64 AND a.v < b.v WHERE a.label = 'user' AND b.label = 'assistant' AND NOT EXISTS (SELECT 1 FROM range(64) t(i) WHERE a.v + i + 1 < b.v AND a.v + i + 1 NOT IN (SELECT v FROM v))")
-add("bounded_sim", lambda spark, d: variants.bounded_similar(spark, d), "WITH " + sql.graph_ctes("vecnn") + ", cand AS (SELECT q.q, e.vec_id AS v FROM (VALUES (1, 0), (2, 1)) q(q, seed) JOIN embeddings s ON s.vec_id = q.seed JOIN embeddings e ON list_cosine_similarity(CAST(s.embedding AS DOUBLE[]), CAST(e.embedding AS DOUBLE[])) >= 0.15), " + sql.pair_cte("p", "SELECT v FROM cand WHERE q = 1", "SELECT v FROM cand WHERE q = 2", 2) + " SELECT vi AS q1, vj AS q2 FROM p")
+_CHAIN = Pattern.of(["user", "assistant", "user"], [(1, 2), (2, 3)])
+add("phom_directed", lambda spark, d: variants.p_hom(graph(spark, d, "dialogue_directed"), _CHAIN, directed=True), f"WITH {sql.graph_ctes('dialogue')} SELECT a.v AS q1, b.v AS q2, x.v AS q3 FROM v a JOIN v b ON a.v // 64 = b.v // 64 AND a.v < b.v JOIN v x ON x.v // 64 = b.v // 64 AND b.v < x.v WHERE a.label = 'user' AND b.label = 'assistant' AND x.label = 'user'")
+add("reach_directed", lambda spark, d: variants.directed_reach(graph(spark, d, "dialogue"), "user", "assistant"), f"WITH {sql.graph_ctes('dialogue')} SELECT a.v AS vi, b.v AS vj FROM v a JOIN v b ON a.v // 64 = b.v // 64 AND a.v < b.v WHERE a.label = 'user' AND b.label = 'assistant'")
+_SIM = Pattern.of(["0", "1", "2"], [(1, 2, 2), (2, 3)])
+_SEEDS = {1: 0, 2: 1, 3: 2}
+_CAND = "cand AS MATERIALIZED (SELECT q.q, e.vec_id AS v FROM (VALUES " + ", ".join(map(str, _SEEDS.items())) + ") q(q, seed) JOIN embeddings s ON s.vec_id = q.seed JOIN embeddings e ON list_cosine_similarity(CAST(s.embedding AS DOUBLE[]), CAST(e.embedding AS DOUBLE[])) >= {least})"
+_cands = [f"SELECT v FROM cand WHERE q = {q}" for q in (1, 2, 3)]
+add("bounded_sim", lambda spark, d: variants.bounded_similar(spark, d, _SIM, _SEEDS), f"WITH {sql.graph_ctes('vecnn')}, {_CAND.format(least=0.15)}, {sql.pair_cte('p1', _cands[0], _cands[1], 2)}, {sql.pair_cte('p2', _cands[1], _cands[2], 1)} SELECT p1.vi AS q1, p1.vj AS q2, p2.vj AS q3 FROM p1 JOIN p2 ON p1.vj = p2.vi WHERE p1.vi <> p2.vj")
+_LINK = Pattern.of(["0", "1"], [(1, 2)])
+add("phom_sim", lambda spark, d: variants.p_hom(graph(spark, d, "vecnn"), _LINK, variants.similarity(spark, d, {1: 0, 2: 1}), 0.3), f"WITH RECURSIVE {sql.graph_ctes('vecnn')}, {_CAND.format(least=0.3)}, r(v, x) AS (SELECT src, dst FROM adj WHERE src IN (SELECT v FROM cand WHERE q = 1) UNION SELECT r.v, dst FROM r JOIN adj ON src = r.x) SELECT r.v AS q1, r.x AS q2 FROM r WHERE r.x IN (SELECT v FROM cand WHERE q = 2)")
+add("klabel_filter_k1", lambda spark, d: variants.k_label_filter(graph(spark, d, "copurchase"), graph(spark, d, "copurchase").candidates("N0"), {"N1", "N2"}, 1), f"WITH {sql.graph_ctes('copurchase')} SELECT a.v FROM v a WHERE label = 'N0' AND (SELECT count(DISTINCT b.label) FROM adj JOIN v b ON b.v = dst WHERE src = a.v AND b.label IN ('N1', 'N2')) = 2")
 add("homomorphism_tiny", lambda spark, d: w.match(spark, d, "tiny", Pattern.of("ABA", [(1, 2), (2, 3)]), injective=False), sql.match_sql("tiny", Pattern.of("ABA", [(1, 2), (2, 3)]), injective=False))
 _TINY = Pattern.of("ABC", [(1, 2), (2, 3, 2), (1, 3, 3)])
 add("tiny_matches", lambda spark, d: w.drawn(spark, d, "tiny", _TINY, "park_idle").matches(), sql.match_sql("tiny", _TINY))
@@ -376,17 +472,27 @@ add("measure_result_size", measure_result_size, " UNION ALL ".join(_count_sql(g,
 add("measure_formulation_time", lambda spark, d: stats.te_from_events(table(spark, d, "events"), 1.0).select("gaps", F.round("t_e", 3).alias("t_e")), "SELECT count(*) AS gaps, round(avg(gap), 3) AS t_e FROM (SELECT (epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY ts, event_id)) / 1e6 AS gap FROM events) WHERE gap IS NOT NULL")
 for _t in w.TEMPLATES:
     _p = w.template(_t)
-    add(_join("e1_agree", _t), lambda spark, d, p=_p: measures.strategy_counts(spark, d, "copurchase", p), f"WITH {sql.pattern_ctes('copurchase', _p)} " + " UNION ALL ".join(f"SELECT {s} AS strategies, {x.e} AS e, count(*) AS pairs FROM p{x.e}" for s in (1, 3) for x in _p.edges))
+    for _g in w.GRAPHS:
+        _q = w.template(_t, _g)
+        add(_join("e1_agree", _t) if _g == "copurchase" else _join("e1_agree", _t, _g), lambda spark, d, g=_g, p=_q: measures.strategy_counts(spark, d, g, p), f"WITH {sql.pattern_ctes(_g, _q)} " + " UNION ALL ".join(f"SELECT {s} AS strategies, {x.e} AS e, count(*) AS pairs FROM p{x.e}" for s in (1, 3) for x in _q.edges))
     add(_join("e2_sizes", _t), lambda spark, d, p=_p: measures.prune_sizes(spark, d, "copurchase", p), f"WITH {sql.pruned_ctes('copurchase', _p)} " + " UNION ALL ".join(f"SELECT {x.e} AS e, (SELECT count(*) FROM p{x.e}) AS unpruned, count(*) AS pruned FROM r9_{x.e}" for x in _p.edges))
-for _g in ("copurchase", "coorder"):
+for _g in w.GRAPHS:
     for _t in w.TEMPLATES:
-        _p = w.template(_t, _g, w.FOUR_WAY[_g][_t])
+        _p = w.four_way(_t, _g)
         add(_join("e3_counts", _t, _g), lambda spark, d, g=_g, p=_p: measures.level_pair_counts(spark, d, g, p), f"WITH {sql.pattern_ctes(_g, _p)} " + " UNION ALL ".join(f"SELECT {x.e} AS e, {x.upper} AS upper, count(*) AS pairs FROM p{x.e}" for x in _p.edges))
 for (_g, _t), (_fixed, _swept) in w.SWEEP.items():
     for _u in w.UPPERS:
         _p = w.template(_t, _g, _fixed | dict.fromkeys(_swept, _u))
         add(_join(f"e4_counts_u{_u}", _t, _g), lambda spark, d, g=_g, p=_p: measures.level_pair_counts(spark, d, g, p), f"WITH {sql.pattern_ctes(_g, _p)} " + " UNION ALL ".join(f"SELECT {x.e} AS e, {x.upper} AS upper, count(*) AS pairs FROM p{x.e}" for x in _p.edges))
-add("session_replay", lambda spark, d: measures.replay_policies(spark, d))
+add("session_replay", lambda spark, d: measures.replay_policies(spark, d), _replay_sql())
+for _t in ("T1", "T4"):
+    _p = w.four_way(_t, "trade")
+    for _policy, _key in (("eager", "eager"), ("park_run", "parkrun"), ("park_idle", "parkidle")):
+        add(_join("e3", _key, _t, "trade"), lambda spark, d, p=_p, policy=_policy: w.drawn(spark, d, "trade", p, policy).matches(), sql.match_sql("trade", _p))
+    add(_join("e3_noindex", _t, "trade"), lambda spark, d, p=_p: w.no_index(spark, d, "trade", p), sql.match_sql("trade", _p))
+for _t in ("T4", "T5"):
+    _p = w.template(_t).bounds({2: (2, 2)})
+    add(_join("match_lower", _t), lambda spark, d, p=_p: w.match(spark, d, "copurchase", p, lower="all"), f"WITH RECURSIVE {sql.pattern_ctes('copurchase', _p)}, m AS MATERIALIZED ({sql.match_select(_p)}), {sql.path_ctes('b2', sql.closing(_p.edge(2), 'm'), 2, 2)} SELECT m.* FROM m WHERE EXISTS (SELECT 1 FROM b2 WHERE vi = m.q{_p.edge(2).qi} AND vj = m.q{_p.edge(2).qj})")
 add("pattern_views", lambda spark, d: w.template("T6").edges_df(spark), "SELECT * FROM (VALUES " + ", ".join(f"({x.e}, {x.qi}, {x.qj}, {x.lower}, {x.upper})" for x in w.template("T6").edges) + ") t(e, qi, qj, lower, upper)")
 add("drawing_actions", lambda spark, d: spark.createDataFrame([(i, a.kind) for i, a in enumerate(drawing(T1))], "seq long, kind string"), "SELECT * FROM (VALUES (CAST(0 AS BIGINT), 'vertex'), (1, 'vertex'), (2, 'edge'), (3, 'vertex'), (4, 'edge'), (5, 'edge'), (6, 'run')) t(seq, kind)")
 

@@ -10,9 +10,12 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ..store import Store
+from ..store import BROADCAST_ROWS, Store, numbered
 from .tables import table
 
+#: Partners from which a vertex is hot: joins through it are salted into parts of so many rows.
+HOT = 50_000
+
 
 @dataclass
 class DataGraph:
@@ -22,6 +25,10 @@ class DataGraph:
     vertices: DataFrame
     adj: DataFrame
     directed: bool = False
+    #: (v, deg) of every vertex, their number, and (v, parts) of hot ones, once the graph is stored.
+    deg: DataFrame | None = None
+    total: int | None = None
+    hot: DataFrame | None = None
 
     @staticmethod
     def from_edges(name: str, vertices: DataFrame, edges: DataFrame, directed: bool = False) -> DataGraph:
@@ -47,9 +54,29 @@ class DataGraph:
     def labels(self) -> DataFrame:
         return self.vertices.groupBy("label").agg(F.count(F.lit(1)).alias("n"))
 
-    def stored(self, store: Store) -> DataGraph:
+    def steps(self) -> DataFrame:
+        """(src, dst, w): edges of length 1, and each vertex to itself with length 0."""
+        return self.adj.withColumn("w", F.lit(1)).unionByName(self.vertices.select(F.col("v").alias("src"), F.col("v").alias("dst"), F.lit(0).alias("w")))
+
+    def through(self, left: DataFrame, right: DataFrame, key: str, other: str) -> DataFrame:
+        """left joined with right on a middle vertex; the rows of right at a hot one are split by `other`."""
+        if self.hot is None:
+            return left.join(right, key)
+        hot = self.hot.select(F.col("v").alias(key), "parts")
+        hot = F.broadcast(hot) if self.hot.rows <= BROADCAST_ROWS else hot
+        one = F.coalesce("parts", F.lit(1))
+        near = left.join(hot, key, "left").withColumn("_salt", F.explode(F.sequence(F.lit(0), one - 1))).drop("parts")
+        far = right.join(hot, key, "left").withColumn("_salt", F.pmod(F.xxhash64(other), one).cast("int")).drop("parts")
+        return near.join(far, [key, "_salt"]).drop("_salt")
+
+    def stored(self, store: Store, hot: int = HOT) -> DataGraph:
         """The same graph from written tables, so that sessions and iterations don't build it again."""
-        return replace(self, vertices=store.save(self.vertices, f"{self.name}-v"), adj=store.save(self.adj, f"{self.name}-adj"))
+        vertices, adj = store.save(self.vertices, f"{self.name}-v"), store.save(self.adj, f"{self.name}-adj")
+        found = adj.groupBy(F.col("src").alias("v")).agg(F.count(F.lit(1)).alias("deg"))
+        deg = vertices.select("v").join(found, "v", "left").select("v", F.coalesce("deg", F.lit(0)).alias("deg"))
+        deg = store.save(deg, f"{self.name}-deg", totals={"hot": F.count(F.when(F.col("deg") > hot, 1))})
+        busy = store.save(deg.where(F.col("deg") > hot).select("v", F.ceil(F.col("deg") / hot).cast("int").alias("parts")), "hot") if deg.totals["hot"] else None
+        return replace(self, vertices=vertices, adj=adj, deg=deg, total=vertices.rows, hot=busy)
 
     def save_bucketed(self, prefix: str, buckets: int) -> DataGraph:
         """Tables bucketed on the join keys: joins on v and src then need no exchange."""
@@ -80,11 +107,16 @@ def coorder(spark: SparkSession, sf_dir: str, label: str = "brand", dense: bool
     lines = table(spark, sf_dir, "lineitem")
     lines = lines if dense else lines.where("l_returnflag = 'R'")
     rows = lines.select(F.col("l_partkey").alias("id"), F.col("l_orderkey").alias("o")).distinct()
-    return DataGraph.from_edges("coorder", vertices, _shared(rows, ["o"]))
+    return DataGraph.from_edges("coorder_dense" if dense else "coorder", vertices, _shared(rows, ["o"]))
+
 
+def trade(spark: SparkSession, sf_dir: str, full: bool = False) -> DataGraph:
+    """Nations, suppliers, customers, parts and orders; ids are key * 8 + kind.
 
-def trade(spark: SparkSession, sf_dir: str) -> DataGraph:
-    """Nations, suppliers, customers, parts and orders; ids are key * 8 + kind."""
+    An order is joined to the parts of its returned lines 1 and 2, a part to the suppliers of
+    returned first lines: the graph of the blueprint, whose degrees are skewed but whose far
+    pairs stay countable.  full: all returned lines, as in trade_full.
+    """
     t = lambda name: table(spark, sf_dir, name)
     kinds = (("nation", "n_nationkey", 0), ("supplier", "s_suppkey", 1), ("customer", "c_custkey", 2), ("part", "p_partkey", 3), ("orders", "o_orderkey", 4))
     ident = lambda column, kind: (F.col(column).cast("long") * 8 + kind)
@@ -97,17 +129,32 @@ def trade(spark: SparkSession, sf_dir: str) -> DataGraph:
         t("customer").select(ident("c_custkey", 2).alias("a"), ident("c_nationkey", 0).alias("b")),
         t("supplier").select(ident("s_suppkey", 1).alias("a"), ident("s_nationkey", 0).alias("b")),
         t("orders").select(ident("o_orderkey", 4).alias("a"), ident("o_custkey", 2).alias("b")),
-        returned.where("l_linenumber <= 2").select(ident("l_orderkey", 4).alias("a"), ident("l_partkey", 3).alias("b")),
-        returned.where("l_linenumber = 1").select(ident("l_partkey", 3).alias("a"), ident("l_suppkey", 1).alias("b")),
+        (returned if full else returned.where("l_linenumber <= 2")).select(ident("l_orderkey", 4).alias("a"), ident("l_partkey", 3).alias("b")),
+        (returned if full else returned.where("l_linenumber = 1")).select(ident("l_partkey", 3).alias("a"), ident("l_suppkey", 1).alias("b")),
     ]
     edges = pairs[0]
     for more in pairs[1:]:
         edges = edges.unionByName(more)
-    return DataGraph.from_edges("trade", vertices, edges)
+    return DataGraph.from_edges("trade_full" if full else "trade", vertices, edges)
+
+
+def trade_full(spark: SparkSession, sf_dir: str) -> DataGraph:
+    """trade with every returned line."""
+    return trade(spark, sf_dir, full=True)
+
 
+def coorder_dense(spark: SparkSession, sf_dir: str) -> DataGraph:
+    """coorder with lines that were not returned, too."""
+    return coorder(spark, sf_dir, dense=True)
 
-def similar_pairs(vectors: DataFrame, least: float, blocks: int = 8) -> DataFrame:
-    """(a, b, cosine) with a < b and cosine >= least, in block pairs, each a matrix product in a task."""
+
+#: Vectors of one block: a task holds two blocks and their products.
+VECTORS_PER_BLOCK = 2048
+
+
+def similar_pairs(vectors: DataFrame, least: float, per_block: int = VECTORS_PER_BLOCK) -> DataFrame:
+    """(a, b, cosine) with a < b and cosine >= least, in pairs of blocks of bounded size, each a matrix product in a task."""
+    blocks = -(-vectors.count() // per_block) or 1
     block = F.pmod(F.xxhash64("id"), F.lit(blocks)).cast("int")
     dealt = vectors.withColumn("block", block).withColumn("other", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
     dealt = dealt.select("id", "x", "block", F.least("block", "other").alias("lo"), F.greatest("block", "other").alias("hi"))
@@ -135,7 +182,8 @@ def vecnn(spark: SparkSession, sf_dir: str, least: float = 0.3) -> DataGraph:
 
 def _numbered(names: DataFrame, kind: int) -> DataFrame:
     """(name, v): names numbered in order, times 8, plus the kind."""
-    return names.select("name").distinct().select("name", ((F.row_number().over(Window.orderBy("name")) - 1).cast("long") * 8 + kind).alias("v"))
+    places = numbered(names.select("name").distinct(), ["name"], Store(names.sparkSession))
+    return places.select("name", (F.col("nth").cast("long") * 8 + kind).alias("v"))
 
 
 def sites(spark: SparkSession, sf_dir: str) -> DataGraph:
@@ -150,13 +198,44 @@ def sites(spark: SparkSession, sf_dir: str) -> DataGraph:
     return DataGraph.from_edges("sites", vertices, edges)
 
 
+#: Words whose sequence anchors a text that is looked for in others.
+ANCHOR = 4
+
+
+def contained(docs: DataFrame, items: DataFrame) -> DataFrame:
+    """(doc_id, item_id): which documents' texts contain which items' texts.
+
+    The inner words of an item stand between the same blanks in every text that contains it,
+    so the hash of its first inner ANCHOR words must be among those of the document's word
+    windows.  Items too short for an anchor are looked for one by one.
+    """
+    words = lambda text: F.split(text, "[ \\t\\n\\x0B\\f\\r]+")
+    keyed = items.select("item_id", F.col("text").alias("item"), words("text").alias("w")).withColumn("anchor", F.when(F.size("w") >= ANCHOR + 2, F.xxhash64(F.slice("w", 2, ANCHOR))))
+    w = words("text")
+    windows = F.transform(F.sequence(F.lit(1), F.size(w) - ANCHOR + 1), lambda i: F.xxhash64(F.slice(w, i, ANCHOR)))
+    spots = docs.where("text is not null").select("doc_id", F.explode(F.when(F.size(w) >= ANCHOR, F.array_distinct(windows)).otherwise(F.array().cast("array<bigint>"))).alias("anchor"))
+    likely = spots.join(keyed.where("anchor is not null").select("item_id", "anchor"), "anchor").select("doc_id", "item_id").distinct()
+    long = likely.join(docs.select("doc_id", "text"), "doc_id").join(items.select("item_id", F.col("text").alias("item")), "item_id").where(F.expr("contains(text, item)"))
+    short = [(r["item_id"], r["item"]) for r in keyed.where("anchor is null and item is not null").select("item_id", "item").limit(SHORT_ITEMS + 1).collect()]
+    if len(short) > SHORT_ITEMS:
+        raise ValueError(f"more than {SHORT_ITEMS} texts have fewer than {ANCHOR + 2} words")
+    if not short:
+        return long.select("doc_id", "item_id")
+    hits = F.filter(F.array(*[F.when(F.contains("text", F.lit(x)), F.lit(i)) for i, x in short]), lambda i: i.isNotNull())
+    return long.select("doc_id", "item_id").unionByName(docs.select("doc_id", F.explode(hits).alias("item_id")))
+
+
+#: Texts without an anchor that are looked for one by one; more are refused.
+SHORT_ITEMS = 200
+
+
 def docsim(spark: SparkSession, sf_dir: str) -> DataGraph:
     """Documents, lines of 40 characters or more that several share, and benchmark items that they contain."""
     docs, items = table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark")
     lines = docs.select("doc_id", F.explode(F.split("text", "\n")).alias("line")).select("doc_id", F.trim("line").alias("name")).where(F.length("name") >= 40).distinct()
     shared = lines.groupBy("name").agg(F.count(F.lit(1)).alias("n")).where("n >= 2")
     numbered = _numbered(shared, 1)
-    inside = docs.join(F.broadcast(items.select("item_id", F.col("text").alias("item"))), F.expr("contains(text, item)"))
+    inside = contained(docs, items)
     vertices = docs.select((F.col("doc_id") * 8).alias("v"), F.col("lang").alias("label")).unionByName(numbered.select("v", F.lit("line").alias("label"))).unionByName(items.select((F.col("item_id") * 8 + 2).alias("v"), F.lit("bench").alias("label")))
     edges = lines.join(numbered, "name").select((F.col("doc_id") * 8).alias("a"), F.col("v").alias("b")).unionByName(inside.select((F.col("doc_id") * 8).alias("a"), (F.col("item_id") * 8 + 2).alias("b")))
     return DataGraph.from_edges("docsim", vertices, edges)
@@ -169,6 +248,13 @@ def dialogue(spark: SparkSession, sf_dir: str) -> DataGraph:
     return DataGraph.from_edges("dialogue", rows.select("v", "label"), rows.select(F.col("v").alias("a"), nxt.alias("b")).where("b is not null"))
 
 
+def dialogue_directed(spark: SparkSession, sf_dir: str) -> DataGraph:
+    """dialogue whose edges lead from a turn to the next."""
+    rows = table(spark, sf_dir, "conversations").select((F.col("conv_id") * 64 + F.col("turn")).alias("v"), F.col("role").alias("label"), "conv_id", "turn")
+    nxt = F.lead("v").over(Window.partitionBy("conv_id").orderBy("turn"))
+    return DataGraph.from_edges("dialogue_directed", rows.select("v", "label"), rows.select(F.col("v").alias("a"), nxt.alias("b")).where("b is not null"), directed=True)
+
+
 def sessions(spark: SparkSession, sf_dir: str) -> DataGraph:
     """Events, labelled by type, joined to the next of their user."""
     rows = table(spark, sf_dir, "events")
@@ -186,7 +272,7 @@ def tiny(spark: SparkSession, sf_dir: str = "") -> DataGraph:
     return DataGraph.from_edges("tiny", vertices, spark.createDataFrame(list(TINY_EDGES), "a long, b long"))
 
 
-BUILDERS: dict[str, Callable[..., DataGraph]] = {f.__name__: f for f in (copurchase, coorder, trade, vecnn, sites, docsim, dialogue, sessions, tiny)}
+BUILDERS: dict[str, Callable[..., DataGraph]] = {f.__name__: f for f in (copurchase, coorder, coorder_dense, trade, trade_full, vecnn, sites, docsim, dialogue, dialogue_directed, sessions, tiny)}
 _built: dict[tuple, DataGraph] = {}
 
 
@@ -198,7 +284,7 @@ def graph(spark: SparkSession, sf_dir: str, name: str) -> DataGraph:
     return _built[key]
 
 
-def catalog(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = ("copurchase", "coorder", "trade", "dialogue", "sessions")) -> DataFrame:
+def catalog(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = ("copurchase", "coorder", "trade", "vecnn", "sites", "docsim", "dialogue", "sessions")) -> DataFrame:
     """graph, vertices, edges, labels of the graphs that a user can draw on."""
     out = None
     for name in names:
