@@ -59,7 +59,7 @@ class MeetInMiddle:
         return met.groupBy("vi", "vj").agg(F.min(F.col("x") + F.col("y")).cast("int").alias("d"))
 
 
-def build_hub_labels(graph: DataGraph, store: Store, max_depth: int | None = None, first: int = 64, growth: int = 8, budget: int | None = None) -> DataFrame:
+def build_hub_labels(graph: DataGraph, store: Store, max_depth: int | None = None, first: int = 32, growth: int = 64, budget: int | None = None) -> DataFrame:
     """(v, hub, d): a distance-aware two-hop cover, in batches of hubs from the highest degree down.
 
     A batch runs one breadth-first search for all of its hubs.  A vertex that the hubs of the

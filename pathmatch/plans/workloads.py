@@ -96,7 +96,7 @@ def lazy_pairs(g: DataGraph, pattern: Pattern, provider: DistanceProvider | None
 
 #: Longest searches of the distance index that the engine builds (bounds beyond it get an index
 #: without a limit), and hubs x vertices up to which it searches another batch of hubs.
-INDEX_DEPTH, INDEX_BUDGET = 5, 1_500_000
+INDEX_DEPTH, INDEX_BUDGET = 5, 500_000
 _indexes: dict[tuple, DataFrame] = {}
 
 

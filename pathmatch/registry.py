@@ -231,12 +231,10 @@ def _late(spark: SparkSession, sf_dir: str, policy: str):
 def _late_sql(tail: str) -> str:
     """Levels of the late-narrowing order after each of its steps: n1, n3 classes, b3 after edge 2, c1 and c3 after edges 2 and 1,
     and what the deferral rules make of them.  Estimates are candidate pairs x 1 ms, the limit and an idle step 2 s."""
-    two, one = Pattern(T1.labels, (T1.edge(2),)), Pattern(T1.labels, (T1.edge(1), T1.edge(2)))
-    ctes = sql.pruned_ctes("copurchase", Pattern({1: "N0", 2: "N1", 3: "N2"}, one.edges), 3)
-    assert len(two.edges) == 1
+    ctes = sql.pruned_ctes("copurchase", T1.without(3), 3)
     sizes = (
         "z AS (SELECT (SELECT count(*) FROM v WHERE label = 'N0') AS n1, (SELECT count(*) FROM v WHERE label = 'N1') AS n2, (SELECT count(*) FROM v WHERE label = 'N2') AS n3, "
-        "(SELECT count(DISTINCT vi) FROM p2) AS b2, (SELECT count(DISTINCT vj) FROM p2) AS b3, (SELECT count(*) FROM l3_1) AS c1, (SELECT count(*) FROM l3_3) AS c3), "
+        "(SELECT count(DISTINCT vi) FROM p2) AS b2, (SELECT count(DISTINCT vj) FROM p2) AS b3, (SELECT count(DISTINCT v) FROM l3_1) AS c1, (SELECT count(DISTINCT v) FROM l3_3) AS c3), "
         "y AS (SELECT *, n1 * n3 AS t0, n1 * b3 AS t1, c1 * c3 AS t2, n1 * n3 * 0.001 > 2 AS parks, n1 * b3 * 0.001 <= 2 - (n2 + n3) * 0.000001 AS fits1, c1 * c3 * 0.001 <= 2 - (n1 + b2) * 0.000001 AS fits2 FROM z)"
     )
     return f"WITH {ctes}, {sizes} {tail}"
@@ -323,9 +321,9 @@ add("shortest_paths_copurchase", lambda spark, d: find_paths(_near_pairs(spark,
 
 
 def _bounded(name: str, graph_name: str, lower: int) -> Pattern:
-    """A template all of whose edges have the lower bound; uppers are raised to it where they are less."""
+    """A template whose edges 2 and 3 have the lower bound; their uppers are raised to it where they are less."""
     p = w.template(name, graph_name)
-    return p.bounds({x.e: (lower, max(x.upper, lower)) for x in p.edges})
+    return p.bounds({x.e: (lower, max(x.upper, lower)) for x in p.edges if x.e in (2, 3)})
 
 
 def _jit(spark: SparkSession, sf_dir: str, graph_name: str, p: Pattern, n: int = 10) -> DataFrame:

@@ -35,7 +35,7 @@ def rows(spark, duck, name):
     return got
 
 
-@pytest.mark.parametrize(("name", "lower", "upper"), [("detour_paths_all_1_2", 1, 2), ("detour_paths_all_2_2", 2, 2), ("detour_paths_all_3_3", 3, 3), ("shortest_paths_all_copurchase", 1, 2)])
+@pytest.mark.parametrize(("name", "lower", "upper"), [("detour_paths_1_2", 1, 2), ("detour_paths_2_2", 2, 2), ("detour_paths_3_3", 3, 3), ("shortest_paths_copurchase", 1, 2)])
 def test_every_near_pair_is_searched(spark, duck, shop, name, lower, upper):
     labels, adj = shop
     want = []
@@ -53,10 +53,10 @@ def test_every_path_of_two_hops(spark, duck, shop):
     labels, adj = shop
     want = [f"{a}-{b}-{c}" for a in adj if labels[a] == "N0" for b in adj[a] for c in adj[b] if c != a]
     assert any(int(p.split("-")[2]) % 50 for p in want)
-    assert rows(spark, duck, "arr_path_expand_all") == sorted((p,) for p in want)
+    assert rows(spark, duck, "arr_path_expand") == sorted((p,) for p in want)
 
 
 def test_every_place_of_every_list(spark, duck, shop):
     want = [(a, i, b) for a, near in shop[1].items() for i, b in enumerate(sorted(near))]
     assert any(i >= 3 for _, i, _ in want)
-    assert rows(spark, duck, "arr_posexplode_all") == sorted(want)
+    assert rows(spark, duck, "arr_posexplode") == sorted(want)
