@@ -21,14 +21,16 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import Scratch
+from .common import Scratch, bounded
 from .tokens import default_path, tokenizer
 
 CAPACITY, END_ID = 4096, 1
 #: Islands, their populations, generations between migrations, and migrations.
-ISLANDS, POPULATION, GENERATIONS, EPOCHS = 4, 3, 4, 2
+ISLANDS, POPULATION, GENERATIONS, EPOCHS = 4, 6, 10, 2
 #: A bin is well filled, and may be inherited whole, if it leaves at most so many places.
 SPARE = 2
+#: Different lengths up to which displaced pieces are tried in threes, a search whose cost grows with their square.
+TRIPLED = 400
 
 Pattern = tuple  # ((length, how many), ...), longest first
 Packing = dict  # Pattern -> copies
@@ -118,52 +120,85 @@ def crossover(mother: Packing, father: Packing, pieces: dict, capacity: int, rng
     return best_fit({n: k for n, k in left.items() if k}, capacity, child)
 
 
+def triples(loose: dict, capacity: int) -> Packing:
+    """Well-filled bins of three pieces, from the longest piece down; takes them out of `loose`."""
+    out: Packing = {}
+    for first in sorted(loose, reverse=True):
+        while loose[first] > 0:
+            left = loose.copy()
+            left[first] -= 1
+            lengths = sorted(n for n, k in left.items() if k and n <= capacity - first)
+            low, high, best = 0, len(lengths) - 1, None
+            while low <= high:
+                a, b = lengths[low], lengths[high]
+                total = a + b
+                if total > capacity - first or (low == high and left[a] < 2):
+                    high -= 1
+                    continue
+                if best is None or total > best[0]:
+                    best = (total, a, b)
+                low += 1
+            if best is None or capacity - first - best[0] > SPARE:
+                break
+            need = Counter([first, best[1], best[2]])
+            copies = min(loose[n] // k for n, k in need.items())
+            for n, k in need.items():
+                loose[n] -= k * copies
+            pattern = tuple(sorted(need.items(), reverse=True))
+            out[pattern] = out.get(pattern, 0) + copies
+    return out
+
+
 def mutate(packing: Packing, capacity: int, rng: random.Random) -> Packing:
-    """Empties the worst bins and a few others, and puts their pieces back in a perturbed order."""
+    """Empties the worst bins and a few others, and puts their pieces back, at times as triples
+    first, by best fit in a perturbed order."""
     items = sorted(packing.items(), key=lambda x: -room(x[0], capacity))
-    worst = max(1, len(items) // 10)
+    worst, share = max(1, len(items) // 10), rng.choice((0.05, 0.3))
     out, loose = {}, Counter()
     for i, (pattern, copies) in enumerate(items):
-        gone = copies if i < worst and room(pattern, capacity) > 0 else (1 if rng.random() < 0.05 else 0)
+        gone = copies if i < worst and room(pattern, capacity) > 0 else (1 if rng.random() < share else 0)
         if copies > gone:
             out[pattern] = copies - gone
         for n, k in pattern:
             loose[n] += k * gone
     loose = {n: k for n, k in loose.items() if k}
+    if len(loose) <= TRIPLED and rng.random() < 0.7:
+        for pattern, copies in triples(loose, capacity).items():
+            out[pattern] = out.get(pattern, 0) + copies
+        loose = {n: k for n, k in loose.items() if k}
     order = sorted(loose, key=lambda n: -n * (1 + 0.1 * rng.random()))
     return best_fit(loose, capacity, out, order)
 
 
 def evolve(pieces: dict, capacity: int, seed: int, elites: list, generations: int, population: int) -> Packing:
-    """One island for some generations, from the elites that came to it."""
+    """One island: all its generations, from the elites that came to it and packings of perturbed order."""
     rng = random.Random(seed)
-    least = -(-sum(n * k for n, k in pieces.items()) // capacity)
-    people = [*elites, best_fit(pieces, capacity)][:population]
-    while len(people) < population and sum(min(people, key=lambda p: score(p, capacity)).values()) > least:
+    people = list(elites)[:population]
+    while len(people) < population:
         order = sorted(pieces, key=lambda n: -n * (1 + 0.05 * (len(people) + 1) * rng.random()))
         people.append(best_fit(pieces, capacity, None, order))
     for _ in range(generations):
         people.sort(key=lambda p: score(p, capacity))
-        if sum(people[0].values()) <= least:
-            break
         mother, father = people[0], people[rng.randrange(1, len(people))] if len(people) > 1 else people[0]
         if rng.random() < 0.5:
             mother, father = father, mother
         child = mutate(crossover(mother, father, pieces, capacity, rng), capacity, rng)
-        people[-1] = min(people[-1], child, key=lambda p: score(p, capacity))
+        if child not in people:
+            people[-1] = min(people[-1], child, key=lambda p: score(p, capacity))
     return min(people, key=lambda p: score(p, capacity))
 
 
 def plan_bins(spark: SparkSession, pieces: dict, capacity: int, islands: int = ISLANDS, epochs: int = EPOCHS, generations: int = GENERATIONS, population: int = POPULATION) -> Packing:
-    """Islands evolve as tasks; after each epoch every island's best goes on to the next one in the ring."""
+    """Islands evolve as tasks; after each epoch every island's best goes on to the next one in the ring.
+
+    Best fit, longest first, is one elite of the first island.  Every epoch runs, also where
+    the number of sequences cannot fall any more: what then improves is how full most are.
+    """
     if not pieces:
         return {}
-    least = -(-sum(n * k for n, k in pieces.items()) // capacity)
     best = best_fit(pieces, capacity)
-    ring: list[list] = [[best] for _ in range(islands)]
+    ring: list[list] = [[best] if not i else [] for i in range(islands)]
     for epoch in range(epochs):
-        if sum(best.values()) <= least:
-            break
         state = pickle.dumps((pieces, ring))
 
         def island(batches: Iterator[pa.RecordBatch], state: bytes = state, epoch: int = epoch) -> Iterator[pa.RecordBatch]:
@@ -173,7 +208,7 @@ def plan_bins(spark: SparkSession, pieces: dict, capacity: int, islands: int = I
                     found = evolve(own, capacity, 1000 * epoch + i, all_elites[i], generations, population)
                     yield pa.RecordBatch.from_arrays([pa.array([i], pa.int64()), pa.array([pickle.dumps(found)], pa.binary())], names=["island", "packing"])
 
-        rows = spark.range(0, islands, 1, islands).mapInArrow(island, "island long, packing binary").collect()
+        rows = spark.range(0, islands, 1, islands).mapInArrow(island, "island long, packing binary").collect()  # bounded by the capacity
         found = {r["island"]: pickle.loads(bytes(r["packing"])) for r in rows}
         best = min([best, *found.values()], key=lambda p: score(p, capacity))
         ring = [[found[i], found[(i - 1) % islands]] for i in range(islands)]
@@ -249,7 +284,6 @@ def pack(docs: DataFrame, capacity: int = CAPACITY, path: str | None = None, end
     may be null or repeat, each row is packed; no rows give no rows.
     """
     spark, scratch = docs.sparkSession, Scratch(docs.sparkSession)
-    scratch.release()
     schema = "doc_id long, piece int, start long, length long, ids_crc32 long, task int, nth long"
     pieces = scratch.save(docs.select("doc_id", "text").mapInArrow(_pieces(path or default_path(), capacity, end_id), schema), "pieces")
     counts = pieces.groupBy("length", "task").agg(F.count(F.lit(1)).alias("n"))
@@ -257,5 +291,6 @@ def pack(docs: DataFrame, capacity: int = CAPACITY, path: str | None = None, end
     bases = scratch.save(counts.select("length", "task", "n", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("base")), "bases")
     histogram = {r[0]: r[1] for r in bases.groupBy("length").agg(F.sum("n")).collect()}  # at most `capacity` rows
     places = _places(plan_bins(spark, histogram, capacity))
-    ranked = pieces.join(bases.drop("n"), ["length", "task"]).select("doc_id", "piece", "start", "length", "ids_crc32", (F.col("base") + F.col("nth")).alias("rank"))
+    # lengths x tasks grow with the corpus: sent to all only below a counted size, else both sides are shuffled
+    ranked = pieces.join(bounded(bases.drop("n"), 24), ["length", "task"]).select("doc_id", "piece", "start", "length", "ids_crc32", (F.col("base") + F.col("nth")).alias("rank"))
     return ranked.mapInArrow(_place(places), "doc_id long, piece int, start long, length long, ids_crc32 long, sequence_id long, offset long")
