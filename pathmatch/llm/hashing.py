@@ -43,9 +43,10 @@ class Words:
     """The words of a run of texts, divided by the six ASCII blanks.
 
     hash: of each word; row: the text each belongs to; first, count: of each text's words.
+    seed: another one gives hashes that are independent of the first.
     """
 
-    def __init__(self, column: pa.Array, lower: bool = False):
+    def __init__(self, column: pa.Array, lower: bool = False, seed: int = 20240607):
         from pyarrow import compute as pc
 
         column = pc.fill_null(column.cast(pa.large_string()), "")
@@ -66,7 +67,7 @@ class Words:
         cut = edge[1:][edge[1:] > 0]
         ends[cut] = inside[cut - 1]
         begin, end = np.flatnonzero(begins), np.flatnonzero(ends)
-        codes = np.random.default_rng(20240607).integers(1, 2**63, 256, dtype=np.uint64) | np.uint64(1)
+        codes = np.random.default_rng(seed).integers(1, 2**63, 256, dtype=np.uint64) | np.uint64(1)
         if lower:
             codes[65:91] = codes[97:123]
         powers, inverse = _powers(n + 1)

@@ -1,9 +1,12 @@
 """Repeated word windows, found level by level: windows that repeat at one length alone are doubled.
 
-Levels are length / 4, length / 2 and length words.  At the first level only the smallest
-hash of every full window stands for it: equal windows choose equal places, so no repeat
-is lost, and an eighth of the places are counted.  A place that repeats is extended to the
-half on either side that lies within the window, and what still repeats to whole windows.
+Levels are length / 4, length / 2 and length words, and end early where no candidate
+survives; `repeat_levels` goes on doubling until none does.  At the first level only the
+smallest hash of every full window stands for it: equal windows choose equal places, so no
+repeat is lost, and an eighth of the places are counted.  A place that repeats is extended
+to the half on either side that lies within the window, and what still repeats to whole
+windows.  Candidates carry 64-bit hashes, whose collisions only add candidates; whole
+windows are told apart by 128 bits.
 """
 
 from __future__ import annotations
@@ -25,6 +28,8 @@ from .hashing import Words, mix, slices
 HELD = 500_000
 #: Stands for a null id, before all others.
 NO_ID = -(1 << 63)
+#: Of the second hash of whole windows.
+OTHER_SEED = 777_767_777
 
 
 def _pair(a: np.ndarray, gap: int, salt: int) -> np.ndarray:
@@ -101,6 +106,7 @@ def _third_level(length: int):
         for part, w in _slices(batches):
             base = w.windows(quarter) | np.uint64(1)
             whole = _pair(_pair(base, quarter, 1), 2 * quarter, 2)
+            other = Words(part.column(1), seed=OTHER_SEED).windows(length)
             marks = np.zeros(len(base) + 1, np.int64)
             lists = part.column(3)
             at = lists.flatten().to_numpy(zero_copy_only=False).astype(np.int64)
@@ -116,7 +122,7 @@ def _third_level(length: int):
             np.add.at(marks, high[ok] + 1, -1)
             start = np.flatnonzero((np.cumsum(marks)[:-1] > 0) & (w.left >= length)) if len(base) else np.zeros(0, np.int64)
             rows = w.row[start]
-            held.append((whole[start], part.column(0).to_numpy()[rows], part.column(2).to_numpy()[rows], start - w.first[rows]))
+            held.append((whole[start], other[start], part.column(0).to_numpy()[rows], part.column(2).to_numpy()[rows], start - w.first[rows]))
             if sum(len(x[0]) for x in held) >= HELD:
                 yield _firsts(held)
                 held = []
@@ -128,13 +134,13 @@ def _third_level(length: int):
 
 def _firsts(held: list) -> pa.RecordBatch:
     """Of equal windows in a task only the first is still in doubt; the others are repeats already."""
-    key, doc, text, start = (np.concatenate(x) for x in zip(*held, strict=True))
-    order = np.lexsort((start, text, doc, key) if text.any() else (start, doc, key))
-    key, doc, text, start = key[order], doc[order], text[order], start[order]
+    key, other, doc, text, start = (np.concatenate(x) for x in zip(*held, strict=True))
+    order = np.lexsort((start, text, doc, other, key) if text.any() else (start, doc, other, key))
+    key, other, doc, text, start = key[order], other[order], doc[order], text[order], start[order]
     again = np.zeros(len(key), bool)
-    again[1:] = key[1:] == key[:-1]
+    again[1:] = (key[1:] == key[:-1]) & (other[1:] == other[:-1])
     key = np.where(again, mix((doc ^ text).view(np.uint64) * np.uint64(31) + start.astype(np.uint64)), key)
-    return pa.RecordBatch.from_arrays([pa.array(key.view(np.int64)), pa.array(again), pa.array(doc), pa.array(text), pa.array(start.astype(np.int32))], names=["h", "again", "doc_id", "text_id", "start"])
+    return pa.RecordBatch.from_arrays([pa.array(key.view(np.int64)), pa.array(other.view(np.int64)), pa.array(again), pa.array(doc), pa.array(text), pa.array(start.astype(np.int32))], names=["h", "g", "again", "doc_id", "text_id", "start"])
 
 
 def _kept(n: int, starts: pa.ListScalar, copied: bool, length: int) -> np.ndarray | None:
@@ -199,6 +205,76 @@ def _named(rows: DataFrame, key: str, shared: DataFrame | None) -> DataFrame:
     return rows.join(shared, key, "left").withColumn("text_id", F.when(F.col("shared"), F.col("x")).otherwise(F.lit(0).cast("long"))).drop("shared")
 
 
+def _later_starts(heads: DataFrame, length: int, scratch: Scratch) -> DataFrame:
+    """(doc_id, text_id, starts): windows of `length` words that also start earlier; heads: (doc_id, text, text_id)."""
+    row = ["doc_id", "text_id"]
+    none = heads.sparkSession.createDataFrame([], "doc_id long, text_id long, starts array<int>")
+    level = scratch.save(_repeated(heads.select("doc_id", "text").mapInArrow(_first_level(length), "h long"), "h"), "level-1")
+    if level.isEmpty():
+        return none
+    spots = heads.mapInArrow(_second_level(length), "h long, doc_id long, text_id long, at int, right long, left long").join(level, "h")
+    spots = scratch.save(spots.select(*row, "at", "right", "left"), "spots")
+    halves = spots.select(*row, F.explode(F.array(F.struct(F.col("right").alias("half"), F.col("at").alias("at")), F.struct(F.col("left").alias("half"), (-F.col("at") - 1).alias("at")))).alias("s")).select(*row, "s.half", "s.at").where("half is not null")
+    level = scratch.save(_repeated(halves, "half"), "level-2")
+    if level.isEmpty():
+        return none
+    spots = halves.join(level, "half").groupBy(*row).agg(F.collect_list("at").alias("at"))
+    spots = scratch.save(spots, "doubled")
+    scratch.drop("level-1", "spots", "level-2")
+    whole = heads.join(spots, row).select("doc_id", "text", "text_id", "at")
+    windows = whole.mapInArrow(_third_level(length), "h long, g long, again boolean, doc_id long, text_id long, start int")
+    # a task has sent one row at most for HELD windows of a kind, so groups stay far below the number of rows
+    nth = F.row_number().over(Window.partitionBy("h", "g", "again").orderBy(*row, "start"))
+    again = windows.withColumn("nth", nth).where("again or nth > 1").groupBy(*row).agg(F.collect_list("start").alias("starts"))
+    again = scratch.save(again, "again")
+    scratch.drop("doubled")
+    return again
+
+
+def _windows_of(length: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Windows of `length` words, of all places or of those whose two halves both survived."""
+        for part, w in _slices(batches):
+            ok = w.left >= length
+            if part.num_columns > 2:
+                half, lists = np.zeros(len(w.hash) + length, bool), part.column(2)
+                sizes = np.diff(lists.offsets.to_numpy())
+                at = lists.flatten().to_numpy(zero_copy_only=False).astype(np.int64) + w.first[np.repeat(np.arange(len(sizes)), sizes)]
+                half[at] = True
+                ok &= half[: len(ok)] & half[length // 2 : length // 2 + len(ok)]
+            start = np.flatnonzero(ok)
+            rows = w.row[start]
+            pair = [Words(part.column(1), seed=s).windows(length)[start] for s in (20240607, OTHER_SEED)]
+            yield pa.RecordBatch.from_arrays([*[pa.array(x.view(np.int64)) for x in pair], part.column(0).take(pa.array(rows)), pa.array((start - w.first[rows]).astype(np.int32))], names=["h", "g", "doc_id", "start"])
+
+    return run
+
+
+def repeat_levels(docs: DataFrame, first: int = 20) -> DataFrame:
+    """doc_id and longest: the greatest length first * 2**k at which the document still has a window that
+    occurs elsewhere or twice; documents without any are left out.
+
+    Windows that repeat at one length alone are extended to twice that length, level by level,
+    until no candidates survive.  Ids must be distinct; null ids and texts have no windows.
+    """
+    scratch = Scratch(docs.sparkSession)
+    texts = docs.select("doc_id", "text").where("doc_id is not null and text is not null")
+    rows, length, out = texts, first, None
+    while True:
+        windows = rows.mapInArrow(_windows_of(length), "h long, g long, doc_id long, start int")
+        counts = windows.groupBy("h", "g").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("h", "g")
+        hits = scratch.save(counts, f"hits-{length}")
+        if hits.isEmpty():
+            break
+        found = scratch.save(windows.join(hits, ["h", "g"]).groupBy("doc_id").agg(F.collect_list("start").alias("at")), f"level-{length}")
+        level = found.select("doc_id", F.lit(length).alias("length"))
+        out = level if out is None else out.unionByName(level)
+        rows, length = texts.join(found, "doc_id"), 2 * length
+    if out is None:
+        return docs.sparkSession.createDataFrame([], "doc_id long, longest int")
+    return out.groupBy("doc_id").agg(F.max("length").alias("longest"))
+
+
 def repeated_starts(docs: DataFrame, length: int = 20) -> DataFrame:
     """The documents (columns c0, c1, ... in their order, but doc_id and text) with _starts and _copied.
 
@@ -215,7 +291,6 @@ def repeated_starts(docs: DataFrame, length: int = 20) -> DataFrame:
     if length % 4:
         raise ValueError("length must be a multiple of 4")
     scratch = Scratch(docs.sparkSession)
-    scratch.release()
     digest = [F.xxhash64(F.lit(salt), "text") for salt in (1, 2)]
     texts = docs.select(F.coalesce("doc_id", F.lit(NO_ID)).alias("doc_id"), "text").where(F.col("text").isNotNull())
     keys = scratch.save(texts.select("doc_id", digest[0].alias("x"), digest[1].alias("y")), "keys")
@@ -235,26 +310,9 @@ def repeated_starts(docs: DataFrame, length: int = 20) -> DataFrame:
         once = heads.join(twice, ["doc_id", "x", "y"], "left_semi").dropDuplicates(["doc_id", "x", "y"])
         heads = heads.join(twice, ["doc_id", "x", "y"], "left_anti").unionByName(scratch.save(once, "once"))
     heads = _named(heads, "doc_id", shared).select("doc_id", "text", "text_id")
-    row = ["doc_id", "text_id"]
 
-    level = scratch.save(_repeated(heads.select("doc_id", "text").mapInArrow(_first_level(length), "h long"), "h"), "level-1")
-    scratch.release()
-    spots = heads.mapInArrow(_second_level(length), "h long, doc_id long, text_id long, at int, right long, left long").join(level, "h")
-    spots = scratch.save(spots.select(*row, "at", "right", "left"), "spots")
-    halves = spots.select(*row, F.explode(F.array(F.struct(F.col("right").alias("half"), F.col("at").alias("at")), F.struct(F.col("left").alias("half"), (-F.col("at") - 1).alias("at")))).alias("s")).select(*row, "s.half", "s.at").where("half is not null")
-    level = scratch.save(_repeated(halves, "half"), "level-2")
-    spots = halves.join(level, "half").groupBy(*row).agg(F.collect_list("at").alias("at"))
-    spots = scratch.save(spots, "doubled")
-    scratch.drop("level-1", "spots", "level-2")
-    scratch.release()
-    whole = heads.join(spots, row).select("doc_id", "text", "text_id", "at")
-    windows = whole.mapInArrow(_third_level(length), "h long, again boolean, doc_id long, text_id long, start int")
-    # a task has sent one row at most for HELD windows of a kind, so groups stay far below the number of rows
-    nth = F.row_number().over(Window.partitionBy("h", "again").orderBy(*row, "start"))
-    again = windows.withColumn("nth", nth).where("again or nth > 1").groupBy(*row).agg(F.collect_list("start").alias("starts"))
-    again = scratch.save(again, "again")
-    scratch.drop("doubled", "once")
-    scratch.release()
+    again = _later_starts(heads, length, scratch)
+    scratch.drop("once")
     again = again.withColumnRenamed("doc_id", "key")
     some = some.select(F.col("doc_id").alias("key"), "x", "y", F.lit(True).alias("copied"))
     names = [c if c in ("doc_id", "text") else f"c{i}" for i, c in enumerate(docs.columns)]
