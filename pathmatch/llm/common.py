@@ -3,10 +3,8 @@
 from __future__ import annotations
 
 import atexit
-import gc
 import sys
 import tempfile
-import time
 import types
 import uuid
 
@@ -34,9 +32,11 @@ def forget() -> None:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a temporary one only where none is set (tests)."""
+    """The folder that driver and executors share; where none is set, a temporary one in local mode, an error on a cluster."""
     found = spark.conf.get("spark.checkpoint.dir", None)
     if not found:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that driver and executors share")
         found = tempfile.mkdtemp(prefix="pathmatch-")
         spark.conf.set("spark.checkpoint.dir", found)
     return found
@@ -65,19 +65,6 @@ class Scratch:
         if self.spark.sparkContext._jsc is not None:
             self._delete(self.root)
 
-    def release(self) -> None:
-        """Lets Spark remove the shuffle files of finished steps, and executors give back heap that is not in use.
-
-        Without that, an executor's heap stays as large as its busiest step made it, beside
-        the memory that the Python workers of the next step need.
-        """
-        for _ in range(2):
-            gc.collect()
-            self.spark.sparkContext._jvm.System.gc()
-            time.sleep(0.2)
-        n = self.spark.sparkContext.defaultParallelism
-        self.spark.range(0, n, 1, n).select(F.call_function("reflect", F.lit("java.lang.System"), F.lit("gc"))).collect()
-
     def _delete(self, path: str) -> None:
         jvm = self.spark.sparkContext._jvm
         where = jvm.org.apache.hadoop.fs.Path(path)
@@ -85,8 +72,8 @@ class Scratch:
 
 
 def bounded(df: DataFrame, row_bytes: int, limit: int = BROADCAST_BYTES) -> DataFrame:
-    """Marks a written table for broadcast if its counted rows fit the limit; else Spark shuffles it."""
-    return F.broadcast(df) if df.count() * row_bytes <= limit else df
+    """Marks a written table for broadcast if its counted rows fit the limit; else both sides are shuffled."""
+    return F.broadcast(df) if df.count() * row_bytes <= limit else df.hint("merge")
 
 
 def utf8_size(text: str | Column) -> Column:

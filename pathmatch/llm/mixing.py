@@ -117,7 +117,6 @@ def _position(turn: Column, schedules: tuple) -> Column:
 
 def mix(docs: DataFrame, budget: float = BUDGET, weights: tuple = WEIGHTS, schedules: tuple = SCHEDULES) -> DataFrame:
     """The documents of the mix, a row for each time one is taken, sorted over training time."""
-    Scratch(docs.sparkSession).release()
     names, sizes = docs.columns, docs.select("source", "text").mapInArrow(_count_words, "source string, text string, size long")
     totals = sizes.groupBy("source").agg(F.sum("size"), F.count(F.lit(1)))
     plain = docs.select([F.col(f"`{c}`").alias("text" if c == "text" else f"c{i}") for i, c in enumerate(names)])

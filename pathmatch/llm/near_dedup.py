@@ -236,10 +236,8 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataF
     (null) and is kept.  Equal rows give equal results.
     """
     scratch = Scratch(docs.sparkSession)
-    scratch.release()
     sketches = docs.select("doc_id", "text").mapInArrow(_sketch(words), "doc_id long, n_shingles long, high long, low long, registers binary")
     sketches = scratch.save(sketches, "sketches")
-    scratch.release()
     known = sketches.where("n_shingles > 0 and doc_id is not null")
     classes = known.groupBy("high", "low", "n_shingles").agg(F.min("doc_id").alias("node"), F.count(F.lit(1)).alias("copies"))
     copied = bounded(scratch.save(classes.where("copies > 1").select("high", "low", F.col("node").alias("head")), "copied"), 24)
@@ -251,7 +249,6 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataF
     buckets = scratch.save(full.groupBy("members", "least", "most", "mark").agg(F.min("band").alias("band")).select("band", "members", "least", "most"), "buckets")
     members = scratch.save(bands.join(bounded(buckets, 32), "band").select("band", "members", "least", "most", "node"), "members")
     nodes = scratch.save(members.select("node").distinct(), "nodes")
-    scratch.release()
 
     texts = docs.select(F.col("doc_id").alias("node"), "text").join(bounded(nodes, 8), "node", "left_semi")
     sets = scratch.save(texts.mapInArrow(_set_rows(words), "node long, shingles array<bigint>"), "sets")
@@ -264,7 +261,6 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataF
     likely = scratch.save(likely.where(F.col("estimate") >= t - ERRORS * F.sqrt(t * (1 - t) / F.col("filled"))).select("a", "b"), "likely")
     links = scratch.save(_confirmed(likely, sets, percent), "links")
     scratch.drop("likely", "pairs", "copied", "later")
-    scratch.release()
     roots = components(links, scratch, "star")
 
     inside = members.where("members > 2").select("band", "node").join(bounded(roots, 16), "node", "left").select("band", "node", F.coalesce("root", "node").alias("comp"))
@@ -279,7 +275,6 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataF
     more = _block_pairs(rest, crowds).join(sets, "node").groupBy("band", "left", "right").applyInArrow(_compare_block(percent), "a long, b long")
     more = scratch.save(more, "more")
     scratch.drop("sets", "some", "members", "rest", "near")
-    scratch.release()
     everything = joined(roots, more, scratch, "all")
     classed = classes.select("high", "low", "n_shingles", "node")
     named = classed.join(bounded(everything, 16), "node", "left").select("high", "low", "n_shingles", F.coalesce("root", "node").alias("root"))

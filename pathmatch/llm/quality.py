@@ -162,7 +162,6 @@ def _sample(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def train(docs: DataFrame, labels: DataFrame) -> CoTrained:
     """Fits both views on a sample of at most LABELLED and UNLABELLED documents, drawn by a hash of their ids."""
     scratch = Scratch(docs.sparkSession)
-    scratch.release()
     order = F.xxhash64(F.lit(23), "doc_id")
     clean = labels.where("quality is not null and doc_id is not null").groupBy("doc_id").agg(F.min("quality").alias("label"))
     clean = scratch.save(clean, "labels")

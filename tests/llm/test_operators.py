@@ -421,6 +421,27 @@ def test_genetic_steps_keep_pieces_and_never_lose_to_best_fit():
         assert sum(found.values()) <= sum(start.values())
 
 
+def test_islands_beat_best_fit_where_it_misses_the_optimum(spark):
+    """Forty bins of three pieces each: best fit needs 47, the islands come near the optimum."""
+    rng, pieces = random.Random(1), Counter()
+    for _ in range(40):
+        a = rng.randint(380, 490)
+        b = rng.randint(250, (1000 - a) // 2)
+        pieces.update((a, b, 1000 - a - b))
+    plain = sum(packing.best_fit(pieces, 1000).values())
+    found = packing.plan_bins(spark, pieces, 1000, islands=3, epochs=3, generations=40, population=6)
+    count = Counter()
+    for pattern, copies in found.items():
+        count.update({n: k * copies for n, k in pattern})
+    assert count == pieces and 40 <= sum(found.values()) <= plain - 3
+
+
+def test_islands_run_where_best_fit_meets_the_bound(spark):
+    pieces = Counter({50: 2, 30: 4, 20: 4})
+    found = packing.plan_bins(spark, pieces, 100)
+    assert sum(found.values()) == 3 and packing.plan_bins(spark, {}, 100) == {}
+
+
 def rule_brute(host, path):
     best = None
     for h, p, verdict in url_filter.RULES:

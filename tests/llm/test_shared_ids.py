@@ -54,3 +54,22 @@ def test_rows_that_share_an_id(spark):
     left = Counter((r["doc_id"], " ".join((r["text"] or "").split())) for r in substring_dedup.without_repeats(docs).collect())
     assert left == Counter((i, " ".join(want[i, t or ""])) for i, t in rows if want[i, t or ""] or not (t or ""))
     assert left[5, rows[0][1]] == 3
+
+
+def test_words_of_two_texts_under_one_id_and_of_three_null_ids(spark):
+    """The cases of a review: a text that repeats a smaller id's, beside another under the same id."""
+    a, b, c = prose(41, 25), prose(42, 40), prose(43, 100)
+    join = " ".join
+    rows = [(1, join(a)), (5, join(b + a)), (5, join(c)), (None, join(prose(44, 30))), (None, join(prose(45, 30))), (None, join(prose(46, 30)))]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    got = {(r["doc_id"], r["n_words"]): r["n_removed"] for r in substring_dedup.drop_repeated_windows(docs).collect()}
+    assert got == {(1, 25): 0, (5, 65): 25, (5, 100): 0, (None, 30): 0}
+
+
+def test_doubling_ends_where_nothing_survives(spark):
+    long, mid = prose(51, 500), prose(52, 90)
+    rows = [(1, " ".join(long + prose(53, 70))), (2, " ".join(prose(54, 31) + long)), (3, " ".join(mid + prose(55, 40) + mid[:45])), (4, " ".join(prose(56, 300))), (5, None), (6, "")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    assert dict(map(tuple, substring_dedup.repeat_levels(docs).collect())) == {1: 320, 2: 320, 3: 40}
+    assert substring_dedup.repeat_levels(docs.where("doc_id > 3")).count() == 0
+    assert substring_dedup.drop_repeated_windows(docs.where("doc_id > 3")).agg({"n_removed": "sum"}).first()[0] == 0
