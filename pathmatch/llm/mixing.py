@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 from collections.abc import Iterator
-from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -11,7 +10,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import LongType, StructField, StructType
 
-from .common import Scratch, block_bits, hash_block, running_sums
+from .common import Scratch, block_bits, hash_block, running_sums, uniform
 from .hashing import slices
 
 #: Weights of the sources in code point order (null last), repeating.
@@ -74,8 +73,20 @@ def _time(part: Column, knots: tuple) -> Column:
     return out
 
 
+def _position(turn: Column, schedules: tuple) -> Column:
+    """Training time, 0 to 1, at which a source's schedule asks for the middle of a document in one
+    pass over the source; null if the demand ends before."""
+    asked = F.col("before") + turn * F.col("source_size") + F.col("size") / 2
+    part = asked / F.greatest(F.col("target"), F.lit(1e-9))
+    out = _time(part, schedules[0])
+    for i, knots in enumerate(schedules[1:], 1):
+        out = F.when(F.col("schedule") == i, _time(part, knots)).otherwise(out)
+    return F.when(asked <= F.col("target"), out)
+
+
 def _planned(rows: DataFrame, totals: DataFrame, budget: float, weights: tuple, schedules: tuple) -> DataFrame:
-    """rows (…, source, size, order) with source_size, target, copies and the line of their source."""
+    """rows (…, source, size, order) with source_size, target and positions: the training times of the
+    passes that take the document, in order."""
     found = {r[0]: (int(r[1]), r[2]) for r in totals.collect()}  # a row for each source
     goal = targets({s: n for s, (n, _) in found.items()}, budget, MOST_PASSES, weights)
     order = sorted(s for s in found if s is not None) + [s for s in found if s is None]
@@ -84,47 +95,41 @@ def _planned(rows: DataFrame, totals: DataFrame, budget: float, weights: tuple,
     rows = rows.withColumn("block", hash_block(F.col("order"), bits))
     line = running_sums(rows, ["source"], "block", ["order", "doc_id", "size"], {"before": "size"})
     line = line.join(F.broadcast(plan), F.col("source").eqNullSafe(F.col("plan_source"))).drop("plan_source")
-    at = [F.col("before") + F.lit(k) * F.col("source_size") + F.col("size") / 2 for k in range(MOST_PASSES)]
-    return line.withColumn("copies", reduce(lambda a, b: a + b, [(x <= F.col("target")).cast("int") for x in at]))
+    turns = F.array(*[_position(F.lit(k), schedules) for k in range(MOST_PASSES)])
+    return line.withColumn("positions", F.filter(turns, lambda p: p.isNotNull()))
 
 
 def mixed_sizes(docs: DataFrame, budget: float = BUDGET, weights: tuple = WEIGHTS, schedules: tuple = SCHEDULES) -> DataFrame:
-    """What the mix takes of each document: doc_id, source, size, source_size, target, taken, first_position.
+    """What the mix takes of each document: doc_id, source, size, source_size, target, taken, positions.
 
-    A source's documents stand on a line in the order of a hash of their ids, and the mix
-    reads that line from its start, over and over, until the target is reached; a document
-    is taken in each pass that gets to its middle.  first_position: training time, 0 to 1,
-    at which its source's schedule first asks for it (null if it is not taken).
+    A source's documents stand on a line in the order of a hash of their ids and texts, and
+    the mix reads that line from its start, over and over.  The source's weight schedule,
+    integrated over training time and scaled to its target, is the demand for its words; the
+    demand, inverted at the words before a document's middle, is the document's position, 0
+    to 1.  A document is taken once for each pass that the demand still reaches; rows are
+    range-sorted by their first position, those that are not taken after all others.
 
     A null text has size 0; null sources are one source; repeated rows each stand on the
     line; no rows give no rows.
     """
     scratch = Scratch(docs.sparkSession)
-    rows = docs.select("doc_id", "source", "text").mapInArrow(_count_words, "doc_id long, source string, text string, size long").drop("text")
-    rows = scratch.save(rows.withColumn("order", F.xxhash64(F.lit(17), "doc_id")), "rows")
+    rows = docs.select("doc_id", "source", "text").mapInArrow(_count_words, "doc_id long, source string, text string, size long")
+    rows = scratch.save(rows.withColumn("order", F.xxhash64(F.lit(17), "doc_id", "text")).drop("text"), "rows")
     totals = rows.groupBy("source").agg(F.sum("size"), F.count(F.lit(1)))
     line = _planned(rows, totals, budget, weights, schedules)
-    return line.select("doc_id", "source", "size", "source_size", "target", (F.col("copies") * F.col("size")).cast("long").alias("taken"), F.when(F.col("copies") > 0, _position(F.lit(0), schedules)).alias("first_position"))
-
-
-def _position(turn: Column, schedules: tuple) -> Column:
-    part = (F.col("before") + turn * F.col("source_size")) / F.greatest(F.col("target"), F.lit(1.0))
-    out = _time(part, schedules[0])
-    for i, knots in enumerate(schedules[1:], 1):
-        out = F.when(F.col("schedule") == i, _time(part, knots)).otherwise(out)
-    return out
+    at = F.coalesce(F.get("positions", F.lit(0)), F.lit(2.0) + uniform(F.col("order")))
+    out = line.select("doc_id", "source", "size", "source_size", "target", (F.size("positions") * F.col("size")).cast("long").alias("taken"), "positions", at.alias("at"))
+    return out.repartitionByRange("at", "doc_id").sortWithinPartitions("at", "doc_id").drop("at")
 
 
 def mix(docs: DataFrame, budget: float = BUDGET, weights: tuple = WEIGHTS, schedules: tuple = SCHEDULES) -> DataFrame:
-    """The documents of the mix, a row for each time one is taken, sorted over training time."""
+    """The documents of the mix, a row for each time one is taken, range-sorted over training time."""
     names, sizes = docs.columns, docs.select("source", "text").mapInArrow(_count_words, "source string, text string, size long")
     totals = sizes.groupBy("source").agg(F.sum("size"), F.count(F.lit(1)))
     plain = docs.select([F.col(f"`{c}`").alias("text" if c == "text" else f"c{i}") for i, c in enumerate(names)])
     counted = plain.mapInArrow(_count_words, StructType([*plain.schema.fields, StructField("size", LongType())]))
     own = {c: "text" if c == "text" else f"c{i}" for i, c in enumerate(names)}
-    rows = counted.select(F.struct(*[F.col(own[c]).alias(c) for c in names]).alias("row"), F.col(own["doc_id"]).alias("doc_id"), F.col(own["source"]).alias("source"), "size")
-    rows = rows.withColumn("order", F.xxhash64(F.lit(17), "doc_id"))
+    rows = counted.select(F.struct(*[F.col(own[c]).alias(c) for c in names]).alias("row"), F.col(own["doc_id"]).alias("doc_id"), F.col(own["source"]).alias("source"), "size", F.xxhash64(F.lit(17), F.col(own["doc_id"]), F.col("text")).alias("order"))
     line = _planned(rows, totals, budget, weights, schedules)
-    turns = line.where("copies > 0").withColumn("turn", F.explode(F.sequence(F.lit(0), F.col("copies") - 1)))
-    placed = turns.select("row.*", _position(F.col("turn"), schedules).alias("_position"))
-    return placed.repartitionByRange("_position").sortWithinPartitions("_position", "doc_id").select(*names)
+    placed = line.select("row", "doc_id", F.explode("positions").alias("at"))
+    return placed.repartitionByRange("at").sortWithinPartitions("at", "doc_id").select("row.*")
