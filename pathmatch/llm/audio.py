@@ -12,12 +12,14 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-#: Samples a second as stored and as analysed; bytes to which a payload is padded.
-RATE, TARGET_RATE, UNIT = 16_000, 8_000, 64
+#: Samples a second as stored and as analysed (four samples become three); bytes to which a payload is padded.
+RATE, TARGET_RATE, UNIT = 16_000, 12_000, 64
 #: Taps of each phase of the resampling filter, frame and step in samples, mel bands.
-TAPS, FRAME, STEP, BANDS = 16, 256, 128, 20
+TAPS, FRAME, STEP, BANDS = 16, 384, 192, 20
 #: Frames of one stored tensor; energies, in dB below the loudest frame, that open and close a span.
-TENSOR_FRAMES, OPEN_DB, CLOSE_DB = 64, 3.0, 6.0
+TENSOR_FRAMES, OPEN_DB, CLOSE_DB = 16, 3.0, 6.0
+#: Frames that are resampled and transformed at once, and bytes of texts of one output batch: both bound a worker's memory.
+FRAMES_AT_ONCE, BATCH_BYTES = 4096, 4 << 20
 
 
 def padded(data: bytes) -> bytes:
@@ -40,27 +42,33 @@ def from_wave(media: bytes) -> tuple[bytes, int]:
         return f.readframes(f.getnframes()), f.getframerate()
 
 
-def resample(x: np.ndarray, rate: int, target: int) -> np.ndarray:
-    """Polyphase: of the filter's phases only those that meet an output sample are applied."""
+def resample(x: np.ndarray, rate: int, target: int, start: int = 0, stop: int | None = None) -> np.ndarray:
+    """Output samples start..stop by a polyphase filter: of its phases only the one that meets an output
+    sample is applied to it, and only the input around the part that is asked for is touched."""
     common = int(np.gcd(rate, target))
     up, down = target // common, rate // common
+    stop = -(-len(x) * up // down) if stop is None else stop
     if up == down:
-        return x
+        return x[start:stop].astype(np.float64)
     half = TAPS * max(up, down)
     t = np.arange(-half, half + 1)
     h = np.sinc(t / max(up, down)) * np.hamming(2 * half + 1) * up / max(up, down)
-    n = -(-len(x) * up // down)
-    at = np.arange(n) * down + half
-    y = np.empty(n)
-    wide = -(-len(h) // up)
-    extended = np.concatenate([np.zeros(wide), x, np.zeros(wide + down)])
-    for phase in range(min(up, n)):
-        mine = at[phase::up]
-        first = mine[0] % up
-        taps = h[first::up]
-        last = mine // up + wide
-        windows = np.lib.stride_tricks.sliding_window_view(extended, len(taps))[last - len(taps) + 1]
-        y[phase::up] = windows @ taps[::-1]
+    wide, y = -(-len(h) // up), np.empty(max(0, stop - start))
+    if not len(y):
+        return y
+    low = (start * down + half) // up - wide
+    high = ((stop - 1) * down + half) // up + 1
+    part = np.zeros(high - low)
+    inside = slice(max(low, 0), max(0, min(high, len(x))))
+    if inside.stop > inside.start:
+        part[inside.start - low : inside.stop - low] = x[inside]
+    for k in range(min(up, len(y))):
+        at = (start + k) * down + half
+        taps = h[at % up :: up]
+        first = at // up - len(taps) + 1 - low
+        n = -(-(len(y) - k) // up)
+        windows = np.lib.stride_tricks.sliding_window_view(part, len(taps))[first::down][:n]
+        y[k::up] = windows @ taps[::-1]
     return y
 
 
@@ -102,29 +110,69 @@ def tensors(mel: np.ndarray) -> pa.FixedShapeTensorArray:
 
 
 def analyse(media: bytes, filters: np.ndarray) -> tuple[bytes, np.ndarray, list[tuple[float, float]]]:
-    """Payload, log-mel frames and spans in seconds, from the stored bytes alone."""
+    """Payload, log-mel frames and spans in seconds, from the stored bytes alone.
+
+    Some thousand frames at a time: the memory beyond payload and frames is the same for
+    texts of any length.
+    """
     payload, rate = from_wave(media)
-    x = (np.frombuffer(payload, np.uint8).astype(np.float64) - 128) / 128
-    mel = log_mel(resample(x, rate, TARGET_RATE), filters)
+    codes = np.frombuffer(payload, np.uint8)
+    total = -(-len(codes) * TARGET_RATE // rate)
+    frames = 1 + max(0, -(-(total - FRAME) // STEP))
+    mel = np.empty((frames, filters.shape[1]), np.float32)
+    for a in range(0, frames, FRAMES_AT_ONCE):
+        b = min(frames, a + FRAMES_AT_ONCE)
+        start, stop = a * STEP, min(total, (b - 1) * STEP + FRAME)
+        mel[a:b] = log_mel(resample(_Samples(codes), rate, TARGET_RATE, start, stop), filters)[: b - a]
     step = STEP / TARGET_RATE
     return payload, mel, [(round(a * step, 4), round(b * step, 4)) for a, b in spans(mel)]
 
 
+class _Samples:
+    """8-bit codes as samples around zero, made where they are read."""
+
+    def __init__(self, codes: np.ndarray):
+        self.codes = codes
+
+    def __len__(self) -> int:
+        return len(self.codes)
+
+    def __getitem__(self, part: slice) -> np.ndarray:
+        return (self.codes[part].astype(np.float64) - 128) / 128
+
+
+def _flushed(rows: list[tuple]) -> pa.RecordBatch:
+    """Rows (id, seven digest values, mel, spans) as a batch; mel as blocks of a fixed-shape tensor, row by row."""
+    ids, digest, mels, found = zip(*rows, strict=True)
+    blocks = [tensors(m).storage.flatten() for m in mels]
+    ends = np.concatenate([[0], np.cumsum([len(x) for x in blocks])]).astype(np.int32)
+    kinds = (pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string())
+    columns = [pa.array(c, k) for c, k in zip(zip(*digest, strict=True), kinds, strict=True)]
+    voiced = pa.array([[{"start": a, "end": b} for a, b in x] for x in found], SPANS)
+    return pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), *columns, pa.ListArray.from_arrays(pa.array(ends), pa.concat_arrays(blocks)), voiced], names=[*DIGEST, "mel", "spans"])
+
+
+SPANS = pa.list_(pa.struct([("start", pa.float64()), ("end", pa.float64())]))
+
+
 def _digests(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     filters = mel_filters()
     for batch in batches:
-        out: list[list] = [[] for _ in range(7)]
-        for text in batch.column(1):
+        rows, held = [], 0
+        for doc_id, text in zip(batch.column(0), batch.column(1), strict=True):
             data = (text.as_py() or "").encode()
             media = to_wave(padded(data))
             payload, mel, found = analyse(media, filters)
-            blocks = tensors(mel)
-            means = ",".join(f"{v:.2f}" for v in mel.mean(axis=0))
-            feature = f"frames={len(mel)};tensors={len(blocks)}x{TENSOR_FRAMES}x{BANDS};spans={len(found)};voiced={sum(b - a for a, b in found):.3f};mel={means}"
-            for column, value in zip(out, (len(data), len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-UNIT:]), len(media), hashlib.sha256(media).hexdigest(), feature), strict=True):
-                column.append(value)
-        kinds = (pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string())
-        yield pa.RecordBatch.from_arrays([batch.column(0), *[pa.array(c, k) for c, k in zip(out, kinds, strict=True)]], names=DIGEST)
+            means = ",".join(f"{v:.2f}" for v in mel.mean(axis=0, dtype=np.float64))
+            feature = f"frames={len(mel)};tensors={-(-len(mel) // TENSOR_FRAMES)}x{TENSOR_FRAMES}x{BANDS};spans={len(found)};voiced={sum(b - a for a, b in found):.3f};mel={means}"
+            digest = (len(data), len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-UNIT:]), len(media), hashlib.sha256(media).hexdigest(), feature)
+            rows.append((doc_id.as_py(), digest, mel, found))
+            held += len(data) + 4096
+            if held >= BATCH_BYTES:
+                yield _flushed(rows)
+                rows, held = [], 0
+        if rows:
+            yield _flushed(rows)
 
 
 DIGEST = ["doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature"]
@@ -132,11 +180,19 @@ KINDS = ["long", "long", "long", "string", "long", "long", "string", "string"]
 
 
 def audio_digests(docs: DataFrame) -> DataFrame:
-    """Sizes, digests and a summary of the features of every whole text stored as audio.
+    """Sizes, digests and features of every whole text stored as audio: mel, the values of its tensors of
+    TENSOR_FRAMES x BANDS one after another, spans in seconds, and a summary.
 
-    A null text is empty and becomes UNIT zeros; equal texts have equal values.
+    A null text is empty and becomes UNIT zeros; ids may be null or repeat; equal texts have
+    equal values.
     """
-    return docs.select("doc_id", "text").mapInArrow(_digests, ", ".join(f"{n} {k}" for n, k in zip(DIGEST, KINDS, strict=True)))
+    schema = ", ".join(f"{n} {k}" for n, k in zip(DIGEST, KINDS, strict=True)) + ", mel array<float>, spans array<struct<start:double,end:double>>"
+    return docs.select("doc_id", "text").mapInArrow(_digests, schema)
+
+
+def as_tensors(mel: pa.ListArray) -> pa.FixedShapeTensorArray:
+    """The tensors in a column of mel values, all rows' blocks one after another, without a copy."""
+    return pa.FixedShapeTensorArray.from_numpy_ndarray(mel.flatten().to_numpy().reshape(-1, TENSOR_FRAMES, BANDS))
 
 
 def _blocks(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
