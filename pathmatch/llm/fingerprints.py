@@ -31,6 +31,11 @@ def wide_hash(canon: Column) -> Column:
     return F.struct(F.xxhash64(F.lit(101), canon).alias("a"), F.xxhash64(F.lit(202), canon).alias("b"))
 
 
+def digest(text: str | Column) -> Column:
+    """wide_hash of the canonical form, which is made once: an array's lambda binds it to a variable."""
+    return F.transform(F.array(canonical(text)), wide_hash)[0]
+
+
 def as_text(hashed: Column, rank: Column | int = 0) -> Column:
     """32 hex digits, and the rank of the text among unequal ones of its hash, if not the first."""
     digits = F.concat(F.lpad(F.lower(F.hex(hashed["a"])), 16, "0"), F.lpad(F.lower(F.hex(hashed["b"])), 16, "0"))
@@ -59,20 +64,22 @@ def fingerprints(docs: DataFrame) -> DataFrame:
     A null text counts as empty; ids may be null or repeat; other columns are ignored.
     """
     scratch = Scratch(docs.sparkSession)
-    rows = docs.select("doc_id", canonical("text").alias("canon")).withColumn("wide", wide_hash(F.col("canon")))
-    rivals = _rivals(docs, scratch)
+    rivals = _rivals(docs.select("text"), docs.select(digest("text").alias("wide")), scratch)
     if rivals is None:
-        return rows.select("doc_id", as_text(F.col("wide")).alias("fingerprint"))
+        return docs.select("doc_id", as_text(digest("text")).alias("fingerprint"))
+    rows = docs.select("doc_id", canonical("text").alias("canon")).withColumn("wide", wide_hash(F.col("canon")))
     return rows.join(rivals, ["wide", "canon"], "left").select("doc_id", as_text(F.col("wide"), F.coalesce("rank", F.lit(0))).alias("fingerprint"))
 
 
-def _rivals(docs: DataFrame, scratch: Scratch) -> DataFrame | None:
-    """Texts that share a hash with another text, or None; compares bytes only in buckets of several rows."""
-    wide = wide_hash(canonical("text"))
-    several = docs.select(wide.alias("wide")).groupBy("wide").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("wide")
+def _rivals(texts: DataFrame, wides: DataFrame, scratch: Scratch) -> DataFrame | None:
+    """Texts that share a hash with another text, or None; compares bytes only in buckets of several rows.
+
+    wides: the hashes of all texts; the texts themselves are folded again only to be compared.
+    """
+    several = wides.groupBy("wide").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("wide")
     several = bounded(scratch.save(several, "several"), 24)
-    texts = docs.select(canonical("text").alias("canon")).withColumn("wide", wide_hash(F.col("canon"))).join(several, "wide", "left_semi").select("wide", "canon")
-    found = collisions(texts, scratch)
+    folded = texts.select(F.transform(F.array(canonical("text")), lambda c: F.struct(wide_hash(c).alias("wide"), c.alias("canon")))[0].alias("x")).select("x.*")
+    found = collisions(folded.join(several, "wide", "left_semi").select("wide", "canon"), scratch)
     return found if found.limit(1).count() else None
 
 
@@ -82,13 +89,34 @@ def edited_fingerprints(docs: DataFrame) -> DataFrame:
     Edited: the last third of its code points (rounded down) is replaced by as many from the
     start of the next document's text, or all of them; next is the next smaller doc_id, and
     the largest after the smallest.  near_edited and near_next are 1.0 for equal canonical
-    texts and else 0.0: the digest is exact and knows no degrees.
+    texts and else 0.0: the digest is exact and knows no degrees.  Bytes are compared in
+    buckets that own and edited texts share.
 
     Documents meet their next one in blocks of ids cut at quantiles.  The first document of
     a block is also sent to the block above, so a text crosses the network once.  Null ids
     come last; rows of one id are ordered by a hash of their texts; no rows give no rows.
     """
     scratch = Scratch(docs.sparkSession)
+    met = scratch.save(_met(docs), "met")
+    wides = met.select(F.explode(F.array("wide", "edited_wide")).alias("wide"))
+    rivals = _rivals(docs.select("text").unionByName(met.select(F.col("edited").alias("text"))), wides, scratch)
+    out, rank = met.drop("edited"), {"": F.lit(0), "edited_": F.lit(0), "next_": F.lit(0)}
+    if rivals is not None:
+        # a collision of 128 bits, which is not to be expected: texts meet once more, to be ranked by their bytes
+        again = _met(docs, texts=True)
+        again = again.withColumns({f"{prefix}canon": canonical(text) for prefix, text in (("", "text"), ("edited_", "edited"), ("next_", "next_text"))})
+        for prefix in ("", "edited_", "next_"):
+            one = rivals.select(F.col("wide").alias(f"{prefix}w"), F.col("canon").alias(f"{prefix}c"), F.col("rank").alias(f"{prefix}rank"))
+            again = again.join(one, (F.col(f"{prefix}wide") == F.col(f"{prefix}w")) & (F.col(f"{prefix}canon") == F.col(f"{prefix}c")), "left")
+            rank[prefix] = F.coalesce(f"{prefix}rank", F.lit(0))
+        out = again
+    alike = lambda other: F.when((F.col("wide") == F.col(f"{other}wide")) & (rank[""] == rank[other]), F.lit(1.0)).otherwise(F.lit(0.0))
+    return out.select("doc_id", "n_chars", "edited_sha256", as_text(F.col("wide"), rank[""]).alias("fingerprint"), as_text(F.col("edited_wide"), rank["edited_"]).alias("edited_fingerprint"), alike("edited_").alias("near_edited"), alike("next_").alias("near_next"))
+
+
+def _met(docs: DataFrame, texts: bool = False) -> DataFrame:
+    """doc_id, n_chars, edited_sha256, wide, next_wide, edited_wide, edited of every document beside its next one;
+    with texts, also text and next_text."""
     order = F.coalesce("doc_id", F.lit(-(1 << 63)))
     count = docs.select("doc_id").count()
     blocks = max(1, min(MOST_BLOCKS, count // ROWS_PER_BLOCK))
@@ -103,22 +131,12 @@ def edited_fingerprints(docs: DataFrame) -> DataFrame:
     own = F.struct(F.col("block").alias("block"), F.lit(0).alias("guest"))
     sent = F.struct(F.get(above_list, F.col("block")).alias("block"), F.lit(1).alias("guest"))
     is_top = F.col("order") == F.get(top_list, F.col("block"))
-    wide = wide_hash(canonical("text"))
-    dealt = rows.select("doc_id", "order", "text", wide.alias("wide"), F.explode(F.when(is_top, F.array(own, sent)).otherwise(F.array(own))).alias("to")).select("to.block", "to.guest", "doc_id", "order", "text", "wide")
+    dealt = rows.select("doc_id", "order", "text", digest("text").alias("wide"), F.explode(F.when(is_top, F.array(own, sent)).otherwise(F.array(own))).alias("to")).select("to.block", "to.guest", "doc_id", "order", "text", "wide")
     inside = Window.partitionBy("block").orderBy("guest", F.desc("order"), F.xxhash64(F.lit(5), "text"))
     met = dealt.withColumns({"next_text": F.lead("text").over(inside), "next_wide": F.lead("wide").over(inside)}).where("guest = 0")
     n = F.char_length("text")
     third = F.floor(n / 3).cast("int")
     edited = F.concat(F.substring("text", F.lit(1), n - third), F.substring("next_text", F.lit(1), third))
     met = met.withColumns({"n_chars": n.cast("long"), "edited": edited})
-    met = met.withColumn("edited_wide", wide_hash(canonical("edited")))
-    alike = lambda a, b, x, y: F.when(a != b, F.lit(0.0)).when(canonical(x) == canonical(y), F.lit(1.0)).otherwise(F.lit(0.0))
-    out = met.select("doc_id", "n_chars", F.sha2("edited", 256).alias("edited_sha256"), "wide", "edited_wide", "text", "edited", alike(F.col("wide"), F.col("edited_wide"), "text", "edited").alias("near_edited"), alike(F.col("wide"), F.col("next_wide"), "text", "next_text").alias("near_next"))
-    rivals = _rivals(docs, scratch)
-    rank = {"": F.lit(0), "edited_": F.lit(0)}
-    if rivals is not None:
-        for prefix, text in (("", "text"), ("edited_", "edited")):
-            one = rivals.select(F.col("wide").alias(f"{prefix}w"), F.col("canon").alias(f"{prefix}c"), F.col("rank").alias(f"{prefix}rank"))
-            out = out.join(one, (F.col(f"{prefix}wide") == F.col(f"{prefix}w")) & (canonical(text) == F.col(f"{prefix}c")), "left")
-            rank[prefix] = F.coalesce(f"{prefix}rank", F.lit(0))
-    return out.select("doc_id", "n_chars", "edited_sha256", as_text(F.col("wide"), rank[""]).alias("fingerprint"), as_text(F.col("edited_wide"), rank["edited_"]).alias("edited_fingerprint"), "near_edited", "near_next")
+    columns = ["doc_id", "n_chars", F.sha2("edited", 256).alias("edited_sha256"), "wide", "next_wide", digest("edited").alias("edited_wide"), "edited"]
+    return met.select(*columns, *(["text", "next_text"] if texts else []))
