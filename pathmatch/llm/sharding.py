@@ -39,7 +39,7 @@ def least_loaded(sizes: list[int], shards: int) -> list[int]:
     return out
 
 
-def shard_documents(docs: DataFrame, shards: int = 40, key: str = "doc_id") -> DataFrame:
+def shard_documents(docs: DataFrame, shards: int = 40, key: str = "doc_id", carry: bool = False) -> DataFrame:
     """Puts every record into one of `shards` shards whose bytes are near equal.
 
     Size-weighted samples of the key give quantile boundaries; records are cut into ranges
@@ -52,14 +52,17 @@ def shard_documents(docs: DataFrame, shards: int = 40, key: str = "doc_id") -> D
 
     Returns key, size, text_crc32, law, shard, slot, grown_shard.  A null text has only the
     record's own bytes and the checksum 0; null keys sort first; equal rows are separate
-    records; other columns are ignored; no rows give no rows.
+    records; other columns are ignored, or, with carry, come along as the struct "row"; no
+    rows give no rows.
     """
     scratch = Scratch(docs.sparkSession)
+    whole = [F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row")] if carry else []
+    row = ["row"] if carry else []
     tie = F.xxhash64(F.lit(7), F.col(key), F.col("text"))
-    rows = scratch.save(docs.select(F.col(key).alias("key"), (utf8_size("text") + RECORD_BYTES).alias("size"), F.crc32(F.coalesce("text", F.lit(""))).alias("text_crc32"), tie.alias("tie")), "sizes")
+    rows = scratch.save(docs.select(F.col(key).alias("key"), (utf8_size("text") + RECORD_BYTES).alias("size"), F.crc32(F.coalesce("text", F.lit(""))).alias("text_crc32"), tie.alias("tie"), *whole), "sizes")
     count, total = rows.agg(F.count(F.lit(1)), F.coalesce(F.sum("size"), F.lit(0))).first()
     if not count:
-        return rows.select(F.col("key").alias(key), "size", "text_crc32", F.lit("bytes").alias("law"), F.lit(0).alias("shard"), F.lit(0).cast("long").alias("slot"), F.lit(None).cast("int").alias("grown_shard"))
+        return rows.select(F.col("key").alias(key), "size", "text_crc32", F.lit("bytes").alias("law"), F.lit(0).alias("shard"), F.lit(0).cast("long").alias("slot"), F.lit(None).cast("int").alias("grown_shard"), *row)
     large_from = LARGE_SHARE * total / shards
     large, small = rows.where(F.col("size") > large_from), rows.where(F.col("size") <= large_from)
 
@@ -97,19 +100,18 @@ def shard_documents(docs: DataFrame, shards: int = 40, key: str = "doc_id") -> D
         bounds.append(round(so_far))
     middle = (F.col("bytes_before") + F.col("at") + F.col("size") / 2).cast("long")
     placed = line.withColumn("shard", range_of(middle, bounds).cast("int")).withColumn("nth", F.col("rows_before") + F.col("nth"))
-    placed = scratch.save(placed.select("key", "size", "text_crc32", "shard", "nth"), "placed")
+    placed = scratch.save(placed.select("key", "size", "text_crc32", "shard", "nth", *row), "placed")
     firsts = placed.groupBy("shard").agg(F.min("nth").alias("first"), F.count(F.lit(1)).alias("used"))  # a row for each shard
     firsts = F.broadcast(firsts)
-    light_slots = placed.join(firsts, "shard").select("key", "size", "text_crc32", "shard", (F.col("nth") - F.col("first")).cast("long").alias("slot"))
+    light_slots = placed.join(firsts, "shard").select("key", "size", "text_crc32", "shard", (F.col("nth") - F.col("first")).cast("long").alias("slot"), *row)
     rank = F.row_number().over(Window.partitionBy("shard").orderBy(F.desc("size"), "key", "tie")) - 1
-    heavy_slots = dealt.withColumn("rank", rank).join(firsts, "shard", "left").select("key", "size", "text_crc32", "shard", (F.col("rank") + F.coalesce("used", F.lit(0))).cast("long").alias("slot"))
+    heavy_slots = dealt.withColumn("rank", rank).join(firsts, "shard", "left").select("key", "size", "text_crc32", "shard", (F.col("rank") + F.coalesce("used", F.lit(0))).cast("long").alias("slot"), *row)
     both = light_slots.unionByName(heavy_slots)
-    return both.select(F.col("key").alias(key), "size", "text_crc32", F.lit("bytes").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"))
+    return both.select(F.col("key").alias(key), "size", "text_crc32", F.lit("bytes").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"), *row)
 
 
 def write_shards(docs: DataFrame, path: str, shards: int = 40, key: str = "doc_id") -> None:
-    """Writes the records themselves, one folder for each shard."""
-    placed = shard_documents(docs, shards, key).select(key, "shard", "slot", F.col("text_crc32").alias("_crc"))
-    same = docs[key].eqNullSafe(placed[key]) & (F.crc32(F.coalesce(docs["text"], F.lit(""))) == placed["_crc"])
-    once = placed.dropDuplicates([key, "_crc"])
-    docs.join(once, same).select(docs["*"], "shard", "slot").write.partitionBy("shard").parquet(path)
+    """Writes the records themselves, one folder for each shard: columns slot and record, a struct of the
+    record's own columns, whatever their names.  Repeated rows have slots of their own."""
+    placed = shard_documents(docs, shards, key, carry=True)
+    placed.select("shard", "slot", F.col("row").alias("record")).write.partitionBy("shard").parquet(path)
