@@ -206,7 +206,8 @@ def test_shards(docs, rows, shards):
         slots[r["shard"]].append(r["slot"])
     assert all(sorted(s) == list(range(len(s))) for s in slots.values())
     ideal = sum(size.values()) / shards
-    assert max(load.values()) <= max(max(size.values()), ideal * 1.3)
+    second = sorted(size.values())[-2]
+    assert max(load.values()) <= max(max(size.values()), ideal * (1 + sharding.LARGE_SHARE) + min(second, ideal * sharding.LARGE_SHARE))
 
 
 def test_shards_of_one_hot_key_and_of_nothing(spark, none):
@@ -234,11 +235,49 @@ def test_mix(docs, rows):
     assert all(abs(taken[s] - t) <= longest for s, t in want.items())
     assert sum(want.values()) == pytest.approx(1.5 * sum(by.values()))
     assert sorted(map(str, got)) == sorted(map(str, mixing.mixed_sizes(docs.repartition(5)).collect()))
+    assert [r["positions"][0] for r in got if r["positions"]] == sorted(r["positions"][0] for r in got if r["positions"])
+    order = sorted((s for s in by if s is not None)) + [s for s in by if s is None]
+    grid = np.linspace(0, 1, 100001)
+    for r in got:
+        assert r["taken"] == len(r["positions"]) * r["size"] and list(r["positions"]) == sorted(r["positions"])
+    for i, source in enumerate(order):
+        knots = mixing.SCHEDULES[i % len(mixing.SCHEDULES)]
+        rate = np.interp(grid, [k[0] for k in knots], [k[1] for k in knots])
+        demand = want[source] * np.concatenate([[0], np.cumsum((rate[1:] + rate[:-1]) / 2)]) / ((rate[1:] + rate[:-1]) / 2).sum()
+        line = sorted((r["positions"][0], r["size"]) for r in got if r["source"] == source and r["positions"])
+        so_far = 0
+        for at, size in line:
+            assert size == 0 or abs(np.interp(at, grid, demand) - (so_far + size / 2)) <= 0.01 * max(1, want[source]) + 1
+            so_far += size
     out = mixing.mix(docs)
     assert out.columns == docs.columns
     assert Counter(r["doc_id"] for r in out.collect()) == Counter({r["doc_id"]: c for r in got if (c := r["taken"] // r["size"] if r["size"] else None)}) + Counter(r["doc_id"] for r in out.collect() if not words[r["doc_id"]])
 
 
+def test_mix_of_shared_ids_and_clashing_names(spark):
+    rows = [(None, f"w{i} x y", None, i) for i in range(300)] + [(7, f"v{i} x", "a", i) for i in range(300)] + [(8, None, "a", 1)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string, _position long")
+    got = mixing.mixed_sizes(docs).collect()
+    assert len(got) == 601 and len({r["target"] for r in got}) == 2
+    for source in (None, "a"):
+        mine = [r for r in got if r["source"] == source]
+        assert abs(sum(r["taken"] for r in mine) - mine[0]["target"]) <= 3
+    assert mixing.mix(docs).columns == docs.columns
+    assert mixing.mix(docs.limit(0)).count() == mixing.mixed_sizes(docs.limit(0)).count() == 0
+
+
+def test_written_shards_keep_every_record(spark, tmp_path):
+    rows = [(1, "same", 5)] * 40 + [(None, None, 6)] * 3 + [(i, "t" * i, 7) for i in range(60)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, shard long").repartition(4)
+    sharding.write_shards(docs, str(tmp_path / "out"), 5)
+    back = spark.read.parquet(str(tmp_path / "out")).collect()
+    assert Counter(tuple(r["record"]) for r in back) == Counter(rows)
+    slots = defaultdict(list)
+    for r in back:
+        slots[r["shard"]].append(r["slot"])
+    assert len(slots) == 5 and all(sorted(x) == list(range(len(x))) for x in slots.values())
+
+
 def test_targets_stop_at_twice_the_size_and_reshare():
     assert mixing.targets({"a": 10, "b": 100, None: 100}) == pytest.approx({"a": 20, "b": 295 / 3, None: 590 / 3})
     assert mixing.targets({}) == {}
@@ -264,7 +303,12 @@ def test_audio(docs, rows):
         assert (r["n_bytes"], r["payload_bytes"], r["payload_sha256"], r["tail_crc32"]) == (len(data), len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-64:]))
         media = audio.to_wave(payload)
         assert audio.from_wave(media)[0] == payload and r["media_sha256"] == hashlib.sha256(media).hexdigest() and r["media_bytes"] == len(media)
-        by_text[text or ""].add(r["feature"])
+        by_text[text or ""].add((r["feature"], tuple(r["mel"]), tuple(map(tuple, r["spans"]))))
+        frames = int(re.match(r"frames=(\d+)", r["feature"])[1])
+        assert len(r["mel"]) == -(-frames // audio.TENSOR_FRAMES) * audio.TENSOR_FRAMES * audio.BANDS
+        mel = audio.log_mel(audio.resample((np.frombuffer(payload, np.uint8) - 128.0) / 128, audio.RATE, audio.TARGET_RATE), audio.mel_filters())
+        assert mel.shape[0] == frames and np.allclose(mel, np.array(r["mel"]).reshape(-1, audio.BANDS)[:frames], atol=1e-3)
+        assert all(a < b <= frames * audio.STEP / audio.TARGET_RATE + 1e-9 for a, b in r["spans"]) and r["spans"]
     assert all(len(x) == 1 for x in by_text.values())
 
 
@@ -272,7 +316,10 @@ def test_audio_blocks_and_resampling(docs, none):
     blocks = audio.audio_features(audio.stored_audio(docs)).collect()
     assert all(len(b["mel"]) == audio.TENSOR_FRAMES * audio.BANDS and b["start"] < b["end"] for b in blocks)
     assert audio.tensors(np.zeros((70, audio.BANDS))).type == pa.fixed_shape_tensor(pa.float32(), (audio.TENSOR_FRAMES, audio.BANDS))
-    for rate, target in ((16000, 8000), (8000, 12000), (44100, 8000)):
+    for rate, target in ((16000, 12000), (16000, 8000), (8000, 12000), (44100, 8000)):
+        noise = np.random.default_rng(rate).normal(size=3000)
+        whole = audio.resample(noise, rate, target)
+        assert np.allclose(whole, np.concatenate([audio.resample(noise, rate, target, a, min(len(whole), a + 333)) for a in range(0, len(whole), 333)]))
         t = np.arange(rate) / rate
         y = audio.resample(np.sin(2 * np.pi * 440 * t), rate, target)
         u = np.arange(len(y)) / target
@@ -282,6 +329,22 @@ def test_audio_blocks_and_resampling(docs, none):
     assert audio.audio_digests(none).count() == 0
 
 
+def test_audio_of_a_very_long_text_needs_little_memory(spark):
+    import tracemalloc
+
+    media = audio.to_wave(audio.padded(b"a long text " * (1 << 20)))
+    tracemalloc.start()
+    payload, mel, found = audio.analyse(media, audio.mel_filters())
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert len(payload) == 12 << 20 and (len(mel) - 1) * audio.STEP + audio.FRAME >= 9 << 20 and found and peak < 100 << 20
+    odd = spark.createDataFrame([(None, "a"), (3, "b"), (3, "c"), (3, "c"), (4, None)], "doc_id long, text string")
+    rows = audio.audio_digests(odd).collect()
+    assert len(rows) == 5 and sorted(r["n_bytes"] for r in rows) == [0, 1, 1, 1, 1]
+    column = pa.array([r["mel"] for r in rows], pa.list_(pa.float32()))
+    assert audio.as_tensors(column).type == pa.fixed_shape_tensor(pa.float32(), (audio.TENSOR_FRAMES, audio.BANDS))
+
+
 ODD = ["a<|endoftext|>b  c", "don't 'S it's 12", "\u0301 a \u0301b", "Σας ΣΑΣ", "x\x1cy\x85z \u3000q", "", None, "é" * 50, "!!%% **"]
 
 
@@ -332,6 +395,23 @@ def test_unequal_texts_of_one_hash_are_told_apart(spark):
     assert fingerprints.collisions(texts.where("canon <> 'b'"), Scratch(spark)).count() == 0
 
 
+def test_edited_texts_that_collide_are_told_apart(spark, monkeypatch):
+    """With a hash of one value for all, only the bytes tell texts apart, own and edited ones."""
+    monkeypatch.setattr(fingerprints, "wide_hash", lambda c: F.struct(F.xxhash64(F.length(c)).alias("a"), F.lit(0).cast("long").alias("b")))
+    texts = ["abcdef", "abcdeg", "ABCDEF", "xyzxyz", None, "", "abcdxy"]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r["doc_id"]: r for r in fingerprints.edited_fingerprints(docs).collect()}
+    form, mark = {}, {}
+    for i, text in enumerate(texts):
+        text, nxt = text or "", texts[i - 1] or ""
+        form[i], form[i, "edited"] = canonical_brute(text), canonical_brute(text[: len(text) - len(text) // 3] + nxt[: len(text) // 3])
+        mark[i], mark[i, "edited"] = got[i]["fingerprint"], got[i]["edited_fingerprint"]
+        assert got[i]["near_edited"] == float(form[i] == form[i, "edited"]) and got[i]["near_next"] == float(form[i] == canonical_brute(nxt))
+    for a in form:
+        for b in form:
+            assert (mark[a] == mark[b]) == (form[a] == form[b]), (a, b)
+
+
 def test_edited_fingerprints(docs, rows, monkeypatch):
     monkeypatch.setattr(fingerprints, "ROWS_PER_BLOCK", 20)
     got = {r["doc_id"]: r for r in fingerprints.edited_fingerprints(docs).collect()}
@@ -366,6 +446,37 @@ def test_quality_learns_and_keeps_clean(spark):
     assert {r["doc_id"] for r in kept.collect()} == {i for i, r in got.items() if r["kept"]} and kept.columns == [*docs.columns, "score"]
 
 
+def test_quality_on_held_out_labels(spark):
+    """Half of the given labels train, the other half judge; the exchange does no harm."""
+    sf = "/root/testdata/sf0.01"
+    docs, labels = (spark.read.parquet(f"{sf}/{t}.parquet") for t in ("documents", "labels"))
+    known, held = labels.where("doc_id % 2 = 0"), {r["doc_id"]: r["quality"] for r in labels.where("doc_id % 2 = 1").collect()}
+    right = {}
+    for rounds in (0, quality.ROUNDS):
+        model = quality.train(docs, known, rounds=rounds)
+        rows = [r for r in quality.quality_scores(docs, known, model=model).collect() if r["doc_id"] in held]
+        right[rounds] = sum(r["kept"] == bool(held[r["doc_id"]]) for r in rows) / len(rows)
+        assert sum(r["kept"] for r in rows if held[r["doc_id"]]) >= 0.97 * sum(map(bool, held.values()))
+    assert min(right.values()) > 0.96 and right[quality.ROUNDS] >= right[0] - 0.005
+
+
+def test_pseudo_labels_come_from_all_documents(spark):
+    """Every stratum gives its surest unlabelled documents, however many there are."""
+    rng = random.Random(9)
+    words = {True: [f"good{i}" for i in range(40)], False: [f"bad{i}" for i in range(40)]}
+    rows = [(i, " ".join(rng.choices(words[i % 4 > 0], k=60)), "en", f"s{i // 4 % 6}", 300) for i in range(3000)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long").repartition(5)
+    truth = {i: int(i % 4 > 0) for i in range(0, 400)}
+    known = spark.createDataFrame([(i, y) for i, y in truth.items()], "doc_id long, quality int")
+    model = quality.train(docs, known, rounds=0)
+    none = spark.createDataFrame([], "doc_id long")
+    picked = quality._confident(docs, model, known.select("doc_id"), none, 4, quality.SURE).collect()
+    assert {r["giver"] for r in picked} == {"text"} and all(r["doc_id"] >= 400 and r["good"] == (r["doc_id"] % 4 > 0) for r in picked)
+    assert len({r["doc_id"] // 4 % 6 for r in picked}) >= 4 and max(Counter((r["doc_id"] // 4 % 6, r["good"]) for r in picked).values()) <= 4
+    odd = spark.createDataFrame([(None, None, None, None, None), (1, "", None, None, None), (1, "x", "en", "s", 5), (1, "x", "en", "s", 5)], "doc_id long, text string, lang string, source string, n_chars long")
+    assert quality.quality_scores(odd, known, model=model).count() == 4
+
+
 def test_quality_without_labels_or_rows(spark, docs, none):
     labels = spark.createDataFrame([], "doc_id long, quality int, toxic int")
     assert quality.keep_good(docs, labels).count() == docs.count()
