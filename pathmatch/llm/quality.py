@@ -103,7 +103,7 @@ def gram_means(column: pa.Array, weights: np.ndarray) -> np.ndarray:
 
 @dataclass
 class Grams:
-    """Shares of grams of some texts: row, bucket and share of each that is not 0."""
+    """Shares of grams of some texts: row, bucket and share of each that is not 0, read in parts of bounded size."""
 
     row: np.ndarray
     bucket: np.ndarray
@@ -114,28 +114,48 @@ class Grams:
     def of(lists: list[tuple[np.ndarray, np.ndarray]]) -> Grams:
         """lists: for each text its buckets and their counts."""
         sizes = [len(b) for b, _ in lists]
-        share = [c / max(1, c.sum()) for _, c in lists]
-        return Grams(np.repeat(np.arange(len(lists)), sizes), np.concatenate([b for b, _ in lists]) if lists else np.zeros(0, np.int64), np.concatenate(share) if lists else np.zeros(0), len(lists))
+        share = np.concatenate([c for _, c in lists], dtype=np.float32, casting="unsafe") if lists else np.zeros(0, np.float32)
+        row = np.repeat(np.arange(len(lists), dtype=np.int32), sizes)
+        at = 0
+        for size in sizes:
+            share[at : at + size] /= max(1.0, share[at : at + size].sum(dtype=np.float64))
+            at += size
+        return Grams(row, np.concatenate([b for b, _ in lists]) if lists else np.zeros(0, np.uint16), share, len(lists))
 
     def take(self, rows: np.ndarray) -> Grams:
-        place = np.full(self.n, -1)
-        place[rows] = np.arange(len(rows))
+        place = np.full(self.n, -1, np.int32)
+        place[rows] = np.arange(len(rows), dtype=np.int32)
         own = place[self.row] >= 0
         return Grams(place[self.row[own]], self.bucket[own], self.share[own], len(rows))
 
+    def parts(self) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+        for a in range(0, len(self.row), 1 << 18):
+            b = a + (1 << 18)
+            yield self.row[a:b], self.bucket[a:b].astype(np.int64), self.share[a:b]
+
     def means(self, weights: np.ndarray) -> np.ndarray:
-        return np.bincount(self.row, weights[self.bucket] * self.share, self.n)
+        out = np.zeros(self.n)
+        for row, bucket, share in self.parts():
+            out += np.bincount(row, weights[bucket] * share, self.n)
+        return out
+
+    def sums(self, values: np.ndarray | None = None) -> np.ndarray:
+        """For each gram the sum over the texts of its share times the text's value, or of its squared share."""
+        out = np.zeros(GRAMS)
+        for row, bucket, share in self.parts():
+            out += np.bincount(bucket, share * share if values is None else values[row] * share, GRAMS)
+        return out
 
 
 def fit_grams(grams: Grams, y: np.ndarray) -> np.ndarray:
     """Logistic weights of the grams by accelerated gradient steps; a share's scale is that of its usual spread."""
     w, before = np.zeros(GRAMS), np.zeros(GRAMS)
-    scale = 1 / np.sqrt(np.bincount(grams.bucket, grams.share**2, GRAMS) + 1e-4)
+    scale = 1 / np.sqrt(grams.sums() + 1e-4)
     prior = np.log((y.sum() + 1) / (len(y) - y.sum() + 1))
     for t in range(STEPS):
         look = w + (w - before) * t / (t + 3)
         gap = y - chance(grams.means(look * scale) + prior)
-        step = scale * np.bincount(grams.bucket, gap[grams.row] * grams.share, GRAMS) - PULL * look / max(1, len(y)) * 10
+        step = scale * grams.sums(gap) - PULL * look / max(1, len(y)) * 10
         before, w = w, look + step / 4
     return w * scale
 
@@ -210,7 +230,7 @@ class Sample:
 def _unpacked(rows: list) -> tuple[np.ndarray, np.ndarray, list]:
     text = np.array([np.frombuffer(bytes(r["t"]), np.float32) for r in rows], np.float32).reshape(-1, TEXT)
     meta = np.array([np.frombuffer(bytes(r["m"]), np.float32) for r in rows], np.float32).reshape(-1, META)
-    return text, meta, [(np.frombuffer(bytes(r["g"]), np.uint16).astype(np.int64), np.frombuffer(bytes(r["c"]), np.uint32).astype(np.float64)) for r in rows]
+    return text, meta, [(np.frombuffer(r["g"], np.uint16), np.frombuffer(r["c"], np.uint32)) for r in rows]
 
 
 def fit_views(sample: Sample, truth: dict) -> CoTrained:
