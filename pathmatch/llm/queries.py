@@ -55,7 +55,9 @@ def op9_pack(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op10_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return judge_urls(table(spark, sf_dir, "pages"), table(spark, sf_dir, "labels"))
+    """The tables hold no outcomes of pages; the quality label of the document of the same number stands for one."""
+    labels = table(spark, sf_dir, "labels")
+    return judge_urls(table(spark, sf_dir, "pages"), labels.select(labels["doc_id"].alias("page_id"), labels["quality"].alias("good")))
 
 
 def queries() -> dict:

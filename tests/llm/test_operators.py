@@ -564,7 +564,7 @@ def rule_brute(host, path):
 def test_url_rules(spark):
     urls = ["http://a.example.net/en/1", "http://a.example.net/fr/1", "http://EXAMPLE.net", "x://net/", "http://b.example.com/de/?q=/en/", "http://c.org/fr/#x", "http://c.org?fr/", "nothing", None, "http://", "http://é.NET/EN/", "http://a://b/net", "http://notnet/", "http://h.example.com/de"]
     pages = spark.createDataFrame(list(enumerate(urls)), "page_id long, url string")
-    got = {r["page_id"]: r for r in url_filter.judge_urls(pages, spark.createDataFrame([(0, 1, 0)], "doc_id long, quality int, toxic int")).collect()}
+    got = {r["page_id"]: r for r in url_filter.judge_urls(pages, spark.createDataFrame([(0, 1)], "page_id long, good int")).collect()}
     for i, url in enumerate(urls):
         at = (url or "").find("://")
         rest = url[at + 3 :] if at >= 0 else ""
@@ -583,4 +583,27 @@ def test_reputation_shrinks_and_bad_hosts_fall(spark):
     assert got["good.a.com"]["bound"] > 0.9 > 0.2 > got["bad.b.com"]["bound"]
     assert got["new.a.com"]["mean"] > got["fresh.b.com"]["mean"]
     assert got["one.b.com"]["mean"] < 1 and got["new.a.com"]["n"] == 0
-    assert url_filter.judge_urls(spark.createDataFrame([], "page_id long, url string"), spark.createDataFrame([], "doc_id long, quality int, toxic int")).count() == 0
+    assert url_filter.judge_urls(spark.createDataFrame([], "page_id long, url string"), spark.createDataFrame([], "page_id long, good int")).count() == 0
+
+
+def test_posterior_quantile(spark):
+    """Against a fine sum over the density."""
+    cases = [(0.05, 3.0), (0.7, 0.4), (1.0, 1.0), (3.0, 0.2), (12.5, 30.0), (400.0, 7.0), (9000.0, 11000.0)]
+    rows = spark.createDataFrame(cases, "a double, b double").select("a", "b", url_filter.lower_bound(F.col("a"), F.col("b")).alias("q")).collect()
+    for r in rows:
+        u = np.linspace(-400, 40, 4_000_001)
+        log = -r["a"] * np.logaddexp(0, -u) - r["b"] * np.logaddexp(0, u)
+        mass = np.cumsum(np.exp(log - log.max()))
+        want = 1 / (1 + np.exp(-u[np.searchsorted(mass, url_filter.BELOW * mass[-1])]))
+        assert r["q"] == pytest.approx(want, abs=4e-3), (r["a"], r["b"])
+    edge = spark.createDataFrame([(0.0, 2.0), (2.0, 0.0)], "a double, b double").select(url_filter.lower_bound(F.col("a"), F.col("b"))).collect()
+    assert [r[0] for r in edge] == [0.0, 1.0]
+
+
+def test_domains_suffixes_and_odd_pages(spark):
+    hosts = {"a.b.co.uk": ("b.co.uk", "co.uk"), "co.uk": ("co.uk", "co.uk"), "x.y.com": ("y.com", "com"), "com": ("com", "com"), "10.0.0.1": ("10.0.0.1", "0-9"), "10.0.0.1:80": ("10.0.0.1:80", "0-9"), "": ("", "")}
+    d, x = url_filter.domain_and_suffix(F.col("h"))
+    assert {r["h"]: (r["d"], r["x"]) for r in spark.createDataFrame([(h,) for h in hosts], "h string").select("h", d.alias("d"), x.alias("x")).collect()} == hosts
+    pages = spark.createDataFrame([(None, "http://a.co.uk/"), (None, None), (1, "http://b.co.uk/"), (1, "http://b.co.uk/")], "page_id long, url string")
+    got = url_filter.judge_urls(pages, spark.createDataFrame([(1, 1), (1, 0), (None, 1), (2, None)], "page_id long, good int")).collect()
+    assert len(got) == 4 and sorted(r["host"] for r in got) == ["", "a.co.uk", "b.co.uk", "b.co.uk"] and all(r["verdict"] in ("allow", "block") for r in got)
