@@ -135,6 +135,27 @@ class HubLabels:
         return met.where(F.exists("two", lambda t: (t["v"] != F.col("v")) & (t["d"] + F.col("d") <= upper))).select("v").distinct()
 
 
+def met_pairs(pairs: DataFrame, near: DataFrame, far: DataFrame) -> DataFrame:
+    """(vi, vj, d) of given pairs whose balls near (vi, m, x) and far (vj, m, y) meet; no other pair is made."""
+    met = pairs.select("vi", "vj").join(near, "vi").join(far, ["vj", "m"])
+    return met.groupBy("vi", "vj").agg(F.min(F.col("x") + F.col("y")).cast("int").alias("d"))
+
+
+def test_pairs(graph: DataGraph, pairs: DataFrame, upper: int, provider: DistanceProvider | None = None) -> DataFrame:
+    """(vi, vj, d) of those given pairs that lie within upper hops: the bounded test, for pairs that are known."""
+    ends = {e: pairs.select(F.col(e).alias("v")).distinct() for e in ("vi", "vj")}
+    balls = lambda start, radius, avoid, names: ball(graph, start, radius, avoid).select(*[F.col(a).alias(b) for a, b in zip(("s", "v", "d"), names, strict=True)])
+    avoid, found = None, None
+    if isinstance(provider, HubLabels | HubsAndMiddle):
+        found = distances(pairs, provider.labels).where(F.col("d") <= upper)
+        if isinstance(provider, HubLabels):
+            return found
+        avoid = provider.hubs
+        ends = {e: v.join(avoid, "v", "left_anti") for e, v in ends.items()}
+    around = met_pairs(pairs, balls(ends["vi"], (upper + 1) // 2, avoid, ("vi", "m", "x")), balls(ends["vj"], upper // 2, avoid, ("vj", "m", "y")))
+    return around if found is None else found.unionByName(around).groupBy("vi", "vj").agg(F.min("d").alias("d"))
+
+
 @dataclass
 class HubsAndMiddle:
     """Written labels of the highest-degree vertices for paths through any of them, and meeting in the

@@ -90,10 +90,11 @@ class Recorder:
         """Draws and runs a template on a wall clock: the wait after Run, building time and sizes.
 
         The wait is what is undone of the work begun while drawing, the work done after Run,
-        and the count of all matches.
+        and the count of all matches.  policy late: park_run whose closing edges are tested late.
         """
         pattern = pattern or w.template(name, graph_name)
-        s = w.session(spark, sf_dir, graph_name, policy, **how)
+        how = {**how, "late": True} if policy == "late" else how
+        s = w.session(spark, sf_dir, graph_name, "park_run" if policy == "late" else policy, **how)
         s.clock = WallClock(s.params)
         self.timed(run, policy, name, graph_name, "draw_time", lambda: s.draw(pattern))
         rows = self.timed(run, policy, name, graph_name, "run_wait", lambda: s.run().count(), lambda: s.waited)

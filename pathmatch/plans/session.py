@@ -7,10 +7,11 @@ from collections.abc import Callable
 from dataclasses import dataclass, field, replace
 
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 from ..model import Action, CostParams, Pattern, PatternEdge, drawing
 from ..operators.enumerate import join_order, matches, order_by_pairs
-from ..operators.distance import DistanceProvider
+from ..operators.distance import DistanceProvider, test_pairs
 from ..sources.graphs import DataGraph
 from ..store import Store
 from .index import PairIndex
@@ -84,6 +85,9 @@ class Session:
     strategies: int = 3
     prunes: bool = True
     scan: str = "out"
+    #: At Run, parked far edges between vertices that other edges join are tested on the ends of the
+    #: matches so far, instead of being populated between whole levels.
+    late: bool = False
     clock: object | None = None
     #: Says whether a fresh action has come in; idle work then stops before the next edge.
     pending: Callable[[], bool] = lambda: False
@@ -160,9 +164,33 @@ class Session:
         self.before_run = [e for kind, e, _ in self.trace if kind == "process"]
         self.pairs_at_run = sum(self.index.counts.values())
         self.waited = self.clock.wait()
+        held = self._closing() if self.late else []
+        self.parked = [e for e in self.parked if e not in held]
         self.work_off()
         self.done = True
-        return self.matches()
+        return self._tested(held) if held else self.matches()
+
+    def _closing(self) -> list[int]:
+        """Parked far edges without which the pattern stays in one piece."""
+        held: list[int] = []
+        for e in self.parked:
+            rest = [x for x in self.pattern.edges if x.e not in (*held, e)]
+            if self.pattern.edge(e).upper >= 3 and len(self.pattern.components(rest)) == 1:
+                held.append(e)
+        return held
+
+    def _tested(self, held: list[int]) -> DataFrame:
+        """Matches of the other edges whose ends also pass the held ones."""
+        whole = self.pattern
+        self.pattern = replace(whole, edges=tuple(x for x in whole.edges if x.e not in held))
+        rows = self.store.save(self.matches(), "partial")
+        self.pattern = whole
+        for x in (whole.edge(e) for e in held):
+            ends = self.store.save(rows.select(F.col(f"q{x.qi}").alias("vi"), F.col(f"q{x.qj}").alias("vj")).where("vi <> vj").distinct(), "ends")
+            self.trace.append(("test", x.e, round(ends.rows * self.params.t_avg, 6)))
+            good = test_pairs(self.graph, ends, x.upper, self.provider)
+            rows = rows.join(good.select(F.col("vi").alias(f"q{x.qi}"), F.col("vj").alias(f"q{x.qj}")), [f"q{x.qi}", f"q{x.qj}"], "left_semi")
+        return rows.select([f"q{q}" for q in sorted(whole.labels)])
 
     def work_off(self) -> None:
         """Processes all parked edges, cheapest first."""

@@ -203,6 +203,12 @@ def drawn(spark: SparkSession, sf_dir: str, graph_name: str, pattern: Pattern, p
     return s
 
 
+def late_matches(spark: SparkSession, sf_dir: str, graph_name: str, pattern: Pattern) -> DataFrame:
+    """Park-to-run whose far closing edges are tested on the matches of the others."""
+    provider = _provider(spark, sf_dir, graph_name, pattern, 3)
+    return session(spark, sf_dir, graph_name, "park_run", provider=provider, late=True).draw(pattern).run()
+
+
 def no_index(spark: SparkSession, sf_dir: str, graph_name: str, pattern: Pattern, provider: DistanceProvider | None = None) -> DataFrame:
     """Baseline after Run without a pair index: partial matches grow vertex by vertex, each edge by
     tests on the distance index.  Every step's partial matches are written."""

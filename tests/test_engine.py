@@ -6,7 +6,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from pathmatch.model import Action, CostParams, Pattern
-from pathmatch.operators.distance import FrontierBFS, HubLabels, HubPlusFrontier, MeetInMiddle, build_hub_labels, distances
+from pathmatch.operators.distance import FrontierBFS, HubLabels, HubPlusFrontier, HubsAndMiddle, MeetInMiddle, build_hub_labels, distances
 from pathmatch.operators.enumerate import as_sets, join_order, matches, matches_by_search
 from pathmatch.operators.lower import explain, find_paths, lower_filter
 from pathmatch.operators.populate import neighbour_pairs, two_hop_pairs
@@ -82,6 +82,18 @@ def test_deferral_follows_the_estimate(example, store):
     assert not Session(example, store, "park_run", CostParams(t_avg=0.5)).draw(late).parked  # equal is not expensive
 
 
+def test_late_tests_give_the_same_matches(example, store):
+    """Parked closing edges are tested on the ends of matches, with and without a distance index."""
+    full = build_hub_labels(example, store, first=3)
+    part = build_hub_labels(example, store, first=3, budget=1)
+    assert full.hubs is None and part.hubs is not None
+    for provider in (None, HubLabels(full), HubsAndMiddle(example, part, part.hubs)):
+        s = Session(example, store, "park_run", CostParams(t_avg=10.0), provider=provider, late=True).draw(EXAMPLE.ordered((3, 2, 1)))
+        assert s.parked == [3] and rows(s.run()) == FOUND and s.trace[-1][:2] == ("test", 3)
+    every = Session(example, store, "all_at_run", late=True).draw(EXAMPLE)
+    assert rows(every.run()) == FOUND
+
+
 def test_changes_equal_a_new_drawing(example, store):
     changes = {
         "delete": ([Action("delete", e=1)], EXAMPLE.without(1)),
