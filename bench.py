@@ -20,8 +20,8 @@ HEADLINE = (
     "subiso_T1_copurchase", "noindex_T1_copurchase_full", "eager_T1_copurchase", "parkrun_T1_copurchase", "parkidle_T1_copurchase",
     "pruned_pairs_T4_coorder", "far_coorder_u5", "twohop_out_trade", "e5_paths_l2_T2_copurchase", "match_lower_T1", "e10_fof", "degree_trade", "two_hop_copurchase", "stream_session",
 )
-#: Run-wait of the contenders: templates with their wide edge, on a graph.
-WAITS = (("T1", "trade"), ("T1", "copurchase"))
+#: Run-wait of the contenders: templates with their usual bounds, on a graph.
+WAITS = (("T2", "trade"),)
 CONTENDERS = ("no_index", "eager", "park_run", "park_idle", "late")
 
 
@@ -66,7 +66,7 @@ def main() -> None:
         queries[name](spark, sf_dir).write.format("noop").mode("overwrite").save()
         took[name] = time.perf_counter() - start
     for name, g in WAITS:
-        for key, seconds in waits(spark, sf_dir, g, name, limit_s=60).items():
+        for key, seconds in waits(spark, sf_dir, g, name, limit_s=30).items():
             took[f"wait_{key}_{name}_{g}"] = seconds
     took = {k: round(v, 3) for k, v in took.items()}
     if os.environ.get("BENCH_FULL"):
@@ -80,7 +80,7 @@ def waits(spark, sf_dir: str, g: str, name: str, limit_s: float) -> dict[str, fl
     from pathmatch.plans.measures import Recorder
 
     rec = Recorder(spark, limit_s)
-    contenders(rec, spark, sf_dir, g, name, w.four_way(name, g), "four-way")
+    contenders(rec, spark, sf_dir, g, name, w.template(name, g), "waits")
     return {r.policy: r.value for r in rec.rows if r.name in ("run_wait", "dnf")}
 
 

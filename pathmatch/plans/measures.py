@@ -96,7 +96,8 @@ class Recorder:
         how = {**how, "late": True} if policy == "late" else how
         s = w.session(spark, sf_dir, graph_name, "park_run" if policy == "late" else policy, **how)
         s.clock = WallClock(s.params)
-        self.timed(run, policy, name, graph_name, "draw_time", lambda: s.draw(pattern))
+        if self.timed(run, policy, name, graph_name, "draw_time", lambda: s.draw(pattern)) is None:
+            return s
         rows = self.timed(run, policy, name, graph_name, "run_wait", lambda: s.run().count(), lambda: s.waited)
         if rows is not None:
             self.add(run, policy, name, graph_name, "result_size", rows, "rows")
