@@ -92,7 +92,7 @@ def test_replayed_user_draws_and_runs(spark):
 def test_recorder(spark):
     rec = measures.Recorder()
     late = measures.Recorder(spark, 0.5)
-    late.timed("r", "none", "T1", "copurchase", "run_wait", lambda: spark.range(10**12).selectExpr("sum(id * id % 7)").collect())
+    late.timed("r", "none", "T1", "copurchase", "run_wait", lambda: spark.range(10**12).selectExpr("sum(id % 7)").collect())
     assert late.rows[0].name == "dnf" and spark.range(10).count() == 10
     rec.session("r", spark, SF, "copurchase", "T1", "park_run", w.template("T1"))
     found = {(r["policy"], r["name"]): r["value"] for r in rec.to_df(spark).collect()}
