@@ -9,11 +9,12 @@ for 0.8 all but 4e-8.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+import math
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import Scratch, bounded
@@ -180,7 +181,7 @@ def _hopeful(percent: int):
             near = _near_rows(sizes, comp, sketch, i, others[others > i] if left == right else others, percent)
             found[near] = True
             found[i] |= len(near) > 0
-        return pa.table({"band": band[found], "node": node[found], "n": sizes[found]})
+        return pa.table({"band": band[found], "node": node[found]})
 
     return run
 
@@ -228,8 +229,9 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataF
        member are paired with the rest; pairs whose estimate comes near the threshold are confirmed
        on full sets, and what holds is joined to components.
     3. Buckets that still hold several components are compared in blocks: estimates first,
-       full sets where they come near, only between components.  A block pair yields a
-       forest of links, so rows stay linear, and all links between components are found.
+       full sets where they come near, only between components, and only between blocks of
+       sizes that the threshold lets link.  A block pair yields a forest of links, so rows
+       stay linear, and all links between components are found.
 
     Null texts, and texts without words, have no shingles and no links.  A document's id
     stands for it: rows that share an id share their links.  A null id is its own component
@@ -266,13 +268,13 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataF
     inside = members.where("members > 2").select("band", "node").join(bounded(roots, 16), "node", "left").select("band", "node", F.coalesce("root", "node").alias("comp"))
     several = inside.groupBy("band").agg(F.count(F.lit(1)).alias("members"), F.min("comp").alias("low"), F.max("comp").alias("high"), F.sum(F.xxhash64("node").cast("decimal(20,0)")).alias("mark")).where("low < high")
     several = several.groupBy("members", "low", "high", "mark").agg(F.min("band").alias("band")).select("band", "members")
-    rest = scratch.save(inside.join(bounded(scratch.save(several, "several"), 16), "band").select("band", "node", "comp"), "rest")
-    crowds = rest.groupBy("band").agg(F.ceil(F.count(F.lit(1)) / SKETCH_ROWS).cast("int").alias("blocks"))
-    near = _block_pairs(rest, crowds).join(some, "node").groupBy("band", "left", "right").applyInArrow(_hopeful(percent), "band long, node long, n long")
-    near = scratch.save(near.distinct(), "near")
-    rest = rest.join(near, ["band", "node"])
-    crowds = rest.groupBy("band").agg(F.greatest(F.ceil(F.count(F.lit(1)) / BLOCK_ROWS), F.ceil(F.sum("n") * 8 / BLOCK_BYTES)).cast("int").alias("blocks"))
-    more = _block_pairs(rest, crowds).join(sets, "node").groupBy("band", "left", "right").applyInArrow(_compare_block(percent), "a long, b long")
+    rest = inside.join(bounded(scratch.save(several, "several"), 16), "band").join(some.select("node", "n"), "node")
+    rest = scratch.save(rest.select("band", "node", "comp", "n"), "rest")
+    dealt = _block_pairs(rest, lambda members, _: F.ceil(members / SKETCH_ROWS), percent)
+    near = dealt.join(some.select("node", "registers"), "node").groupBy("band", "left", "right").applyInArrow(_hopeful(percent), "band long, node long")
+    rest = rest.join(scratch.save(near.distinct(), "near"), ["band", "node"])
+    dealt = _block_pairs(rest, lambda members, entries: F.greatest(F.ceil(members / BLOCK_ROWS), F.ceil(entries * 8 / BLOCK_BYTES)), percent)
+    more = dealt.join(sets, "node").groupBy("band", "left", "right").applyInArrow(_compare_block(percent), "a long, b long")
     more = scratch.save(more, "more")
     scratch.drop("sets", "some", "members", "rest", "near")
     everything = joined(roots, more, scratch, "all")
@@ -288,12 +290,34 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataF
     return result
 
 
-def _block_pairs(rows: DataFrame, crowds: DataFrame) -> DataFrame:
-    """Members of each bucket dealt to blocks, a copy for each pair of blocks (left <= right) that holds theirs."""
-    block = F.pmod(F.xxhash64(F.lit(11), "node"), F.col("blocks")).cast("int")
-    dealt = rows.join(crowds, "band").withColumn("block", block)
-    dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    return dealt.select("band", "block", F.least("block", "other").alias("left"), F.greatest("block", "other").alias("right"), "node", "comp")
+def size_class(n: str | Column, percent: int) -> Column:
+    """Classes of set sizes, each a hair wider than the threshold's ratio: sets that link lie in one or in neighbours."""
+    width = max(math.log(100 / percent), 1e-6) * (1 + 1e-9)
+    return F.floor(F.log(n) / width).cast("long")
+
+
+def _block_pairs(rows: DataFrame, blocks: Callable[[Column, Column], Column], percent: int) -> DataFrame:
+    """Members of each bucket dealt to blocks, a copy for each pair of blocks (left <= right) that holds theirs.
+
+    blocks: how many are due to so many members with so many set entries.  A bucket that fits
+    one block stays whole; a larger one is cut by size class first, and blocks meet those of
+    their own class and of the neighbours alone.
+    """
+    rows = rows.withColumn("class", size_class("n", percent))
+    cells = rows.groupBy("band", "class").agg(F.count(F.lit(1)).alias("members"), F.sum("n").alias("entries"))
+    whole, along = Window.partitionBy("band"), Window.partitionBy("band").orderBy("class")
+    counted = cells.select("band", "class", (blocks(F.sum("members").over(whole), F.sum("entries").over(whole)) == 1).alias("one"), blocks(F.col("members"), F.col("entries")).cast("int").alias("blocks"))
+    beside = lambda step: F.when(step("class").over(along) - F.col("class") == (1 if step is F.lead else -1), step("blocks").over(along)).otherwise(0)
+    counted = counted.withColumns({"below": beside(F.lag), "above": beside(F.lead)})
+    cell = lambda at, block: F.shiftleft(at, 32) + block
+    row_of = lambda at, n: F.when(n > 0, F.transform(F.sequence(F.lit(0), n - 1), lambda block: cell(at, block))).otherwise(F.expr("array()").cast("array<bigint>"))
+    at = F.col("class")
+    met = F.concat(row_of(at - 1, F.col("below")), row_of(at, F.col("blocks")), row_of(at + 1, F.col("above")))
+    own = cell(at, F.pmod(F.xxhash64(F.lit(11), "node"), F.col("blocks")))
+    nothing = F.lit(0).cast("long")
+    dealt = rows.join(counted, ["band", "class"]).withColumns({"block": F.when(F.col("one"), nothing).otherwise(own), "met": F.when(F.col("one"), F.array(nothing)).otherwise(met)})
+    dealt = dealt.withColumn("other", F.explode("met"))
+    return dealt.select("band", "block", F.least("block", "other").alias("left"), F.greatest("block", "other").alias("right"), "node", "comp", "n")
 
 
 def _confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:

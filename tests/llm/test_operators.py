@@ -120,6 +120,35 @@ def test_near_duplicates_of_chain_that_the_smallest_member_does_not_link(spark):
     assert got == {k: v[1] for k, v in near_brute(rows, 4, 80).items()}
 
 
+def test_near_duplicates_of_many_sizes_in_one_bucket(spark, monkeypatch):
+    """Crowded buckets are cut by size class; links across the border of two classes stay."""
+    monkeypatch.setattr(near_dedup, "SKETCH_ROWS", 6)
+    monkeypatch.setattr(near_dedup, "BLOCK_ROWS", 4)
+    rng = random.Random(8)
+    base = [f"w{rng.random()}" for _ in range(900)]
+    rows = []
+    for i in range(60):
+        own = base[: rng.randint(60, 900)]
+        own[rng.randrange(len(own))] = f"y{rng.random()}"
+        rows.append((i, " ".join(own + [f"z{i}-{j}" for j in range(rng.choice([0, 0, len(own) // 5]))])))
+    got = {r["doc_id"]: r["component_id"] for r in near_dedup.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string"), 4).collect()}
+    assert got == {k: v[1] for k, v in near_brute(rows, 4, 80).items()}
+
+
+def test_blocks_meet_where_sizes_can_link(spark):
+    sizes = [1, 2, 3, 4, 5, 80, 99, 100, 101, 124, 125, 126, 1000, 1250, 1251, 2500]
+    rows = spark.createDataFrame([(7, i, i, n) for i, n in enumerate(sizes * 3)], "band long, node long, comp long, n long")
+    met = {}
+    for r in near_dedup._block_pairs(rows, lambda members, _: F.ceil(members / 2), 80).collect():
+        met.setdefault((r["left"], r["right"]), set()).add((r["node"], r["block"]))
+    found = {(a, b) for (left, right), inside in met.items() for a, x in inside for b, y in inside if a < b and {x, y} == {left, right}}
+    number = dict(enumerate(sizes * 3))
+    near = {(a, b) for a in number for b in number if a < b and min(number[a], number[b]) * 100 >= 80 * max(number[a], number[b])}
+    assert near <= found and len(found) < len(number) * (len(number) - 1) // 4
+    whole = near_dedup._block_pairs(rows, lambda members, _: F.ceil(members / 100), 80)
+    assert whole.count() == len(number) and whole.select("left", "right").distinct().count() == 1
+
+
 def test_near_duplicates_odd_rows(spark, none):
     assert near_dedup.near_duplicates(none).count() == 0
     odd = spark.createDataFrame([(None, "a b c d e"), (1, "a b c d e"), (1, "a b c d e"), (2, "a b c d e"), (3, None), (None, None)], "doc_id long, text string")
