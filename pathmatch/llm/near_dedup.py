@@ -31,6 +31,8 @@ ERRORS = 5.0
 BLOCK_ROWS, BLOCK_BYTES = 1024, 16 << 20
 #: The same where only registers are compared, some 1 KB each.
 SKETCH_ROWS = 4096
+#: Buckets with one smallest component are merged up to so many members, beyond it up to so many times their pairs.
+UNION_ROWS, UNION_COST = 1024, 4
 
 
 def registers(sets: np.ndarray, owner: np.ndarray, rows: int) -> np.ndarray:
@@ -228,7 +230,8 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataF
     2. Band buckets with equal members are one bucket.  In each, the smallest and the largest
        member are paired with the rest; pairs whose estimate comes near the threshold are confirmed
        on full sets, and what holds is joined to components.
-    3. Buckets that still hold several components are compared in blocks: estimates first,
+    3. Buckets that still hold several components, those with the same smallest one merged
+       where that makes no more work, are compared in blocks: estimates first,
        full sets where they come near, only between components, and only between blocks of
        sizes that the threshold lets link.  A block pair yields a forest of links, so rows
        stay linear, and all links between components are found.
@@ -267,8 +270,10 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataF
 
     inside = members.where("members > 2").select("band", "node").join(bounded(roots, 16), "node", "left").select("band", "node", F.coalesce("root", "node").alias("comp"))
     several = inside.groupBy("band").agg(F.count(F.lit(1)).alias("members"), F.min("comp").alias("low"), F.max("comp").alias("high"), F.sum(F.xxhash64("node").cast("decimal(20,0)")).alias("mark")).where("low < high")
-    several = several.groupBy("members", "low", "high", "mark").agg(F.min("band").alias("band")).select("band", "members")
-    rest = inside.join(bounded(scratch.save(several, "several"), 16), "band").join(some.select("node", "n"), "node")
+    several = several.groupBy("members", "low", "high", "mark").agg(F.min("band").alias("band")).select("band", "members", "low")
+    several = scratch.save(several, "several")
+    held = scratch.save(inside.join(bounded(several, 24), "band").select("band", "low", "node", "comp"), "held")
+    rest = _merged(held, several, scratch).join(some.select("node", "n"), "node")
     rest = scratch.save(rest.select("band", "node", "comp", "n"), "rest")
     dealt = _block_pairs(rest, lambda members, _: F.ceil(members / SKETCH_ROWS), percent)
     near = dealt.join(some.select("node", "registers"), "node").groupBy("band", "left", "right").applyInArrow(_hopeful(percent), "band long, node long")
@@ -276,7 +281,7 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataF
     dealt = _block_pairs(rest, lambda members, entries: F.greatest(F.ceil(members / BLOCK_ROWS), F.ceil(entries * 8 / BLOCK_BYTES)), percent)
     more = dealt.join(sets, "node").groupBy("band", "left", "right").applyInArrow(_compare_block(percent), "a long, b long")
     more = scratch.save(more, "more")
-    scratch.drop("sets", "some", "members", "rest", "near")
+    scratch.drop("sets", "some", "members", "held", "merged", "rest", "near")
     everything = joined(roots, more, scratch, "all")
     classed = classes.select("high", "low", "n_shingles", "node")
     named = classed.join(bounded(everything, 16), "node", "left").select("high", "low", "n_shingles", F.coalesce("root", "node").alias("root"))
@@ -290,6 +295,21 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataF
     return result
 
 
+def _merged(held: DataFrame, several: DataFrame, scratch: Scratch) -> DataFrame:
+    """(band, node, comp), each once: buckets that meet in their smallest component become one where that costs less.
+
+    A group of near copies fills most of its members' buckets, which then differ by a few
+    members each.  Their union has every member once, and all pairs of any of them.  It
+    replaces them if it is small, or has not many more pairs than they have together.
+    """
+    apart = several.groupBy("low").agg(F.sum(F.col("members") * F.col("members")).alias("squares"), F.count(F.lit(1)).alias("buckets"))
+    union = held.groupBy("low").agg(F.countDistinct("node").alias("members")).join(apart.where("buckets > 1"), "low")
+    cheap = union.where((F.col("members") <= UNION_ROWS) | (F.col("members") * F.col("members") <= UNION_COST * F.col("squares"))).select("low", F.lit(True).alias("one"))
+    cheap = bounded(scratch.save(cheap, "merged"), 16)
+    band = F.when(F.col("one"), F.xxhash64(F.lit(13), "low")).otherwise(F.col("band"))
+    return held.join(cheap, "low", "left").select(band.alias("band"), "node", "comp").distinct()
+
+
 def size_class(n: str | Column, percent: int) -> Column:
     """Classes of set sizes, each a hair wider than the threshold's ratio: sets that link lie in one or in neighbours."""
     width = max(math.log(100 / percent), 1e-6) * (1 + 1e-9)

@@ -135,6 +135,26 @@ def test_near_duplicates_of_many_sizes_in_one_bucket(spark, monkeypatch):
     assert got == {k: v[1] for k, v in near_brute(rows, 4, 80).items()}
 
 
+def test_near_copies_of_many_buckets_are_dealt_once(spark, monkeypatch):
+    """Members that meet in most of their buckets go to the blocks once, not once for each bucket."""
+    base = [f"w{i}" for i in range(300)]
+    texts = [[f"c{i}" if j == 20 * i + 5 else w for j, w in enumerate(base)] for i in range(10)]
+    texts += [[f"o{i}-{j}" if j % 30 == i else w for j, w in enumerate(base)] for i in range(20)]
+    rows, dealt = [(i, " ".join(t)) for i, t in enumerate(texts)], []
+    save = near_dedup.Scratch.save
+
+    def seen(self, df, name):
+        out = save(self, df, name)
+        if name == "rest":
+            dealt.extend(r["node"] for r in out.collect())
+        return out
+
+    monkeypatch.setattr(near_dedup.Scratch, "save", seen)
+    got = {r["doc_id"]: r["component_id"] for r in near_dedup.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string"), 4).collect()}
+    assert got == {i: 0 if i < 10 else i for i in range(30)}
+    assert len(set(dealt)) > 10 and len(dealt) <= 3 * len(set(dealt))
+
+
 def test_blocks_meet_where_sizes_can_link(spark):
     sizes = [1, 2, 3, 4, 5, 80, 99, 100, 101, 124, 125, 126, 1000, 1250, 1251, 2500]
     rows = spark.createDataFrame([(7, i, i, n) for i, n in enumerate(sizes * 3)], "band long, node long, comp long, n long")
