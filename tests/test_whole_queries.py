@@ -60,3 +60,16 @@ def test_every_place_of_every_list(spark, duck, shop):
     want = [(a, i, b) for a, near in shop[1].items() for i, b in enumerate(sorted(near))]
     assert any(i >= 3 for _, i, _ in want)
     assert rows(spark, duck, "arr_posexplode") == sorted(want)
+
+
+@pytest.mark.parametrize("name", ["components", "pattern_views", "drawing_actions", "udtf_pattern"])
+def test_every_customer_draws(spark, duck, name):
+    got = rows(spark, duck, name)
+    assert len({r[0] for r in got}) == spark.read.parquet(f"{SF}/customer.parquet").count()
+
+
+def test_join_order_counts_the_labels_again(spark, duck, monkeypatch):
+    first = rows(spark, duck, "join_order_T3")
+    counted, labels = [], type(graph(spark, SF, "copurchase")).labels
+    monkeypatch.setattr(type(graph(spark, SF, "copurchase")), "labels", lambda g: counted.append(g.name) or labels(g))
+    assert rows(spark, duck, "join_order_T3") == first and counted == ["copurchase"]
