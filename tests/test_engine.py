@@ -10,6 +10,7 @@ from pathmatch.operators.distance import FrontierBFS, HubLabels, HubPlusFrontier
 from pathmatch.operators.enumerate import as_sets, join_order, matches, matches_by_search
 from pathmatch.operators.lower import explain, find_paths, lower_filter
 from pathmatch.operators.populate import neighbour_pairs, two_hop_pairs
+from pathmatch.plans.measures import change_counters
 from pathmatch.plans.session import Session
 from pathmatch.plans.variants import component_ids, directed_reach, k_label_filter, p_hom
 from pathmatch.sources.graphs import TINY_EDGES, TINY_LABELS, DataGraph, tiny
@@ -82,6 +83,16 @@ def test_deferral_follows_the_estimate(example, store):
     assert not Session(example, store, "park_run", CostParams(t_avg=0.5)).draw(late).parked  # equal is not expensive
 
 
+def test_changes_start_from_work_that_is_done(example, store):
+    """A far edge that the drawing leaves parked is no work of the change; near edges are taken up anew before far ones."""
+    s = Session(example, store, "park_idle", CostParams(t_avg=10.0)).draw(EXAMPLE)
+    assert s.parked == [3]
+    found = {r["change"]: r["populated"] for r in change_counters(s).collect()}
+    assert found["tighten"] == 0
+    again = [e for kind, e, _ in s.trace[s.trace.index(("reset", 3, 0.0)) :] if kind in ("process", "drain")]
+    assert again == [1, 2, 3, 1, 2]
+
+
 def test_late_tests_give_the_same_matches(example, store):
     """Parked closing edges are tested on the ends of matches, with and without a distance index."""
     full = build_hub_labels(example, store, first=3)
