@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from pathmatch.model import Action, CostParams, Pattern
 from pathmatch.operators.distance import FrontierBFS, HubLabels, HubPlusFrontier, HubsAndMiddle, MeetInMiddle, build_hub_labels, distances
 from pathmatch.operators.enumerate import as_sets, join_order, matches, matches_by_search
-from pathmatch.operators.lower import explain, find_paths, lower_filter
+from pathmatch.operators.lower import detour_lengths, explain, find_paths, lower_filter
 from pathmatch.operators.populate import neighbour_pairs, two_hop_pairs
 from pathmatch.plans.measures import change_counters
 from pathmatch.plans.session import Session
@@ -93,6 +93,18 @@ def test_changes_start_from_work_that_is_done(example, store):
     assert again == [1, 2, 3, 1, 2]
 
 
+@pytest.mark.parametrize(("lower", "upper"), [(1, 1), (1, 2), (2, 2), (2, 3), (3, 3)])
+def test_lengths_of_detours(noise, lower, upper):
+    g, labels, edges = noise
+    adj = brute.neighbours(edges)
+    want = set()
+    for a in (v for v in labels if labels[v] == "A"):
+        for b in (v for v in labels if labels[v] == "B"):
+            found = [len(p) - 1 for p in brute.paths(adj, a, b, upper) if len(p) > lower]
+            want |= {(a, b, min(found))} if found else set()
+    assert want and rows(detour_lengths(g.candidates("A"), g.candidates("B"), g, lower, upper)) == want
+
+
 def test_late_tests_give_the_same_matches(example, store):
     """Parked closing edges are tested on the ends of matches, with and without a distance index."""
     full = build_hub_labels(example, store, first=3)

@@ -4,6 +4,7 @@ import duckdb
 import pytest
 
 from pathmatch import registry
+from pathmatch.plans import workloads as w
 from pathmatch.sources.graphs import graph
 
 from .brute import distances, neighbours, paths
@@ -73,3 +74,13 @@ def test_join_order_counts_the_labels_again(spark, duck, monkeypatch):
     counted, labels = [], type(graph(spark, SF, "copurchase")).labels
     monkeypatch.setattr(type(graph(spark, SF, "copurchase")), "labels", lambda g: counted.append(g.name) or labels(g))
     assert rows(spark, duck, "join_order_T3") == first and counted == ["copurchase"]
+
+
+@pytest.mark.parametrize("name", ["distance_sample", "calibrate"])
+def test_no_index_without_a_limit(spark, duck, monkeypatch, name):
+    """Bounded distances come from the sessions' index, which has a budget; labels of every vertex are never written."""
+    limits, build = [], w.build_hub_labels
+    monkeypatch.setattr(w, "_indexes", {})
+    monkeypatch.setattr(w, "build_hub_labels", lambda g, store, depth, budget: limits.append((depth, budget)) or build(g, store, depth, budget=budget))
+    rows(spark, duck, name)
+    assert limits == [(w.INDEX_DEPTH, w.INDEX_BUDGET)]
