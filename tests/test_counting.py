@@ -51,3 +51,19 @@ def test_wide_counts_make_no_pairs(spark, monkeypatch):
     assert not made
     g = graph(spark, SF, "copurchase")
     assert got == [(1, 3, find(w.MeetInMiddle(g), g.candidates("N0"), g.candidates("N1"), 3).count())]
+
+
+@pytest.mark.parametrize("hub_degree", [5, 1000])
+def test_one_job_counts_all_without_leaves(spark, star, monkeypatch, hub_degree):
+    g, edges = star
+    monkeypatch.setattr(counting, "HUB_DEGREE", hub_degree)
+    monkeypatch.setattr(measures, "LEAF_EDGES", 0)
+    monkeypatch.setattr(measures, "count_within", None)
+    adj, sent = neighbours(sorted(edges)), []
+    held = measures.held_counts
+    monkeypatch.setattr(measures, "held_counts", lambda rows, *a: sent.append({tuple(r) for r in rows.collect()}) or held(rows, *a))
+    p = Pattern.of("ABB", [(1, 2, 3), (2, 3, 4)])
+    far = lambda a, b, upper: sum(b == "ABC"[v % 3] and v != s and d <= upper for s in range(90) if a == "ABC"[s % 3] and s in adj for v, d in distances(adj, s).items())
+    assert measures.wide_counts(g, p, list(p.edges)) == [far("A", "B", 3), far("B", "B", 4)]
+    kept = {(min(x), max(x)) for x in edges if not any(len(adj[v]) == 1 and v % 3 == 2 for v in x)}
+    assert len(kept) < len(edges) and sent == [kept]
