@@ -3,6 +3,7 @@
 import pytest
 
 from pathmatch.model import Pattern, PatternEdge
+from pathmatch.operators import enumerate as joins
 from pathmatch.operators.enumerate import implied, order_by_growth
 from pathmatch.plans import session as sessions
 from pathmatch.plans import workloads as w
@@ -65,3 +66,23 @@ def test_order_leaves_the_fan_to_the_end():
     p = Pattern.of("SNCO", [(1, 2), (2, 3), (3, 4)])
     order = order_by_growth(p, {1: 6_000, 2: 90_000, 3: 900_000}, {1: 6_000, 2: 25, 3: 90_000, 4: 900_000})
     assert order[-1] == 1
+
+
+def test_growing_joins_are_broadcast_and_dealt_out(spark, small, monkeypatch):
+    monkeypatch.setattr(joins, "TASK_ROWS", 8)
+    monkeypatch.setattr(sessions, "WIDE_PAIRS", 0)
+    found = Session(small, Store(spark), "park_run", holds=True).draw(IMPLIED).run()
+    assert rows(found) == brute.matches(LABELS, EDGES, IMPLIED)
+    plan = found._jdf.queryExecution().executedPlan().toString()
+    assert "BroadcastHashJoin" in plan and "SortMergeJoin" not in plan and "REPARTITION_BY_NUM" in plan
+
+
+def test_no_index_searches_no_deeper_than_what_it_asks(spark, small, monkeypatch):
+    asked = []
+    monkeypatch.setattr(w, "distance_index", lambda *a: asked.append(a[3:]) or w.MeetInMiddle(small))
+    for kept in (w._sizes, w._links):
+        for key in [k for k in kept if k[2] == "small"]:
+            del kept[key]
+    monkeypatch.setattr(w, "graph", lambda *a: small)
+    assert rows(w.no_index(spark, "small", "small", IMPLIED)) == brute.matches(LABELS, EDGES, IMPLIED)
+    assert set(asked) == {(2, 2)}
