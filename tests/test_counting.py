@@ -1,7 +1,9 @@
 """Pairs counted as bits, with and without hubs, in tasks and by joins, against brute force."""
 
 import random
+import zlib
 
+import numpy as np
 import pytest
 
 from pathmatch.model import Pattern
@@ -67,3 +69,17 @@ def test_one_job_counts_all_without_leaves(spark, star, monkeypatch, hub_degree)
     assert measures.wide_counts(g, p, list(p.edges)) == [far("A", "B", 3), far("B", "B", 4)]
     kept = {(min(x), max(x)) for x in edges if not any(len(adj[v]) == 1 and v % 3 == 2 for v in x)}
     assert len(kept) < len(edges) and sent == [kept]
+
+
+@pytest.mark.parametrize("hub_degree", [8, 10**6])
+def test_task_counts_many_starts_in_parts(hub_degree):
+    rnd = random.Random(3)
+    edges = sorted({(min(x), max(x)) for x in ((rnd.randrange(900), rnd.randrange(900) // (1 + 5 * (i % 3))) for i in range(1800)) if x[0] != x[1]})
+    packed = [zlib.compress(np.array(part, np.int64).T.tobytes()) for part in (edges[:500], edges[500:])]
+    held = counting._Held(packed, hub_degree, 5)
+    assert bool(held.masks) == (hub_degree == 8)
+    adj = neighbours(edges)
+    reach = {s: distances(adj, s) for s in range(900) if s in adj}
+    for left, right, upper in ((range(0, 900), range(0, 800), 2), (range(0, 600), range(100, 900), 4), (range(0, 900, 7), range(0, 900, 2), 5)):
+        want = sum(v != s and v in right and d <= upper for s in left if s in adj for v, d in reach[s].items())
+        assert sum(held.count(np.array(left), np.array(right), upper, part, 3) for part in range(3)) == want > 0
