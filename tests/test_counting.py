@@ -83,3 +83,20 @@ def test_task_counts_many_starts_in_parts(hub_degree):
     for left, right, upper in ((range(0, 900), range(0, 800), 2), (range(0, 600), range(100, 900), 4), (range(0, 900, 7), range(0, 900, 2), 5)):
         want = sum(v != s and v in right and d <= upper for s in left if s in adj for v, d in reach[s].items())
         assert sum(held.count(np.array(left), np.array(right), upper, part, 3) for part in range(3)) == want > 0
+
+
+def test_two_hop_pairs_of_many_walks_are_counted(spark, star, monkeypatch):
+    g, edges = star
+    adj = neighbours(sorted(edges))
+    walks = lambda a, b: sum(v % 3 == b for s in range(90) if s % 3 == a and s in adj for m in adj[s] for v in adj[m])
+    assert counting.two_step_walks(g, g.candidates("A"), g.candidates("B")) == walks(0, 1) > 0
+    assert counting.two_step_walks(g, g.candidates("A"), g.candidates("A")) == walks(0, 0)
+    monkeypatch.setattr(measures, "graph", lambda *_: g)
+    monkeypatch.setattr(measures, "MOST_WALKS", walks(0, 1) - 1)
+    made = []
+    find = w.lazy_pairs
+    monkeypatch.setattr(w, "lazy_pairs", lambda g, p, *a: made.extend(x.e for x in p.edges) or find(g, p, *a))
+    p = Pattern.of("ABC", [(1, 2, 2), (2, 3, 1)])
+    want = [(1, 2, find(g, p)[1].count()), (2, 1, find(g, p)[2].count())]
+    assert [tuple(r) for r in measures.level_pair_counts(spark, SF, "star", p).collect()] == want
+    assert made == [2]
