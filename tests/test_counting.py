@@ -100,3 +100,17 @@ def test_two_hop_pairs_of_many_walks_are_counted(spark, star, monkeypatch):
     want = [(1, 2, find(g, p)[1].count()), (2, 1, find(g, p)[2].count())]
     assert [tuple(r) for r in measures.level_pair_counts(spark, SF, "star", p).collect()] == want
     assert made == [2]
+
+
+@pytest.mark.parametrize("most_walks", [0, 10**9])
+def test_strategies_make_no_wide_pairs(spark, monkeypatch, most_walks):
+    monkeypatch.setattr(measures, "MOST_WALKS", most_walks)
+    asked = []
+    for kind in (w.HubLabels, w.HubsAndMiddle):
+        monkeypatch.setattr(kind, "within", lambda self, left, right, upper, find=kind.within: asked.append(upper) or find(self, left, right, upper))
+    p = Pattern.of(["nation", "supplier", "customer"], [(1, 2, 1), (2, 3, 2), (1, 3, 3)])
+    got = {(s, e): n for s, e, n in measures.strategy_counts(spark, SF, "trade", p).collect()}
+    assert set(asked) == ({1} if not most_walks else {1, 2})
+    g = graph(spark, SF, "trade")
+    want = {x.e: w.MeetInMiddle(g).within(g.candidates(p.labels[x.qi]), g.candidates(p.labels[x.qj]), x.upper).count() for x in p.edges}
+    assert got == {(s, e): n for s in (1, 3) for e, n in want.items()}
