@@ -3,9 +3,12 @@
 import random
 import zlib
 
+import duckdb
 import numpy as np
+import pandas as pd
 import pytest
 
+from pathmatch import registry
 from pathmatch.model import Pattern
 from pathmatch.operators import counting
 from pathmatch.plans import measures
@@ -114,3 +117,32 @@ def test_strategies_make_no_wide_pairs(spark, monkeypatch, most_walks):
     g = graph(spark, SF, "trade")
     want = {x.e: w.MeetInMiddle(g).within(g.candidates(p.labels[x.qi]), g.candidates(p.labels[x.qj]), x.upper).count() for x in p.edges}
     assert got == {(s, e): n for s in (1, 3) for e, n in want.items()}
+
+
+@pytest.mark.parametrize("name", ["e3_counts_T2_trade", "e3_counts_T6_trade"])
+def test_counts_on_trade_see_every_returned_line(spark, name):
+    con = duckdb.connect()
+    for t in ("nation", "supplier", "customer", "part", "orders", "lineitem"):
+        con.sql(f"CREATE VIEW {t} AS SELECT * FROM '{SF}/{t}.parquet'")
+    got = {e: n for e, _, n in registry.queries()[name](spark, SF).collect()}
+    assert got == {e: n for e, _, n in con.sql(registry.oracle_sql()[name]).fetchall()}
+    edge, ends = {"e3_counts_T2_trade": (2, "l_partkey, l_orderkey"), "e3_counts_T6_trade": (4, "l_partkey, l_suppkey")}[name]
+    assert got[edge] == con.sql(f"SELECT count(*) FROM (SELECT DISTINCT {ends} FROM lineitem WHERE l_returnflag = 'R')").fetchall()[0][0]
+
+
+def test_task_holds_packed_rows_in_narrow_blocks(monkeypatch):
+    """Rows packed by Spark's side, ids merged a few at a time, and blocks of one word instead of all."""
+    for name, n in (("PACKED", 70), ("MERGED", 100), ("LOOKED", 64), ("STATE_BYTES", 1)):
+        monkeypatch.setattr(counting, name, n)
+    rnd = random.Random(7)
+    edges = sorted({(min(x), max(x)) for x in ((rnd.randrange(400) * 8 - 900, rnd.randrange(400) // (1 + 3 * (i % 2)) * 8 - 900) for i in range(900)) if x[0] != x[1]})
+    rnd.shuffle(edges)
+    batches = [pd.DataFrame({"kind": 0, "src": [a for a, _ in part], "dst": [b for _, b in part]}) for part in (edges[:200], edges[200:400], edges[400:])]
+    packed = [x for out in counting._pack(iter(batches)) for x in out["ids"]]
+    assert len(packed) > 2
+    held, adj = counting._Held(packed, 12, 4), neighbours(edges)
+    assert held.words == 1 and held.masks and not packed
+    assert {int(v): {int(held.ids[t]) for t in held.tails[held.first[i] : held.first[i + 1]]} for i, v in enumerate(held.ids)} == {v: set(near) for v, near in adj.items()}
+    ids = np.array(sorted(adj))
+    want = sum(v != s and d <= 4 for s in adj for v, d in distances(adj, s).items())
+    assert sum(held.count(ids, ids, 4, part, 3) for part in range(3)) == want > 0
