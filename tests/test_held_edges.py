@@ -1,6 +1,7 @@
 """Wide edges that sessions leave to Run, the edges that others imply, and orders by growth."""
 
 import pytest
+from pyspark.sql import functions as F
 
 from pathmatch.model import Pattern, PatternEdge
 from pathmatch.operators import enumerate as joins
@@ -86,3 +87,21 @@ def test_no_index_searches_no_deeper_than_what_it_asks(spark, small, monkeypatch
     monkeypatch.setattr(w, "graph", lambda *a: small)
     assert rows(w.no_index(spark, "small", "small", IMPLIED)) == brute.matches(LABELS, EDGES, IMPLIED)
     assert set(asked) == {(2, 2)}
+
+
+@pytest.mark.parametrize("merge", [True, False])
+def test_rows_of_growing_joins_follow_their_key(spark, monkeypatch, merge):
+    """Rows that meet the same partners lie side by side in the written result, by merging as by broadcast."""
+    monkeypatch.setattr(joins, "TASK_ROWS", 50)
+    many, few = [(a, a % 7) for a in range(70)], [(b, 100 + c) for b in range(7) for c in range(3 + b)]
+    pairs = {1: spark.createDataFrame(many, "vi long, vj long").repartition(5), 2: spark.createDataFrame(few, "vi long, vj long").repartition(3)}
+    counts = {1: len(many), 2: len(few)}
+    monkeypatch.setattr(joins, "BROADCAST_ROWS", len(few) if merge else 1000)
+    p = Pattern.of("ABC", [(1, 2), (2, 3)])
+    found = joins.matches(p, pairs, [3, 2, 1] if merge else [1, 2, 3], counts=counts, sizes={1: 70, 2: 7, 3: len(few)})
+    assert rows(found) == {(a, b, c) for a, b in many for x, c in few if x == b}
+    placed = [(r["part"], r["q2"], r["q1"]) for r in found.select(F.spark_partition_id().alias("part"), "q1", "q2").collect()]
+    apart = [x for i, x in enumerate(placed) if i == 0 or placed[i - 1] != x]
+    assert len(apart) == len(many)
+    keys = [x for i, x in enumerate(placed) if i == 0 or placed[i - 1][:2] != x[:2]]
+    assert len(keys) == len({x[:2] for x in placed}) < len(many)
